@@ -2,9 +2,11 @@
 
 A vantage point splits fingerprints into those within its radius and those beyond. A search ball of ``r`` bits can
 reach across only where the distance to the vantage point is within ``r`` of the radius, so the other branch is
-pruned. The first levels of the tree deal the fingerprints to shards: each fingerprint lives in one shard, and visits
-the further shards that its ball reaches. A pair that a split separates is found from its inner side, so only inner
-fingerprints near the boundary travel. Inside a shard the rest of the tree is built and searched for all at once.
+pruned. With random 64-bit fingerprints that boundary holds most of a ball's neighbours, so a tree over the whole
+corpus would send every fingerprint to many shards, more the more shards there are. The shards are therefore cells in
+which blocks of bits agree (distance zero to the cell's vantage point on those bits): two fingerprints within ``r``
+bits share a cell of at least one choice of blocks. Each cell is searched by its own vantage-point tree, in which
+fingerprints near a boundary ask on both sides.
 
 Equal fingerprints are one vertex, so copies cost one row. Texts without words (nulls too) have fingerprint zero and
 link like others. Repeated rows share a component. An empty table gives an empty result.
@@ -12,6 +14,8 @@ link like others. Repeated rows share a component. An empty table gives an empty
 
 from __future__ import annotations
 
+from itertools import combinations
+
 import numpy as np
 import pyarrow as pa
 import xxhash
@@ -23,10 +27,8 @@ from .common import map_docs, stash, texts
 SEED = 42
 SHINGLE = 4
 RADIUS = 4
-#: Distinct fingerprints that a shard should hold, rows of the sample from which vantage points and radii are taken
-#: (it bounds what the driver gets, and steers balance only, never results), and fingerprints in a leaf.
+#: Distinct fingerprints that a shard should hold on the average, and at most in a leaf of its tree.
 SHARD_ROWS = 4_000
-SAMPLE_ROWS = 20_000
 LEAF = 192
 
 _LOWER = bytes(c + 32 if 65 <= c <= 90 else c for c in range(256))
@@ -60,75 +62,60 @@ def _kernel(ids: list, docs: list) -> dict[str, list]:
     return {"doc_id": ids, "fp": prints.view(np.int64)}
 
 
-def grow(points: np.ndarray, levels: int, seed: int = 7) -> list[tuple[int, int]]:
-    """Vantage points and radii of a tree in heap order: node ``k`` has the children ``2k+1`` (inside) and ``2k+2``."""
-    rng, nodes, parts = np.random.default_rng(seed), [], [points]
-    for _ in range(levels):
-        below = []
-        for part in parts:
-            if len(part) < 2:
-                point, radius = int(rng.integers(0, 1 << 63)), 32
-            else:
-                point = int(part[rng.integers(len(part))])
-                radius = int(np.median(np.bitwise_count(part ^ np.uint64(point))))
-            d = np.bitwise_count(part ^ np.uint64(point))
-            nodes.append((point, radius))
-            below += [part[d <= radius], part[d > radius]]
-        parts = below
-    return nodes
-
-
-def shards_of(prints: np.ndarray, nodes: list[tuple[int, int]], levels: int, reach: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
-    """(row, shard, home) of every shard that a fingerprint lives in or has to visit."""
-    frontier = [(np.arange(len(prints)), np.ones(len(prints), bool))]
-    first = 0
-    for level in range(levels):
-        below = []
-        for k, (rows, home) in enumerate(frontier):
-            point, radius = nodes[first + k]
-            d = np.bitwise_count(prints[rows] ^ np.uint64(point)).astype(np.int16)
-            inside = d <= radius
-            # the home goes down one side; visitors go wherever their ball reaches, inner homes also visit the outside
-            go_in = np.where(home, inside, d - reach <= radius)
-            go_out = np.where(home, d + reach > radius, d + reach > radius)
-            below += [(rows[go_in], home[go_in]), (rows[go_out], home[go_out] & ~inside[go_out])]
-        frontier, first = below, first + (1 << level)
-    row = np.concatenate([r for r, _ in frontier])
-    return row, np.repeat(np.arange(len(frontier)), [len(r) for r, _ in frontier]), np.concatenate([h for _, h in frontier])
-
-
-def links(points: np.ndarray, home: np.ndarray, reach: int, leaf: int = LEAF) -> tuple[np.ndarray, np.ndarray]:
+def cells(count: int, shard_rows: int, reach: int) -> tuple[list[int], int]:
+    """Masks of bits of which one at least agrees between two fingerprints within ``reach``, and bits of a shard's number.
+
+    With ``m`` blocks of bits, ``reach`` differences leave ``m - reach`` blocks untouched; as many blocks are used as
+    it takes for a mask to tell apart the number of shards wanted. A fingerprint lives in one shard of each mask.
+    """
+    want = max(0, round(float(np.log2(max(1, count / shard_rows)))))
+    for blocks in range(reach + 1, 64):
+        edges = [64 * i // blocks for i in range(blocks + 1)]
+        parts = [((1 << edges[i + 1]) - (1 << edges[i])) for i in range(blocks)]
+        masks = [sum(c) for c in combinations(parts, blocks - reach)]
+        if min(m.bit_count() for m in masks) >= want or len(masks) > 500:
+            return masks, want
+    return masks, want
+
+
+def shards_of(prints: np.ndarray, masks: list[int], bits: int) -> np.ndarray:
+    """Shard numbers, one row for each mask."""
+    out = np.empty((len(masks), len(prints)), np.int64)
+    for k, mask in enumerate(masks):
+        mixed = (prints & np.uint64(mask)) * np.uint64(0x9E3779B97F4A7C15)
+        mixed = (mixed ^ (mixed >> np.uint64(29))) * np.uint64(0xBF58476D1CE4E5B9)
+        out[k] = (k << bits) | ((mixed >> np.uint64(32)) & np.uint64((1 << bits) - 1)).astype(np.int64)
+    return out
+
+
+def links(points: np.ndarray, reach: int, leaf: int = LEAF) -> tuple[np.ndarray, np.ndarray]:
     """Edges between fingerprints of a shard that connect all which lie within ``reach`` of each other.
 
-    ``home`` marks those that live here. Within a leaf the matching rows are joined to the smallest of their group,
-    so a group of thousands gives a few thousand edges and not their square.
+    A vantage-point tree over the shard: each node splits those that live in it at the median distance to one of
+    them, and hands down to a side all those asking whose ball reaches it, near the boundary to both. Within a leaf
+    the matching rows are joined to the smallest of their group, so a group of thousands gives a few thousand edges
+    and not their square.
     """
     out: list[np.ndarray] = []
-    own = np.flatnonzero(home)
-    stack = [(own, np.arange(len(points)))]
+    own = np.arange(len(points))
+    stack = [(own, own)]
     rng = np.random.default_rng(11)
     while stack:
         inner, asking = stack.pop()
-        if not len(inner) or not len(asking):
-            continue
         base = points[inner]
         if len(inner) > leaf:
             point = base[rng.integers(len(base))]
             d = np.bitwise_count(base ^ point).astype(np.int16)
             radius = int(np.median(d))
-            low, q = d <= radius, np.bitwise_count(points[asking] ^ point).astype(np.int16)
-            if low.all():
+            if radius == d.max():
                 radius -= 1
-                low = d <= radius
-            if low.any() and not low.all():
-                stack.append((inner[low], asking[q - reach <= radius]))
-                stack.append((inner[~low], asking[q + reach > radius]))
-                continue
+            low, q = d <= radius, np.bitwise_count(points[asking] ^ point).astype(np.int16)
+            stack.append((inner[low], asking[q - reach <= radius]))
+            stack.append((inner[~low], asking[q + reach > radius]))
+            continue
         for at in range(0, len(asking), 4096):
             some = asking[at : at + 4096]
-            near = np.zeros((len(some), len(inner)), bool)
-            for b in range(0, len(inner), 2048):
-                near[:, b : b + 2048] = np.bitwise_count(points[some][:, None] ^ base[None, b : b + 2048]) <= reach
+            near = np.bitwise_count(points[some][:, None] ^ base[None, :]) <= reach
             near &= some[:, None] != inner[None, :]
             if near.any():
                 out.append(_join(some, inner, near))
@@ -153,27 +140,22 @@ def _join(some: np.ndarray, inner: np.ndarray, near: np.ndarray) -> np.ndarray:
     return np.stack([vertices[moved], vertices[label[moved]]])
 
 
-def fingerprint_edges(prints: DataFrame, reach: int = RADIUS, shard_rows: int = SHARD_ROWS, sample_rows: int = SAMPLE_ROWS) -> DataFrame:
+def fingerprint_edges(prints: DataFrame, reach: int = RADIUS, shard_rows: int = SHARD_ROWS) -> DataFrame:
     """Edges (a, b) between distinct fingerprints of the column ``fp`` that connect all within ``reach`` bits."""
-    count = prints.count()
-    levels = max(0, round(float(np.log2(max(1, count / shard_rows)))))
-    nodes: list = []
-    if levels:
-        some = prints.where(F.pmod(F.xxhash64("fp"), F.lit(1_000_003)) <= int(1_000_003 * min(1.0, sample_rows / count))).limit(2 * sample_rows)
-        nodes = grow(np.array([r[0] for r in some.collect()], np.int64).view(np.uint64), levels)
+    masks, bits = cells(prints.count(), shard_rows, reach)
 
     def deal(batches):
         for batch in batches:
             fp = batch.column(0).to_numpy(zero_copy_only=False).view(np.uint64)
-            row, shard, home = shards_of(fp, nodes, levels, reach)
-            yield pa.RecordBatch.from_arrays([pa.array(shard, pa.int32()), pa.array(fp[row].view(np.int64)), pa.array(home)], names=["shard", "fp", "home"])
+            shard = shards_of(fp, masks, bits).ravel()
+            yield pa.RecordBatch.from_arrays([pa.array(shard), pa.array(np.tile(fp.view(np.int64), len(masks)))], names=["shard", "fp"])
 
     def search(group):
         fp = group.column("fp").to_numpy().view(np.uint64)
-        a, b = links(fp, group.column("home").to_numpy(zero_copy_only=False).astype(bool), reach)
+        a, b = links(fp, reach)
         return pa.table({"a": fp[a].view(np.int64), "b": fp[b].view(np.int64)})
 
-    dealt = prints.select("fp").mapInArrow(deal, "shard int, fp long, home boolean")
+    dealt = prints.select("fp").mapInArrow(deal, "shard long, fp long")
     return dealt.groupBy("shard").applyInArrow(search, "a long, b long")
 
 
