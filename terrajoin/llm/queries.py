@@ -20,6 +20,14 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 
 
+def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from terrajoin import _tokenizer_assets
+
+    from .token_files import token_round_trip
+
+    return token_round_trip(table(spark, sf_dir, "documents"), _tokenizer_assets.path("word_bpe_49k.json"))
+
+
 def op6_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     from terrajoin import _tokenizer_assets
 
@@ -35,7 +43,13 @@ def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash_components(table(spark, sf_dir, "documents"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_decontamination, op6_bpe_codec, op8_simhash)}
+def op9_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .line_quality import line_quality
+
+    return line_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
+
+
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_decontamination, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality)}
 
 ORACLES = {
     "op3_decontamination": r"""
