@@ -20,6 +20,12 @@ def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     return found.select("doc_id", "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
 
 
+def op4_html_extraction(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .html_extract import extract
+
+    return extract(table(spark, sf_dir, "pages"))
+
+
 def op5_token_files(spark: SparkSession, sf_dir: str) -> DataFrame:
     from terrajoin import _tokenizer_assets
 
@@ -49,7 +55,7 @@ def op9_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_decontamination, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality)}
 
 ORACLES = {
     "op3_decontamination": r"""
