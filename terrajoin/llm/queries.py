@@ -13,6 +13,12 @@ def op1_quality_rules(spark: SparkSession, sf_dir: str) -> DataFrame:
     return quality_rules(table(spark, sf_dir, "documents"))
 
 
+def op2_personal_data(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .pii import personal_data
+
+    return personal_data(table(spark, sf_dir, "documents"))
+
+
 def op3_decontamination(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .decontam import contamination
 
@@ -55,7 +61,7 @@ def op9_line_quality(spark: SparkSession, sf_dir: str) -> DataFrame:
     return line_quality(table(spark, sf_dir, "documents"), table(spark, sf_dir, "labels"))
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_personal_data, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality)}
 
 ORACLES = {
     "op3_decontamination": r"""
