@@ -410,6 +410,9 @@ def added_spans(docs: list[str], found: list[dict], tagger: Tagger) -> None:
                 confidence = float(sure[i, first:j].mean())
                 if confidence < CONFIDENCE or j - first < 6 or not SIGNS.search(docs[d], at + first, at + j):
                     continue
+                ahead, behind = docs[d][at + first - 1 : at + first] if at + first else "", docs[d][at + j : at + j + 1]
+                if KINDS[kind] in ("ip", "card", "phone") and ((ahead.isdigit() and docs[d][at + first].isdigit()) or behind.isdigit()):
+                    continue  # part of a longer number
                 for a, b in plausible(KINDS[kind], docs[d][at + first : at + j]):
                     candidates.setdefault(d, []).append((at + first + a, at + first + b, KINDS[kind], confidence * (0.1 if edge else 1.0) * (b - a)))
     for d, some in candidates.items():
