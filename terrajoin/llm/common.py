@@ -2,6 +2,7 @@
 
 from __future__ import annotations
 
+import gc
 import tempfile
 import uuid
 from collections.abc import Callable, Iterator
@@ -78,3 +79,9 @@ def stash(df: DataFrame, name: str) -> DataFrame:
     path = new_folder(spark, name)
     df.write.parquet(path)
     return spark.read.schema(schema).parquet(path)
+
+
+def calm_gc() -> None:
+    """Many small objects that hold no cycles are made and kept; without this the collector walks them again and again."""
+    gc.freeze()
+    gc.set_threshold(1_000_000, 50, 1000)

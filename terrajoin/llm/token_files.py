@@ -13,6 +13,7 @@ empty result. Very long texts make a long frame of their own. Other columns are
 from __future__ import annotations
 
 import contextlib
+import json
 import os
 import struct
 import zlib
@@ -20,6 +21,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
+import regex
 import xxhash
 import zstandard
 from pyarrow import fs
@@ -27,33 +29,45 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from .common import new_folder, slices, stash, texts
+from .common import calm_gc, new_folder, slices, stash, texts
 
 #: Fixed values of the seekable zstandard format, and the skippable frame that holds the index of documents.
 SEEK_FRAME, SEEK_MAGIC, INDEX_FRAME = 0x184D2A5E, 0x8F92EAB1, 0x184D2A50
 NO_ID = -(1 << 63)
-MARK = b"\x01"
+#: Words whose case, normal form and cutting are the same in every version of Unicode.
+PLAIN = regex.compile("[!-~\u00a1-\u012f\u0132-\u02af]+").fullmatch
 
 
 class WordEncoder:
     """Ids of whole texts by a tokenizers file, remembered by words between ASCII white space.
 
-    White space only separates for this kind of tokenizer, so a text's ids are those of its words one after another.
-    New words are encoded together, parted by a marker whose id no word without the marker's byte can give.
+    White space only separates for this kind of tokenizer, so a text's ids are those of its words one after another. A
+    new word of plain Latin characters is put in lower case and cut to the pieces that the tokenizer would make of it;
+    new pieces are encoded many at a time, and the end-of-word tokens tell where each one stops. Any other word goes to
+    the library as it is.
     """
 
-    def __init__(self, path: str, end_id: int, most: int = 300_000):
+    def __init__(self, path: str, end_id: int, most: int = 200_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
         self.encoder = Tokenizer.from_file(path)
         self.encoder.encode_special_tokens = False
-        self.dtype = np.dtype("<u2") if self.encoder.get_vocab_size() <= 1 << 16 else np.dtype("<u4")
+        size = self.encoder.get_vocab_size()
+        self.dtype = np.dtype("<u2") if size <= 1 << 16 else np.dtype("<u4")
         self.end = np.array([end_id], self.dtype).tobytes()
-        self.most, self.young, self.old = most, {}, {}
-        mark = self.ids_of(MARK.decode())
-        self.mark = mark[0] if len(mark) == 1 else None
-        # the special tokens' strings may span words, so texts with their first letters are encoded whole
+        self.most, self.young, self.old, self.pieces = most, {}, {}, {}
+        with open(path, encoding="utf-8") as f:
+            model = json.load(f)
+        suffix = model["model"].get("end_of_word_suffix")
+        self.last = np.zeros(size, bool)
+        for token, i in model["model"]["vocab"].items():
+            self.last[i] = bool(suffix) and token.endswith(suffix)
+        kinds = [n["type"] for n in (model.get("normalizer") or {}).get("normalizers", [])]
+        split = [p for p in (model.get("pre_tokenizer") or {}).get("pretokenizers", []) if p["type"] == "Split"]
+        known = bool(suffix) and kinds == ["NFC", "Replace", "Lowercase"] and len(split) == 1 and split[0]["invert"]
+        self.split = regex.compile(split[0]["pattern"]["Regex"]).findall if known else None
+        # strings of special tokens are found before words are cut, so texts that hold one are encoded whole
         self.special = tuple(t.content.encode() for t in self.encoder.get_added_tokens_decoder().values())
 
     def ids_of(self, text: str) -> np.ndarray:
@@ -62,23 +76,42 @@ class WordEncoder:
     def _learn(self, words: set) -> None:
         if len(self.young) + len(words) > self.most:
             self.old, self.young = self.young, {}
-        plain = []
+        if len(self.pieces) > self.most:
+            self.pieces = {}
+        pieces, young, old, split, width = self.pieces, self.young, self.old, self.split, self.dtype.itemsize
+        cut, several, new = [], [], {}
         for w in words:
-            if (ids := self.old.get(w)) is not None:
-                self.young[w] = ids
-            elif self.mark is None or MARK in w:
-                self.young[w] = self.ids_of(w.decode()).tobytes()
+            if w in old:
+                young[w] = old[w]
+                continue
+            text = w.decode()
+            if not split or not PLAIN(text):
+                young[w] = self.ids_of(text).tobytes()
+                continue
+            text = text.lower()
+            if text.isalpha():
+                cut.append((w, text))
+                if text not in pieces:
+                    new[text] = None
             else:
-                plain.append(w)
-        glue = b" " + MARK + b" "
-        for at in range(0, len(plain), 4096):
-            some = plain[at : at + 4096]
-            ids = self.ids_of((glue.join(some) + glue).decode())
-            cuts = np.flatnonzero(ids == self.mark).tolist()
-            raw, w, first = ids.tobytes(), self.dtype.itemsize, 0
-            for word, cut in zip(some, cuts, strict=True):
-                self.young[word] = raw[first * w : cut * w]
-                first = cut + 1
+                ps = split(text)
+                several.append((w, ps))
+                for p in ps:
+                    if p not in pieces:
+                        new[p] = None
+        new = list(new)
+        for at in range(0, len(new), 4096):
+            some = new[at : at + 4096]
+            ids = self.ids_of(" ".join(some))
+            ends = (np.flatnonzero(self.last[ids]) + 1) * width
+            raw, first = ids.tobytes(), 0
+            for piece, end in zip(some, ends.tolist(), strict=True):
+                pieces[piece] = raw[first:end]
+                first = end
+        for w, p in cut:
+            young[w] = pieces[p]
+        for w, ps in several:
+            young[w] = b"".join([pieces[p] for p in ps])
 
     def encode_all(self, whole: list) -> list[bytes]:
         """Packed ids of each text with the end id."""
@@ -106,6 +139,7 @@ _encoders: dict = {}
 
 def encoder(path: str, end_id: int) -> WordEncoder:
     if (path, end_id) not in _encoders:
+        calm_gc()
         _encoders[path, end_id] = WordEncoder(path, end_id)
     return _encoders[path, end_id]
 
