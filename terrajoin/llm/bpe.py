@@ -21,7 +21,7 @@ from collections.abc import Iterable, Iterator
 import regex
 from pyspark.sql import DataFrame
 
-from .common import map_docs, texts
+from .common import calm_gc, map_docs, texts
 
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
@@ -241,6 +241,7 @@ _codecs: dict = {}
 def codec(ranks_path: str, pattern: str) -> Codec:
     """The process's codec; its caches serve all tasks that run in it."""
     if (ranks_path, pattern) not in _codecs:
+        calm_gc()
         _codecs[ranks_path, pattern] = Codec(ranks_path, pattern)
     return _codecs[ranks_path, pattern]
 

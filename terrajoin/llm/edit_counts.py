@@ -16,7 +16,7 @@ from collections.abc import Iterable
 import regex
 from pyspark.sql import DataFrame
 
-from .common import map_docs, texts
+from .common import calm_gc, map_docs, texts
 from .pii import base_spans
 
 LEAF = 64
@@ -222,6 +222,7 @@ _counters: dict = {}
 
 def counter(ranks_path: str, pattern: str) -> PieceCounter:
     if (ranks_path, pattern) not in _counters:
+        calm_gc()
         _counters[ranks_path, pattern] = PieceCounter(ranks_path, pattern)
     return _counters[ranks_path, pattern]
 
