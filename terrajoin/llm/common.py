@@ -38,6 +38,17 @@ def map_docs(df: DataFrame, kernel: Callable[[list, list], dict[str, list]], sch
     return df.mapInArrow(run, schema)
 
 
+def map_rows(df: DataFrame, change: Callable[[pa.RecordBatch], pa.RecordBatch]) -> DataFrame:
+    """Filter or change whole rows in place, all columns carried along; nothing is shuffled."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for part in slices(batch):
+                yield change(part)
+
+    return df.mapInArrow(run, df.schema)
+
+
 def slices(batch: pa.RecordBatch, max_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
     """Pieces of a batch with a bounded number of bytes (one row at least), so Python objects stay small."""
     rows = batch.num_rows

@@ -106,44 +106,59 @@ def contamination(
     The benchmark is counted first. Up to ``block_items`` items travel with the search; a larger benchmark is cut into
     blocks of about that many, and each document passes through one search after another. Nothing is shuffled.
     """
-    items = benchmark.select(F.col(f"`{item_col}`").cast("string").alias("item"), F.col(f"`{item_text}`").alias("text"))
-    items = items.where("item is not null and text is not null")
+    found = _hits(texts(docs, id_col, text_col), benchmark.select(F.col(f"`{item_col}`").alias("item_id"), F.col(f"`{item_text}`").alias("text")), block_items)
+    return found.select(
+        "doc_id",
+        F.col("__n_words").alias("n_words"),
+        F.col("__n_hit").alias("n_hit"),
+        F.size("__items").cast("long").alias("n_items"),
+        F.sha2(F.concat_ws(",", "__items"), 256).alias("items_sha256"),
+        F.expr(CONTAMINATED).alias("contaminated"),
+        F.col("__spans").alias("spans"),
+        F.col("__items").alias("items"),
+    )
+
+
+def clean_documents(docs: DataFrame, benchmark: DataFrame, block_items: int = BLOCK_ITEMS) -> DataFrame:
+    """The documents that aren't contaminated, with all their columns."""
+    return _hits(docs, benchmark, block_items).where(f"not ({CONTAMINATED})").select(docs.columns)
+
+
+CONTAMINATED = "__n_hit > 0 and 20 * __n_hit >= __n_words"
+FOUND = pa.schema([("__spans", pa.list_(pa.int32())), ("__items", pa.list_(pa.string())), ("__n_words", pa.int64()), ("__n_hit", pa.int64())])
+
+
+def _hits(docs: DataFrame, benchmark: DataFrame, block_items: int) -> DataFrame:
+    """The rows with the words hit and the items concerned; one search for each block of items."""
+    items = benchmark.select(F.col("item_id").cast("string").alias("item"), "text").where("item is not null and text is not null")
     blocks = max(1, -(-items.count() // block_items))
-    found = texts(docs, id_col, text_col).withColumn("spans", F.expr("cast(array() as array<int>)"))
-    found = found.withColumn("items", F.expr("cast(array() as array<string>)"))
+    at = docs.columns.index("text")
+    found = docs.select(*docs.columns, *[F.expr(f"cast(null as {k})").alias(c) for c, k in zip(FOUND.names, ("array<int>", "array<string>", "long", "long"), strict=True)])
     for k in range(blocks):
         part = items.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == k) if blocks > 1 else items
-        found = _search(found, patterns_of([tuple(r) for r in part.collect()]), last=k == blocks - 1)
-    return (
-        found.withColumn("n_items", F.size("items").cast("long"))
-        .withColumn("items_sha256", F.sha2(F.concat_ws(",", "items"), 256))
-        .withColumn("contaminated", (F.col("n_hit") > 0) & (20 * F.col("n_hit") >= F.col("n_words")))
-    )
+        found = _search(found, at, patterns_of([tuple(r) for r in part.collect()]))
+    return found
 
 
-def _search(found: DataFrame, patterns: dict, last: bool) -> DataFrame:
-    """Add the hits of one block of patterns; the last search drops the text."""
-    schema = pa.schema([("doc_id", pa.int64()), ("text", pa.string()), ("spans", pa.list_(pa.int32())), ("items", pa.list_(pa.string())), ("n_words", pa.int64()), ("n_hit", pa.int64())])
-    if last:
-        schema = schema.remove(1)
+def _search(found: DataFrame, at: int, patterns: dict) -> DataFrame:
+    """Add the hits of one block of patterns to those known; all other columns are carried along."""
 
     def run(batches):
         search = WuManber(patterns)
         for batch in batches:
             for part in slices(batch):
-                out: dict = {f: [] for f in schema.names}
-                for doc_id, text, old, known in zip(*(part.column(i).to_pylist() for i in range(4)), strict=True):
-                    words = words_of(text)
-                    spans, items = list(zip(old[::2], old[1::2], strict=True)), set(known)
+                out: list = [[], [], [], []]
+                for text, old, known in zip(part.column(at).to_pylist(), *(part.column(i).to_pylist() for i in (-4, -3)), strict=True):
+                    words, old = words_of(text), old or []
+                    spans, items = list(zip(old[::2], old[1::2], strict=True)), set(known or ())
                     for a, b, p in search.search(words):
                         spans.append((a, b))
                         items.update(patterns[p])
                     spans = merge(spans)
-                    row = (doc_id, text, [x for s in spans for x in s], sorted(items), len(words), sum(b - a for a, b in spans))
-                    for name, value in zip(("doc_id", "text", "spans", "items", "n_words", "n_hit"), row, strict=True):
-                        if name in out:
-                            out[name].append(value)
-                yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in schema], schema=schema)
-
-    kinds = {"doc_id": "long", "text": "string", "spans": "array<int>", "items": "array<string>", "n_words": "long", "n_hit": "long"}
-    return found.mapInArrow(run, ", ".join(f"{c} {kinds[c]}" for c in schema.names))
+                    row = [x for s in spans for x in s], sorted(items), len(words), sum(b - a for a, b in spans)
+                    for column, value in zip(out, row, strict=True):
+                        column.append(value)
+                made = [pa.array(c, f.type) for c, f in zip(out, FOUND, strict=True)]
+                yield pa.RecordBatch.from_arrays([*part.columns[:-4], *made], names=part.schema.names)
+
+    return found.mapInArrow(run, found.schema)

@@ -18,10 +18,11 @@ import string
 import zlib
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_docs, texts
+from .common import map_docs, map_rows, texts
 
 #: Labelled documents that the fit reads, and the longest text it takes.
 FIT_ROWS = 3_000
@@ -175,13 +176,26 @@ def fit_sample(docs: DataFrame, labels: DataFrame, label_col: str = "quality", r
     return [r[1] for r in got], np.array([min(1, max(0, r[2])) for r in got], float)
 
 
+def fit_labels(docs: DataFrame, labels: DataFrame) -> tuple[np.ndarray, np.ndarray]:
+    """Weights fitted to the sample of labelled documents."""
+    sample, y = fit_sample(docs, labels)
+    return fit(sample, y) if len(set(y.tolist())) > 1 else (np.zeros(3 * WIDTH + 1), np.zeros(2))
+
+
+def good_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
+    """The documents that score one half or more, with all their columns."""
+    weights, stay = fit_labels(docs, labels)
+    at = docs.columns.index("text")
+
+    def keep(batch: pa.RecordBatch) -> pa.RecordBatch:
+        return batch.filter(pa.array(scores(batch.column(at).to_pylist(), weights, stay) >= 0.5))
+
+    return map_rows(docs, keep)
+
+
 def line_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
     """doc_id, held_out, score and predicted for every row."""
-    sample, y = fit_sample(docs, labels)
-    if len(set(y.tolist())) < 2:
-        weights, stay = np.zeros(3 * WIDTH + 1), np.zeros(2)
-    else:
-        weights, stay = fit(sample, y)
+    weights, stay = fit_labels(docs, labels)
 
     def kernel(ids: list, whole: list) -> dict[str, list]:
         s = scores(whole, weights, stay) if whole else np.empty(0)

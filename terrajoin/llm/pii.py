@@ -18,10 +18,11 @@ import hashlib
 import re
 
 import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from .common import map_docs, texts
+from .common import map_docs, map_rows, texts
 
 KINDS = ("email", "ip", "card", "phone", "secret")
 SIGNS = re.compile(r"[0-9@]|[(\[]at[)\]]")
@@ -455,3 +456,23 @@ def masked(text: str, spans: dict[str, list[tuple[int, int]]]) -> str:
         out += [text[at:a], f"[{kind.upper()}]"]
         at = b
     return "".join(out) + text[at:]
+
+
+def mask_documents(docs: DataFrame, tagger: Tagger | None = None) -> DataFrame:
+    """The documents with every span of personal data replaced by its kind; ``n_chars`` follows the text."""
+    tagger = tagger or train_tagger(docs)
+    columns, types = docs.columns, dict(docs.dtypes)
+
+    def change(batch: pa.RecordBatch) -> pa.RecordBatch:
+        old = batch.column(columns.index("text")).to_pylist()
+        found, _ = spans_of(old, tagger)
+        new = [None if t is None else masked(t, f) for t, f in zip(old, found, strict=True)]
+        arrays = list(batch.columns)
+        arrays[columns.index("text")] = pa.array(new, batch.schema.field("text").type)
+        if "n_chars" in types:
+            kind = batch.schema.field("n_chars").type
+            known = batch.column(columns.index("n_chars")).to_pylist()
+            arrays[columns.index("n_chars")] = pa.array([k if t is None else len(t) for t, k in zip(new, known, strict=True)], kind)
+        return pa.RecordBatch.from_arrays(arrays, schema=batch.schema)
+
+    return map_rows(docs, change)

@@ -69,7 +69,13 @@ def op10_edit_counts(spark: SparkSession, sf_dir: str) -> DataFrame:
     return edit_counts(table(spark, sf_dir, "documents"), _tokenizer_assets.path("byte_bpe_50k.tiktoken"), _tokenizer_assets.PATTERN)
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_personal_data, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality, op10_edit_counts)}
+def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
+    import corpus_pipeline
+
+    return corpus_pipeline.run(spark, sf_dir)
+
+
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_personal_data, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality, op10_edit_counts, pipeline)}
 
 ORACLES = {
     "op3_decontamination": r"""

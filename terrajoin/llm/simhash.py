@@ -19,7 +19,7 @@ from itertools import combinations
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame
+from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .common import map_docs, stash, texts
@@ -192,3 +192,20 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
     least = stash(known.groupBy("root").agg(F.min("first").alias("component_id")), "least")
     classes = stash(known.join(least, "root").select("fp", "component_id"), "classes")
     return prints.join(classes, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+
+
+def one_of_each(docs: DataFrame, reach: int = RADIUS) -> DataFrame:
+    """The documents without those that link, directly or not, to one with a smaller id.
+
+    Rows of one id are one document, of which the row with the least text stays. Rows without an id stay. Only the ids
+    that go are joined, so the texts are moved only if those ids are too many to be sent to every executor.
+    """
+    found = stash(simhash_components(docs.where("doc_id is not null"), reach=reach), "components")
+    gone = found.where("doc_id <> component_id").select("doc_id").distinct()
+    kept = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    twice = stash(found.groupBy("doc_id").count().where("count > 1").select("doc_id"), "twice")
+    if twice.isEmpty():
+        return kept
+    first = Window.partitionBy("doc_id").orderBy("text", *[c for c in docs.columns if c not in ("doc_id", "text")])
+    again = kept.join(twice, "doc_id", "left_semi").withColumn("__n", F.row_number().over(first)).where("__n = 1")
+    return kept.join(twice, "doc_id", "left_anti").unionByName(again.select(docs.columns))
