@@ -88,7 +88,7 @@ def stash(df: DataFrame, name: str) -> DataFrame:
     """Cut the lineage: write the frame as Parquet to the shared folder and read it again."""
     spark, schema = df.sparkSession, df.schema
     path = new_folder(spark, name)
-    df.write.parquet(path)
+    df.write.option("compression", "zstd").parquet(path)
     return spark.read.schema(schema).parquet(path)
 
 

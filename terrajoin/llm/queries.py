@@ -49,6 +49,12 @@ def op6_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
     return encode_documents(table(spark, sf_dir, "documents"), path, _tokenizer_assets.PATTERN)
 
 
+def op7_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
+    from .passages import repeated_passages
+
+    return repeated_passages(table(spark, sf_dir, "documents"))
+
+
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     from .simhash import simhash_components
 
@@ -75,7 +81,7 @@ def pipeline(spark: SparkSession, sf_dir: str) -> DataFrame:
     return corpus_pipeline.run(spark, sf_dir)
 
 
-QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_personal_data, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op8_simhash, op9_line_quality, op10_edit_counts, pipeline)}
+QUERIES = {f.__name__: f for f in (op1_quality_rules, op2_personal_data, op3_decontamination, op4_html_extraction, op5_token_files, op6_bpe_codec, op7_repeated_passages, op8_simhash, op9_line_quality, op10_edit_counts, pipeline)}
 
 ORACLES = {
     "op3_decontamination": r"""
