@@ -29,6 +29,7 @@ from pyspark import TaskContext
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
+from .chunks import HASHED, WordTable, gather, word_places
 from .common import calm_gc, new_folder, slices, stash, texts
 
 #: Fixed values of the seekable zstandard format, and the skippable frame that holds the index of documents.
@@ -41,13 +42,15 @@ PLAIN = regex.compile("[!-~\u00a1-\u012f\u0132-\u02af]+").fullmatch
 class WordEncoder:
     """Ids of whole texts by a tokenizers file, remembered by words between ASCII white space.
 
-    White space only separates for this kind of tokenizer, so a text's ids are those of its words one after another. A
-    new word of plain Latin characters is put in lower case and cut to the pieces that the tokenizer would make of it;
-    new pieces are encoded many at a time, and the end-of-word tokens tell where each one stops. Any other word goes to
-    the library as it is.
+    White space only separates for this kind of tokenizer, so a text's ids are those of its words one after another.
+    The words of many texts are hashed at once, and the ids of those known are gathered from a table. A new word of
+    plain Latin characters is put in lower case and cut to the pieces that the tokenizer would make of it; new pieces
+    are encoded many at a time, and the end-of-word tokens tell where each one stops. Any other word goes to the
+    library as it is. Words of more than ``HASHED`` bytes are never looked up by hash; for the others 64 bits stand for
+    the word, so two of three million words share a hash with a chance of one in four million.
     """
 
-    def __init__(self, path: str, end_id: int, most: int = 200_000):
+    def __init__(self, path: str, end_id: int, most: int = 3_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -55,8 +58,8 @@ class WordEncoder:
         self.encoder.encode_special_tokens = False
         size = self.encoder.get_vocab_size()
         self.dtype = np.dtype("<u2") if size <= 1 << 16 else np.dtype("<u4")
-        self.end = np.array([end_id], self.dtype).tobytes()
-        self.most, self.young, self.old, self.pieces = most, {}, {}, {}
+        self.end = np.array([end_id], self.dtype)
+        self.table, self.pieces = WordTable(self.dtype, most), {}
         with open(path, encoding="utf-8") as f:
             model = json.load(f)
         suffix = model["model"].get("end_of_word_suffix")
@@ -73,32 +76,30 @@ class WordEncoder:
     def ids_of(self, text: str) -> np.ndarray:
         return np.array(self.encoder.encode_batch_fast([text], add_special_tokens=False)[0].ids, self.dtype)
 
-    def _learn(self, words: set) -> None:
-        if len(self.young) + len(words) > self.most:
-            self.old, self.young = self.young, {}
-        if len(self.pieces) > self.most:
+    def word_ids(self, words: list[bytes]) -> list[bytes]:
+        """Packed ids of words."""
+        if len(self.pieces) > 200_000:
             self.pieces = {}
-        pieces, young, old, split, width = self.pieces, self.young, self.old, self.split, self.dtype.itemsize
-        cut, several, new = [], [], {}
-        for w in words:
-            if w in old:
-                young[w] = old[w]
-                continue
+        pieces, split, width = self.pieces, self.split, self.dtype.itemsize
+        out, parts, new = [b""] * len(words), [], {}
+        for k, w in enumerate(words):
             text = w.decode()
             if not split or not PLAIN(text):
-                young[w] = self.ids_of(text).tobytes()
+                out[k] = self.ids_of(text).tobytes()
                 continue
             text = text.lower()
             if text.isalpha():
-                cut.append((w, text))
-                if text not in pieces:
-                    new[text] = None
+                ids = pieces.get(text)
+                if ids is not None:
+                    out[k] = ids
+                    continue
+                ps = (text,)
             else:
                 ps = split(text)
-                several.append((w, ps))
-                for p in ps:
-                    if p not in pieces:
-                        new[p] = None
+            parts.append((k, ps))
+            for p in ps:
+                if p not in pieces:
+                    new[p] = None
         new = list(new)
         for at in range(0, len(new), 4096):
             some = new[at : at + 4096]
@@ -108,31 +109,41 @@ class WordEncoder:
             for piece, end in zip(some, ends.tolist(), strict=True):
                 pieces[piece] = raw[first:end]
                 first = end
-        for w, p in cut:
-            young[w] = pieces[p]
-        for w, ps in several:
-            young[w] = b"".join([pieces[p] for p in ps])
-
-    def encode_all(self, whole: list) -> list[bytes]:
-        """Packed ids of each text with the end id."""
-        split = [(t or "").encode() for t in whole]
-        odd = [any(s in t for s in self.special) for t in split]
-        split = [[] if o else t.split() for t, o in zip(split, odd, strict=True)]
-        young = self.young
-        new = {w for words in split for w in words if w not in young}
-        if new:
-            self._learn(new)
-        young, old, out = self.young, self.old, []
-        for text, words, special in zip(whole, split, odd, strict=True):
-            if special:
-                out.append(self.ids_of(text).tobytes() + self.end)
-                continue
-            try:
-                out.append(b"".join([young[w] for w in words]) + self.end)
-            except KeyError:  # the generations changed within this batch
-                out.append(b"".join([young[w] if w in young else old[w] for w in words]) + self.end)
+        for k, ps in parts:
+            out[k] = pieces[ps[0]] if len(ps) == 1 else b"".join([pieces[p] for p in ps])
         return out
 
+    def encode_all(self, whole: list, block: int = 2 << 20) -> list[np.ndarray]:
+        """Ids of each text with the end id; texts are taken together up to about ``block`` bytes."""
+        out: list[np.ndarray] = []
+        some: list[bytes] = []
+        size = 0
+        for text in whole:
+            raw = (text or "").encode()
+            if any(s in raw for s in self.special):
+                out += self._block(some)
+                out.append(np.concatenate([self.ids_of(text), self.end]))
+                some, size = [], 0
+                continue
+            some.append(raw)
+            size += len(raw)
+            if size > block:
+                out += self._block(some)
+                some, size = [], 0
+        return out + self._block(some)
+
+    def _block(self, docs: list[bytes]) -> list[np.ndarray]:
+        if not docs:
+            return []
+        line = b" " + b" ".join(docs) + b" " * (HASHED + 8)
+        raw = np.frombuffer(line, np.uint8)
+        starts, ends = word_places(raw)
+        ids, counts = gather(self.table, line, raw, starts, ends, self.word_ids)
+        # a document's end id stands behind its last word
+        edges = np.searchsorted(starts, 1 + np.cumsum([0] + [len(d) + 1 for d in docs]))
+        behind = np.concatenate([[0], np.cumsum(counts)])
+        return [np.concatenate([ids[a:b], self.end]) for a, b in zip(behind[edges[:-1]].tolist(), behind[edges[1:]].tolist(), strict=True)]
+
 
 _encoders: dict = {}
 
@@ -147,7 +158,7 @@ def encoder(path: str, end_id: int) -> WordEncoder:
 class ShardWriter:
     """Writes one shard to a name of its own and moves it into place when it is whole, so a repeated task is harmless."""
 
-    def __init__(self, uri: str, width: int, level: int = 3):
+    def __init__(self, uri: str, width: int, level: int = 1):
         self.system, self.path = fs.FileSystem.from_uri(uri)
         self.part = f"{self.path}.{TaskContext.get().taskAttemptId() if TaskContext.get() else os.getpid()}.part"
         self.system.create_dir(os.path.dirname(self.path), recursive=True)
@@ -242,7 +253,7 @@ def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
                     out = ShardWriter(path, enc.dtype.itemsize)
                 packed = enc.encode_all(part.column(1).to_pylist())
                 for doc_id, p in zip(part.column(0).to_pylist(), packed, strict=True):
-                    out.add(doc_id, p)
+                    out.add(doc_id, p.tobytes())
                 n += part.num_rows
         if out is not None:
             out.close()
