@@ -18,11 +18,17 @@ import hashlib
 import struct
 from collections.abc import Iterable, Iterator
 
+import numpy as np
 import regex
 from pyspark.sql import DataFrame
 
+from .chunks import HASHED, WordTable, gather, word_places
 from .common import calm_gc, map_docs, texts
 
+#: Fixed pattern for which chunks are known to be independent, and white space that doesn't part chunks.
+CHUNKED = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
+WIDE_SPACE = regex.compile("[\x85\xa0\u1680\u180e\u2000-\u200a\u2028\u2029\u202f\u205f\u3000]").search
+CONTROL = "\x1c\x1d\x1e\x1f"
 SCHEMA = "doc_id long, n_tokens long, ids_sha256 string, decoded_sha256 string"
 
 
@@ -56,7 +62,7 @@ class State:
 class Transducer:
     """Encoder of pieces by ``ranks``; at most ``max_states`` states and ``max_pieces`` whole pieces are remembered."""
 
-    def __init__(self, ranks: dict[bytes, int], max_states: int = 40_000, max_pieces: int = 250_000):
+    def __init__(self, ranks: dict[bytes, int], max_states: int = 40_000, max_pieces: int = 150_000):
         self.ranks, self.max_states, self.max_pieces = ranks, max_states, max_pieces
         self.prefixes = {t[:i] for t in ranks for i in range(1, len(t))}
         self.pairs: dict[tuple[bytes, bytes], bool] = {}
@@ -65,7 +71,6 @@ class Transducer:
         self.longest = max(map(len, ranks), default=1)
         self.states: dict[tuple, State] = {}
         self.pieces: dict[str, bytes] = {}
-        self.older: dict[str, bytes] = {}
         self.pack = {t: struct.pack("<I", i) for t, i in ranks.items()}
 
     def _follows(self, left: bytes | None, right: bytes) -> bool:
@@ -192,35 +197,79 @@ class Transducer:
 
     def piece_ids(self, piece: str) -> bytes:
         """Ids of one match of the pattern, as little-endian unsigned 32-bit integers."""
-        if (ids := self.older.get(piece)) is None:
+        ids = self.pieces.get(piece)
+        if ids is None:
             pack = self.pack
             ids = b"".join([pack[t] for t in self.tokens(piece.encode())])
-        if len(piece) < 64:
-            if len(self.pieces) >= self.max_pieces:
-                self.older, self.pieces = self.pieces, {}
-            self.pieces[piece] = ids
+            if len(piece) < 64:
+                if len(self.pieces) >= self.max_pieces:
+                    self.pieces.clear()
+                self.pieces[piece] = ids
         return ids
 
 
 class Codec:
-    """Text to ids and back by a rank file and a splitting pattern."""
+    """Text to ids and back by a rank file and a splitting pattern.
 
-    def __init__(self, ranks_path: str, pattern: str):
+    With the usual pattern no match crosses from a character that isn't white space to one that is, so the matches in
+    white space and the word behind it are the same in any text. Such chunks are encoded once and looked up. Chunks with
+    white space beyond ASCII could run on into the next one; texts that have any are split as a whole.
+    """
+
+    def __init__(self, ranks_path: str, pattern: str, most: int = 3_000_000):
         self.ranks = read_ranks(ranks_path)
         self.split = regex.compile(pattern).findall
         self.fst = Transducer(self.ranks)
         self.table = {i: t for t, i in self.ranks.items()}
+        self.known = WordTable(np.dtype("<u4"), most)
+        self.in_chunks = pattern == CHUNKED
 
     def encode(self, text: str) -> bytes:
-        fst = self.fst
-        get, out = fst.pieces.get, []
-        for piece in self.split(text):
-            ids = get(piece)
-            if ids is None:
-                ids = fst.piece_ids(piece)
-                get = fst.pieces.get
-            out.append(ids)
-        return b"".join(out)
+        """Ids of one text, match by match."""
+        ids = self.fst.piece_ids
+        return b"".join([ids(piece) for piece in self.split(text)])
+
+    def _learn(self, chunks: list[bytes]) -> list[bytes]:
+        encode = self.encode
+        return [encode(c.decode()) for c in chunks]
+
+    def encode_all(self, whole: list, block: int = 2 << 20) -> list[bytes]:
+        """Ids of each text; texts are taken together up to about ``block`` bytes."""
+        out: list = [None] * len(whole)
+        some: list[tuple[int, bytes]] = []
+        size = 0
+        for k, text in enumerate(whole):
+            text = text or ""
+            if not self.in_chunks or (not text.isascii() and WIDE_SPACE(text)) or any(x in text for x in CONTROL):
+                out[k] = self.encode(text)
+                continue
+            raw = text.encode()
+            some.append((k, raw))
+            size += len(raw)
+            if size > block:
+                self._block(some, out)
+                some, size = [], 0
+        self._block(some, out)
+        return out
+
+    def _block(self, some: list[tuple[int, bytes]], out: list) -> None:
+        if not some:
+            return
+        line = b" " + b" ".join([t for _, t in some]) + b" " * (HASHED + 8)
+        raw = np.frombuffer(line, np.uint8)
+        sizes = np.array([len(t) for _, t in some], np.int64)
+        last = np.cumsum(sizes + 1)  # ends of the texts
+        first = last - sizes
+        # a chunk reaches from the end of the one before (or the text's start) to the end of a word (or the text's end)
+        ends = np.union1d(word_places(raw)[1], last[sizes > 0])
+        ends = ends[ends <= last[-1]]
+        text = np.searchsorted(last, ends)
+        starts = np.maximum(np.concatenate([[0], ends[:-1]]), first[text])
+        ids, counts = gather(self.known, line, raw, starts, ends, self._learn)
+        behind = np.concatenate([[0], np.cumsum(counts)])
+        a, b = behind[np.searchsorted(text, np.arange(len(some)))], behind[np.searchsorted(text, np.arange(len(some)), "right")]
+        for (k, _), i, j in zip(some, a.tolist(), b.tolist(), strict=True):
+            out[k] = ids[i:j].tobytes()
 
     def decode_bytes(self, ids: bytes) -> bytes:
         table = self.table
@@ -252,8 +301,7 @@ def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, id_col: str
     def kernel(ids: list, whole: list) -> dict[str, list]:
         c = codec(ranks_path, pattern)
         out: dict = {"doc_id": ids, "n_tokens": [], "ids_sha256": [], "decoded_sha256": [], "ids": []}
-        for text in whole:
-            packed = c.encode(text or "")
+        for packed in c.encode_all(whole):
             out["n_tokens"].append(len(packed) // 4)
             out["ids_sha256"].append(hashlib.sha256(packed).hexdigest())
             out["decoded_sha256"].append(hashlib.sha256(c.decode_bytes(packed)).hexdigest())
