@@ -19,9 +19,9 @@ UNIFORM = {
 EVENTS = {
     "E-signup": "event_type = 'signup'",
     "E-purchase": "event_type = 'purchase'",
-    "E-view70": "event_type = 'view' and event_id % 10 < 7",
-    "E-click70": "event_type = 'click' and event_id % 10 < 7",
-    "E-error33": "event_type = 'error' and event_id % 3 = 0",
+    "E-view": "event_type = 'view'",
+    "E-click": "event_type = 'click'",
+    "E-error": "event_type = 'error'",
 }
 
 
