@@ -28,7 +28,9 @@ def overlay(p: str, q: str, k: int = 40) -> str:
     for s in "pq":
         out += [
             f"{s}m as (select x, y from {s} union all select -x, y from {s} union all select {2 * B} - x, y from {s} union all select x, -y from {s} union all select x, {2 * B} - y from {s})",
-            f"{s}n as (select {s}.id, any_value({s}.x) as x, any_value({s}.y) as y, min_by({{'x': m.x, 'y': m.y}}, (m.x-{s}.x)*(m.x-{s}.x)+(m.y-{s}.y)*(m.y-{s}.y), {k}) as near from {s}, {s}m m where not (m.x = {s}.x and m.y = {s}.y) group by {s}.id)",
+            f"{s}d as (select {s}.id, {s}.x, {s}.y, m.x as mx, m.y as my, (m.x-{s}.x)*(m.x-{s}.x)+(m.y-{s}.y)*(m.y-{s}.y) as d from {s}, {s}m m where not (m.x = {s}.x and m.y = {s}.y))",
+            # the nearest of all and the nearest of each direction, so that cells at thin places get their far neighbours
+            f"{s}n as (select id, any_value(x) as x, any_value(y) as y, list_distinct(flatten(list(near))) as near from (select id, any_value(x) as x, any_value(y) as y, min_by({{'x': mx, 'y': my}}, d, {k // 2}) as near from {s}d group by id union all select id, any_value(x), any_value(y), min_by({{'x': mx, 'y': my}}, d, {max(2, k // 16)}) from {s}d group by id, floor(atan2(my-y, mx-x) * 2.5)) group by id)",
             f"{s}l as (select id, i, 2*(o.x-x) as a, 2*(o.y-y) as b, o.x*o.x+o.y*o.y-x*x-y*y as c from (select id, x, y, unnest(near) as o, unnest(range(len(near))) as i from {s}n))",
             f"{s}x as (select l.id, l.i, m.i as j, (l.c*m.b-m.c*l.b)/(l.a*m.b-m.a*l.b) as x, (l.a*m.c-m.a*l.c)/(l.a*m.b-m.a*l.b) as y from {s}l l join {s}l m on l.id = m.id and l.i < m.i where abs(l.a*m.b-m.a*l.b) > 1e-9)",
             f"{s}v as materialized (select v.* from {s}x v where v.x between -1 and {B + 1} and v.y between -1 and {B + 1} and not exists (select 1 from {s}l l where l.id = v.id and l.a*v.x+l.b*v.y > l.c + 1e-6*(abs(l.a)+abs(l.b))))",

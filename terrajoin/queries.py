@@ -48,7 +48,7 @@ for _name, _kw in {
     query(f"overlap_{_name}_supp_cust", O.pairs(SUPP, CUST, 48))(_joined("U-supp", "U-cust", **_kw))
 for _name in ("full", "partial", "lazy"):
     query(f"overlap_{_name}_cust_part", O.pairs(CUST, PART, 48))(_joined("U-cust", "U-part", method=_name, tile_points=500))
-    query(f"overlap_{_name}_embeddings", O.pairs(O.embeddings(0), O.embeddings(2), 110))(_joined("G-01", "G-23", method=_name))
+    query(f"overlap_{_name}_embeddings", O.pairs(O.embeddings(0), O.embeddings(2), 80))(_joined("G-01", "G-23", method=_name))
 query("overlap_lazy_signup_purchase")(_joined("E-signup", "E-purchase", tile_points=500))
 query("overlap_partial_signup_purchase")(_joined("E-signup", "E-purchase", method="partial", tile_points=500))
 query("overlap_degenerate_part_supp")(lambda spark, d: overlap_join(points(spark, d, "D-part"), points(spark, d, "U-supp"), "full"))
