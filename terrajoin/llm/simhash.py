@@ -197,12 +197,12 @@ def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str =
 def one_of_each(docs: DataFrame, reach: int = RADIUS) -> DataFrame:
     """The documents without those that link, directly or not, to one with a smaller id.
 
-    Rows of one id are one document, of which the row with the least text stays. Rows without an id stay. Only the ids
-    that go are joined, so the texts are moved only if those ids are too many to be sent to every executor.
+    Rows of one id are one document, of which the row with the least text stays. Rows without an id stay. The ids that go
+    grow with the corpus, so the join is a merge at every size: the texts are shuffled once, in proportion to the input.
     """
     found = stash(simhash_components(docs.where("doc_id is not null"), reach=reach), "components")
     gone = found.where("doc_id <> component_id").select("doc_id").distinct()
-    kept = docs.join(gone, "doc_id", "left_anti").select(docs.columns)
+    kept = docs.join(gone.hint("merge"), "doc_id", "left_anti").select(docs.columns)
     twice = stash(found.groupBy("doc_id").count().where("count > 1").select("doc_id"), "twice")
     if twice.isEmpty():
         return kept
