@@ -223,3 +223,7 @@ def unmatched_points(spark, d):
     p = points(spark, d, "U-supp")
     return p.sites.join(_joined("U-supp", "U-cust")(spark, d), F.col("id") == F.col("p_id"), "left_anti").select(F.col("id").alias("n"))
 
+
+from .experiments.workloads import WORKLOADS  # noqa: E402
+
+QUERIES.update(WORKLOADS)
