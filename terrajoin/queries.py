@@ -227,3 +227,8 @@ def unmatched_points(spark, d):
 from .experiments.workloads import WORKLOADS  # noqa: E402
 
 QUERIES.update(WORKLOADS)
+
+from . import surrounding as _surrounding  # noqa: E402
+
+QUERIES.update(_surrounding.QUERIES)
+ORACLES.update(_surrounding.ORACLES)
