@@ -182,11 +182,11 @@ class Transducer:
         the piece is then simulated, so memory stays bounded and frequent states stay."""
         if piece in self.ranks:
             return [piece]
-        state, out, full = self._state(None, b"", ()), [], len(self.states) >= self.max_states
+        state, out = self._state(None, b"", ()), []
         for i, byte in enumerate(piece):
             made = state.step.get(byte)
             if made is None:
-                if full:
+                if len(self.states) >= self.max_states:
                     return out + self._simulate(state.prev, state.pending + piece[i:])
                 made = self.advance(state, byte)
             if made[0]:
