@@ -7,13 +7,14 @@ import pandas as pd
 import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession
 from pyspark.sql.functions import arrow_udf, pandas_udf, udtf
+from pyspark.sql.types import ArrayType, BooleanType, DoubleType, IntegerType, LongType, StructType
 
 from ..plans.tiles import Tiles
 from ..points import BOX
 from . import kernel as K
 
 
-@pandas_udf("boolean")
+@pandas_udf(BooleanType())
 def meets_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     """Whether two polygons (flat coordinates) share more than contact."""
     if not len(a):
@@ -21,25 +22,25 @@ def meets_udf(a: pd.Series, b: pd.Series) -> pd.Series:
     return pd.Series(K.meets(*K.padded(list(a)), *K.padded(list(b)), 1e-6))
 
 
-@arrow_udf("double")
+@arrow_udf(DoubleType())
 def area_udf(poly: pa.Array) -> pa.Array:
     return pa.array(K.area(*K.padded([x or [] for x in poly.to_pylist()])))
 
 
-@pandas_udf("array<double>")
+@pandas_udf(ArrayType(DoubleType()))
 def weighted_centroid(x: pd.Series, y: pd.Series, w: pd.Series) -> list:
     """Aggregate: weighted mean place."""
     total = w.sum()
     return [float((x * w).sum() / total), float((y * w).sum() / total)] if total else None
 
 
-@pandas_udf("array<double>")
+@pandas_udf(ArrayType(DoubleType()))
 def bounds_union(x: pd.Series, y: pd.Series) -> list:
     """Aggregate: bounding box of places."""
     return [float(x.min()), float(y.min()), float(x.max()), float(y.max())]
 
 
-@udtf(returnType="ix int, iy int, tile long")
+@udtf(returnType=StructType().add("ix", IntegerType()).add("iy", IntegerType()).add("tile", LongType()))
 class TileCover:
     """Tiles of a level that a box touches."""
 
@@ -54,7 +55,7 @@ class TileCover:
                 yield ix, iy, int(node_code(level, np.array(ix), np.array(iy)))
 
 
-@udtf(returnType="tile long, n long, cx double, cy double")
+@udtf(returnType=StructType().add("tile", LongType()).add("n", LongType()).add("cx", DoubleType()).add("cy", DoubleType()))
 class TileSummary:
     """Count and middle of the points of each partition of a table argument (PARTITION BY tile)."""
 

@@ -175,10 +175,15 @@ query("ag8_having", "select o_custkey, cast(count_if(o_totalprice > 200000) as b
 
 # --- windows, sorting, sets ------------------------------------------------------------------------------------------
 
-_W = Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
-query("wn1_ranking", "select o_orderkey, row_number() over w as r, rank() over w as k, dense_rank() over w as dr, ntile(4) over w as q, round(percent_rank() over w, 6) as pr from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.row_number().over(_W).cast("long").alias("r"), F.rank().over(_W).cast("long").alias("k"), F.dense_rank().over(_W).cast("long").alias("dr"), F.ntile(4).over(_W).cast("long").alias("q"), F.round(F.percent_rank().over(_W), 6).alias("pr")))
-query("wn2_offset", "select o_orderkey, lag(o_orderkey, 1, -1) over w as before, lead(o_orderkey, 1, -1) over w as after, first_value(o_orderkey) over w as first, coalesce(nth_value(o_orderkey, 2) over w, -1) as second from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.lag("o_orderkey", 1, -1).over(_W).alias("before"), F.lead("o_orderkey", 1, -1).over(_W).alias("after"), F.first("o_orderkey").over(_W).alias("first"), F.coalesce(F.nth_value("o_orderkey", 2).over(_W), F.lit(-1)).alias("second")))
-query("wn3_frames", "select o_orderkey, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row), 2) as three, count(*) over (partition by o_custkey order by epoch(o_orderdate) range between 8640000 preceding and current row) as recent from orders")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(_W.rowsBetween(-2, 0)), 2).alias("three"), F.count("*").over(Window.partitionBy("o_custkey").orderBy(F.unix_micros(F.col("o_orderdate").cast("timestamp"))).rangeBetween(-8640000000000, 0)).alias("recent")))
+
+
+def _by_customer():
+    return Window.partitionBy("o_custkey").orderBy("o_orderdate", "o_orderkey")
+
+
+query("wn1_ranking", "select o_orderkey, row_number() over w as r, rank() over w as k, dense_rank() over w as dr, ntile(4) over w as q, round(percent_rank() over w, 6) as pr from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.row_number().over(_by_customer()).cast("long").alias("r"), F.rank().over(_by_customer()).cast("long").alias("k"), F.dense_rank().over(_by_customer()).cast("long").alias("dr"), F.ntile(4).over(_by_customer()).cast("long").alias("q"), F.round(F.percent_rank().over(_by_customer()), 6).alias("pr")))
+query("wn2_offset", "select o_orderkey, lag(o_orderkey, 1, -1) over w as before, lead(o_orderkey, 1, -1) over w as after, first_value(o_orderkey) over w as first, coalesce(nth_value(o_orderkey, 2) over w, -1) as second from orders window w as (partition by o_custkey order by o_orderdate, o_orderkey)")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.lag("o_orderkey", 1, -1).over(_by_customer()).alias("before"), F.lead("o_orderkey", 1, -1).over(_by_customer()).alias("after"), F.first("o_orderkey").over(_by_customer()).alias("first"), F.coalesce(F.nth_value("o_orderkey", 2).over(_by_customer()), F.lit(-1)).alias("second")))
+query("wn3_frames", "select o_orderkey, round(sum(o_totalprice) over (partition by o_custkey order by o_orderdate, o_orderkey rows between 2 preceding and current row), 2) as three, count(*) over (partition by o_custkey order by epoch(o_orderdate) range between 8640000 preceding and current row) as recent from orders")(lambda s, d: tab(s, d, "orders").select("o_orderkey", F.round(F.sum("o_totalprice").over(_by_customer().rowsBetween(-2, 0)), 2).alias("three"), F.count("*").over(Window.partitionBy("o_custkey").orderBy(F.unix_micros(F.col("o_orderdate").cast("timestamp"))).rangeBetween(-8640000000000, 0)).alias("recent")))
 query("wn4_share", "select s_suppkey, round(abs(s_acctbal) / sum(abs(s_acctbal)) over (partition by s_nationkey), 6) as share from supplier")(lambda s, d: tab(s, d, "supplier").select("s_suppkey", F.round(F.abs("s_acctbal") / F.sum(F.abs("s_acctbal")).over(Window.partitionBy("s_nationkey")), 6).alias("share")))
 
 
@@ -211,7 +216,7 @@ def _bits(v: str, n: int, shift: int) -> str:
 query("f2_morton", f"select id, ({_bits('ix', 10, 0)}) | ({_bits('iy', 10, 1)}) as code from (select id, cast(floor(x / {BOX[2]} * 1024) as bigint) as ix, cast(floor(y / {BOX[2]} * 1024) as bigint) as iy from ({CUST}))")(lambda s, d: points(s, d, "U-cust").sites.select("id", C.morton(F.floor(F.col("x") / BOX[2] * 1024), F.floor(F.col("y") / BOX[2] * 1024), 10).alias("code")))
 
 
-@query("f2_hilbert", "select 1024 as n, 1024 as places, 1023 as steps, 1.0 as longest")
+@query("f2_hilbert", "select 1024 as n, 1024 as places, 1023 as steps, cast(1.0 as double) as longest")
 def hilbert_curve(spark, d):
     """The curve visits each cell once, and each step goes to a cell beside."""
     g = spark.range(1024).select((F.col("id") % 32).alias("x"), F.floor(F.col("id") / 32).alias("y"))
