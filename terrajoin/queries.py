@@ -232,3 +232,41 @@ from . import surrounding as _surrounding  # noqa: E402
 
 QUERIES.update(_surrounding.QUERIES)
 ORACLES.update(_surrounding.ORACLES)
+
+from .operators import probe as _probe  # noqa: E402
+
+
+@query("m8_probe_polygons", O.pairs(SUPP, CUST, 48))
+def m8_probe_polygons(spark, d):
+    """The cells of Q as plain polygons against the sites of P."""
+    return _probe.probe(materialise(diagram(points(spark, d, "U-cust")).select("id", "poly")), points(spark, d, "U-supp"))
+
+
+@query("m8_classify", "select true as inside_join, true as dominated_dont, true as some_undecided")
+def m8_classify(spark, d):
+    """Points inside a cell are partners, dominated ones are not, the others need their cells."""
+    p, q = points(spark, d, "U-supp"), points(spark, d, "U-cust")
+    cases = materialise(_probe.classified_pairs(p, q, 300000.0))
+    pairs = materialise(overlap_join(p, q, distinct_places=True)).withColumn("hit", F.lit(True))
+    j = cases.join(pairs, ["p_id", "q_id"], "left").withColumn("hit", F.coalesce("hit", F.lit(False)))
+    return j.agg(
+        F.bool_and((F.col("case") != "inside") | F.col("hit")).alias("inside_join"),
+        F.bool_and((F.col("case") != "dominated") | ~F.col("hit")).alias("dominated_dont"),
+        (F.count_if(F.col("case") == "undecided") > 0).alias("some_undecided"),
+    )
+
+
+for _curve in ("hilbert", "morton", "leaf"):
+    query(f"m13_order_{_curve}", CUST)(lambda spark, d, curve=_curve: _probe.ordered(points(spark, d, "U-cust"), curve).select("id", "x", "y"))
+
+
+@query("c12_engine_costs")
+def c12_engine_costs(spark, d):
+    return _probe.engine_costs(points(spark, d, "U-ord"))
+
+
+@query("g7_group_centroid", f"select 1 as one, cast({O.B} / 2 as double) as x, cast({O.B} / 2 as double) as y")
+def g7_group_centroid(spark, d):
+    """The cells of a whole set fill the box, so their common middle by area is the box's."""
+    cells = as_structs(diagram(points(spark, d, "U-cust"))).withColumn("one", F.lit(1))
+    return _probe.group_centroid(cells, "one").select("one", F.round("x", 3).alias("x"), F.round("y", 3).alias("y"))
