@@ -120,16 +120,39 @@ def _real(poly: np.ndarray, size: np.ndarray, tiny: float) -> np.ndarray:
     return (size > 2) & (K.area(poly, size) > tiny * np.where(size > 2, np.maximum(b[:, 2] - b[:, 0], b[:, 3] - b[:, 1]), 0))
 
 
-def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str = "pairs", margin: float = MARGIN) -> DataFrame:
+def crowded(sites_q: DataFrame, tiles: Tiles, most: int) -> dict[int, int]:
+    """Tiles in which far more Q sites lie than a task should get, and into how many parts their probes are dealt. At
+    most one in ``most`` of Q's rows gives an entry, so the bound of the tiles holds for this too."""
+
+    def home(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(tiles.home(points_of(batch)))], names=["tile"])
+
+    counts = sites_q.select("x", "y").mapInArrow(home, "tile long").groupBy("tile").count().where(F.col("count") > most)
+    return {r[0]: -(-r[1] // most) for r in counts.collect()}
+
+
+def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str = "pairs", margin: float = MARGIN, sites_q: DataFrame | None = None, most: int = 8 * TILE_POINTS) -> DataFrame:
     """Q cells probe P's sites. A Q cell goes to the tile of its middle; where the sites that could matter lie in the
-    widened tile, it is answered there, the few others fetch the sites of all tiles that their discs touch."""
+    widened tile, it is answered there, the few others fetch the sites of all tiles that their discs touch. Where Q is
+    crowded (told from ``sites_q``), a tile's probes are dealt to several tasks, each with the tile's sites of P."""
     tiny = DEPTH * (tiles.box[2] - tiles.box[0])
     box = tiles.box
+    parts = crowded(sites_q, tiles, most) if sites_q is not None else {}
 
     def probe(batches):
         for batch in batches:
             poly, size = polygons(batch.column("poly"))
-            yield pa.RecordBatch.from_arrays([pa.array(tiles.home(K.centroid(poly, size))), batch.column("id"), batch.column("poly")], names=["tile", "id", "poly"])
+            tile = tiles.home(K.centroid(poly, size))
+            part = batch.column("id").to_numpy() % np.array([parts.get(t, 1) for t in tile.tolist()], np.int64)
+            yield pa.RecordBatch.from_arrays([pa.array(tile), pa.array(part), batch.column("id"), batch.column("poly")], names=["tile", "part", "id", "poly"])
+
+    def deal(batches):
+        for batch in batches:
+            n = np.array([parts.get(t, 1) for t in batch.column("tile").to_pylist()], np.int64)
+            row = np.repeat(np.arange(len(n)), n)
+            part = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
+            yield pa.RecordBatch.from_arrays([pa.array(part), *(batch.column(c).take(pa.array(row)) for c in ("tile", "id", "x", "y"))], names=["part", "tile", "id", "x", "y"])
 
     def answer(poly, size, ids, sites, site_ids, witness):
         owner, mine, p, s = refine_by_clipping(poly, size, sites, conditional_filter(poly, size, sites, witness))
@@ -167,9 +190,9 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
         rest = table([None] * int(late.sum()), ids[late], np.zeros((int(late.sum()), 12, 2)), np.zeros(int(late.sum()), np.int64), lists(poly[late], size[late]), sites[w][late])
         return pa.concat_tables([done, rest.cast(done.schema)])
 
-    near = spread(sites_p, tiles, margin)
-    asked = cells_q.select("id", "poly").where(F.size("poly") > 5).mapInArrow(probe, "tile long, id long, poly array<double>")
-    first = materialise(near.groupBy("tile").cogroup(asked.groupBy("tile")).applyInArrow(run, ddl))
+    near = spread(sites_p, tiles, margin).select("tile", "id", "x", "y").mapInArrow(deal, "part long, tile long, id long, x double, y double")
+    asked = cells_q.select("id", "poly").where(F.size("poly") > 5).mapInArrow(probe, "tile long, part long, id long, poly array<double>")
+    first = materialise(near.groupBy("tile", "part").cogroup(asked.groupBy("tile", "part")).applyInArrow(run, ddl))
     names = ["p_id", "q_id", "poly", "area"][: 4 if what == "regions" else 2]
     done = first.where("t is null").select(*names)
 
@@ -227,12 +250,6 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
     return done.unionByName(whole.mapInArrow(finish, OUT[what]))
 
 
-def lazy_candidates(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles) -> DataFrame:
-    """Pairs for which the exact P cell is wanted: those of the filter. With complete fetches the filter's pairs are
-    those whose part isn't empty; ``refine='cell'`` tests their exact cells again."""
-    return lazy_join(sites_p, cells_q, tiles)
-
-
 # --- brute -----------------------------------------------------------------------------------------------------
 
 
@@ -292,10 +309,10 @@ def overlap_join(
             if members is not None:
                 only = members[1].join(only, "id", "left_semi").select(F.col("place").alias("id")).distinct()
         cq = cells_q if cells_q is not None else diagram(sites_q, targets=only, tile_points=tile_points, box=box)
-        out = lazy_join(sites_p, cq, tiles, what)
         if refine == "cell":
             cq = materialise(cq)
-            out = lazy_join(sites_p, cq, tiles)
+        out = lazy_join(sites_p, cq, tiles, what if refine == "clip" else "pairs", sites_q=sites_q, most=8 * tile_points)
+        if refine == "cell":
             wanted = out.select(F.col("p_id").alias("id")).distinct()
             cp = diagram(sites_p, targets=wanted, tiles=tiles)
             tested = out.join(cp.select(F.col("id").alias("p_id"), C.structs("poly").alias("a")), "p_id").join(cq.select(F.col("id").alias("q_id"), C.structs("poly").alias("b")), "q_id")

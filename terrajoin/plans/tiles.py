@@ -105,11 +105,29 @@ def plan(sites: DataFrame, box: tuple[float, float, float, float], tile_points:
     fine = sites.select(cell("x", x0, x1).alias("cx"), cell("y", y0, y1).alias("cy")).groupBy("cx", "cy").agg(F.count("*").alias("n"))
     levels = F.explode(F.sequence(F.lit(0), F.lit(max_level - 1))).alias("level")
     up = fine.select("cx", "cy", "n", levels)
-    shift = F.lit(max_level) - F.col("level")
     nodes = up.groupBy("level", F.expr(f"shiftright(cx, {max_level} - level)").alias("ix"), F.expr(f"shiftright(cy, {max_level} - level)").alias("iy")).agg(F.sum("n").alias("n")).where(F.col("n") > tile_points)
-    del shift
     got = nodes.select("level", "ix", "iy").limit(MAX_NODES + 1).collect()
     if len(got) > MAX_NODES:
         raise ValueError(f"more than {MAX_NODES} tiles; use larger ones")
-    codes = [int(node_code(r[0], np.array(r[1]), np.array(r[2]))) for r in got]
-    return Tiles(box, np.array(sorted(codes), np.int64))
+    rows = np.array([tuple(r) for r in got], np.int64).reshape(-1, 3)
+    return Tiles(box, balanced(rows))
+
+
+def balanced(split: np.ndarray) -> np.ndarray:
+    """Codes of split nodes (level, ix, iy), with more nodes split so that tiles side by side differ by one level at most.
+
+    A tile's margin then meets few and not much smaller tiles, so the points that come with it are bounded by a tile's
+    points, also where a dense place lies beside an empty one. The number of tiles grows by a constant factor at most.
+    """
+    codes = []
+    nodes = {level: split[split[:, 0] == level, 1:] for level in set(split[:, 0].tolist())}
+    for level in range(max(nodes, default=-1), -1, -1):
+        here = np.unique(nodes.get(level, np.empty((0, 2), np.int64)), axis=0)
+        if not len(here):
+            continue
+        codes.append(node_code(level, here[:, 0], here[:, 1]))
+        if level:
+            around = np.concatenate([here + np.array([dx, dy]) for dx in (-1, 0, 1) for dy in (-1, 0, 1)])
+            around = around[((around >= 0) & (around < (1 << level))).all(axis=1)] >> 1
+            nodes[level - 1] = np.concatenate([nodes.get(level - 1, np.empty((0, 2), np.int64)), around])
+    return np.sort(np.concatenate(codes)) if codes else np.empty(0, np.int64)

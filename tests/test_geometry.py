@@ -8,7 +8,7 @@ from pyspark.sql import functions as F
 
 from terrajoin.functions import columns as C
 from terrajoin.functions import kernel as K
-from terrajoin.plans.tiles import Tiles, decode, node_code, plan
+from terrajoin.plans.tiles import Tiles, balanced, decode, node_code, plan
 from terrajoin.points import BOX
 
 HUNDRED = (0.0, 0.0, 100.0, 100.0)
@@ -145,6 +145,18 @@ def test_tiles(spark, points):
         assert x0 - 1e-6 <= xy[i, 0] <= x1 + 1e-6 and y0 - 1e-6 <= xy[i, 1] <= y1 + 1e-6
 
 
+def test_tiles_side_by_side_differ_by_one_level():
+    deep = np.array([(k, (1 << k) // 3, (1 << k) // 3) for k in range(12)], np.int64)
+    tiles = Tiles(BOX, balanced(deep))
+    rng = np.random.default_rng(9)
+    xy = np.vstack([rng.random((2000, 2)) * BOX[2], np.array([[BOX[2] / 3] * 2]) + rng.normal(0, 3e3, (2000, 2))])
+    for t in np.unique(tiles.home(xy)):
+        x0, y0, x1, y1 = tiles.tile_box(int(t))
+        e = (x1 - x0) * 1e-6
+        _, near = tiles.route(np.array([[x0 - e, y0 - e, x1 + e, y1 + e]]))
+        assert np.abs((near >> 40) - (t >> 40)).max() <= 1
+
+
 def test_codes():
     for level, ix, iy in ((0, 0, 0), (3, 5, 7), (16, 65535, 1)):
         assert decode(int(node_code(level, np.array(ix), np.array(iy)))) == (level, ix, iy)

@@ -46,6 +46,15 @@ def test_skewed_sets(spark, method, tile_points):
     assert pairs(overlap_join(point_set(spark, p, box), point_set(spark, q, box), method, tile_points=tile_points)) == brute(p, q, box)
 
 
+def test_crowded_q_beside_sparse_p(spark):
+    """All of Q in one tile of P: its probes go to several tasks, and a tile's margin holds no dense neighbour."""
+    rng = np.random.default_rng(8)
+    p, q = rng.random((6, 2)) * 1000, np.vstack([rng.normal(400, 1, (300, 2)), [[10.0, 990.0]]])
+    box = (0.0, 0.0, 1000.0, 1000.0)
+    got = pairs(overlap_join(point_set(spark, p, box), point_set(spark, q, box), "lazy", tile_points=5))
+    assert got == brute(p, q, box)
+
+
 @pytest.mark.parametrize("method", ["full", "lazy"])
 def test_degenerate_sets(spark, method):
     line = np.array([(10.0 * k, 50.0) for k in range(1, 10)])
@@ -106,6 +115,35 @@ def test_regions_and_variants(spark, sf):
     assert pairs(overlap_join(p, q, cells_p=diagram(p), cells_q=cells)) == base
 
 
+def test_progressive_pairs_and_late_rows(spark, sf, tmp_path):
+    from terrajoin.operators.probe import ProgressLog, overlap_iter
+
+    p, q = fixtures.points(spark, sf, "U-supp"), fixtures.points(spark, sf, "U-cust")
+    it = overlap_iter(p, q, tile_points=10)
+    first = next(it)
+    assert len({first, *it}) == 228
+    ev = spark.read.parquet(f"{sf}/events.parquet")
+    half = ev.agg(F.expr("percentile_approx(unix_micros(cast(ts as timestamp)), 0.5)")).first()[0]
+    late = F.unix_micros(F.col("ts").cast("timestamp")) < half
+    ev.where(~late).coalesce(1).write.parquet(f"{tmp_path}/ev")
+    log = ProgressLog()
+    spark.streams.addListener(log)
+    try:
+        for part in (None, ev.where(late).coalesce(1)):
+            if part is not None:
+                part.write.mode("append").parquet(f"{tmp_path}/ev")
+            S.session_counts(S.replay(spark, f"{tmp_path}/ev")).writeStream.format("noop").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start().awaitTermination()
+        import time
+
+        for _ in range(50):
+            if sum(b[3] for b in log.batches):
+                break
+            time.sleep(0.2)
+    finally:
+        spark.streams.removeListener(log)
+    assert sum(b[2] for b in log.batches) == ev.count() and sum(b[3] for b in log.batches) > 0
+
+
 def test_multi(spark, sf):
     s = [fixtures.points(spark, sf, c) for c in ("U-supp", "U-cust", "U-part")]
     got = N.overlap_join_multi(s)
@@ -135,7 +173,10 @@ def test_updates(spark, sf):
 
 def test_streamed_windows_equal_the_batch(spark, sf, tmp_path):
     ev = spark.read.parquet(f"{sf}/events.parquet")
-    ev.repartitionByRange(4, "ts").write.parquet(f"{tmp_path}/ev")
+    micros = F.unix_micros(F.col("ts").cast("timestamp"))
+    cuts = [-1, *ev.select(F.percentile_approx(micros, [0.25, 0.5, 0.75])).first()[0], 1 << 62]
+    for low, high in zip(cuts, cuts[1:], strict=False):  # one file after another, so that none comes late
+        ev.where((micros > low) & (micros <= high)).coalesce(1).write.mode("append").parquet(f"{tmp_path}/ev")
     q = S.windowed_overlap(S.replay(spark, f"{tmp_path}/ev"), "signup", "purchase").writeStream.format("memory").queryName("win").option("checkpointLocation", f"{tmp_path}/c").trigger(availableNow=True).start()
     q.awaitTermination()
     batch = S.windowed_overlap(ev, "signup", "purchase")
