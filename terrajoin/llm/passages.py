@@ -4,9 +4,10 @@ The tokens of a text are its five-word shingles. Under a hash function every run
 runs that share it form a compact window (from ``l`` to ``r`` around its place ``c``), which a Cartesian tree over the
 hash values gives, one for each node whose span is long enough. Two passages can be near duplicates only if, for enough
 of the hash functions, they lie in windows with equal smallest values. Windows meet by (function, value); neighbours in
-such a group are paired, so a group of thousands gives thousands of pairs and still hangs together; the windows that a
-pair of documents shares are joined as intervals along the same alignment, and where enough functions agree the passages
-are verified by their shingles' similarity. Windows are dealt by ranges of (value, document), so the rows of a value that
+such a group are paired (the second next too where the next is another window, and equal windows one after another), so
+a group of thousands gives some thousands of pairs and still hangs together. The windows that a pair of documents shares
+are joined as intervals along the same alignment, and where enough functions agree the passages are verified by their
+shingles' similarity. Windows are dealt by ranges of (value, document), so the rows of a value that
 a third of all documents share are spread over as many tasks as they need.
 
 Words are runs of letters and digits in lower case (A-Z only). Nulls, empty texts and texts of fewer than ``MIN_WORDS``
@@ -95,48 +96,60 @@ def unpack(at: int) -> tuple[int, int, int]:
 
 
 def windows_of(docs: DataFrame, functions: int = FUNCTIONS, min_words: int = MIN_WORDS) -> DataFrame:
-    """key, doc_id and packed (c, l, r) of the compact windows of every (doc_id, text); places count shingles."""
+    """key, sign, doc_id and packed (c, l, r) of the compact windows of every (doc_id, text); places count shingles. The
+    sign stands for all tokens of the window, so that equal windows of a group are told from others."""
     shortest = min_words - SHINGLE + 1
-    schema = pa.schema([("key", pa.int64()), ("doc_id", pa.int64()), ("at", pa.int64())])
+    schema = pa.schema([("key", pa.int64()), ("sign", pa.int32()), ("doc_id", pa.int64()), ("at", pa.int64())])
 
     def run(batches):
         for batch in batches:
             for part in slices(batch, 2 << 20):
-                keys, ids, places = [], [], []
+                keys, signs, ids, places = [], [], [], []
                 for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
                     tokens = shingle_hashes(text)
                     if len(tokens) < shortest:
                         continue
+                    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(tokens * (tokens | np.uint64(1)))])
                     for k in range(functions):
                         values = mix(tokens ^ _ODD[k]) if k else tokens
                         found = np.array(compact_windows(values, shortest), np.int32).reshape(-1, 3)
                         keys.append(mix(values[found[:, 1]] + np.uint64(k)))
+                        signs.append(((total[found[:, 2] + 1] - total[found[:, 0]]) >> np.uint64(32)).astype(np.uint32))
                         ids.append(np.full(len(found), doc_id, np.int64))
                         places.append(pack(found))
                 if keys:
-                    arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
+                    arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(signs).view(np.int32)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
                     yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
-    return docs.mapInArrow(run, "key long, doc_id long, at long")
+    return docs.mapInArrow(run, "key long, sign int, doc_id long, at long")
 
 
 PAIRS = pa.schema([("key", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("at_a", pa.int64()), ("at_b", pa.int64())])
 
 
-def _link(key: np.ndarray, doc: np.ndarray, at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs among sorted rows: each row and the next document's first row of its key, and each further row of a
-    document and the last row of the document before."""
+def _link(key: np.ndarray, sign: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs among rows sorted by key and document: each row and the next document's first row of its key; where
+    that is another window, the first row of the document after it too; each further row of a document and the last
+    row of the document before; and rows of equal windows one after another. The order by documents is the same under
+    all functions, so that the links of two documents come together."""
     n = len(key)
     new = np.concatenate([[True], (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])])
-    first = np.flatnonzero(new)
+    first = np.append(np.flatnonzero(new), n)
     run = np.cumsum(new) - 1
-    following = np.append(first[1:], n)[run]
+    following = first[run + 1]
     i = np.flatnonzero(following < n)
     i = i[key[following[i]] == key[i]]
+    j = following[i]
+    k = i[(sign[j] != sign[i]) & (run[j] + 1 < len(first) - 1)]
+    third = first[run[following[k]] + 1]
+    k, third = k[key[third] == key[k]], third[key[third] == key[k]]
     own = first[run]
-    j = np.flatnonzero(~new & (own > 0))
-    j = j[key[own[j] - 1] == key[j]]
-    return np.concatenate([i, own[j] - 1]), np.concatenate([following[i], j])
+    m = np.flatnonzero(~new & (own > 0))
+    m = m[key[own[m] - 1] == key[m]]
+    order = np.lexsort((doc, sign, key))
+    x, y = order[:-1], order[1:]
+    same = (key[x] == key[y]) & (sign[x] == sign[y]) & (run[y] > run[x] + 2)
+    return np.concatenate([i, k, own[m] - 1, x[same]]), np.concatenate([j, third, m, y[same]])
 
 
 def neighbour_pairs(windows: DataFrame, tasks: int) -> DataFrame:
@@ -151,30 +164,32 @@ def neighbour_pairs(windows: DataFrame, tasks: int) -> DataFrame:
         for batch in batches:
             if not batch.num_rows:
                 continue
-            k, d, t = (batch.column(i).to_numpy() for i in range(3))
+            k, g, d, t = (batch.column(i).to_numpy() for i in range(4))
             if held is not None:
-                k, d, t = (np.concatenate(x) for x in zip(held, (k, d, t), strict=True))
-            # the rows of the last document wait for what follows
-            same = (k == k[-1]) & (d == d[-1])
-            last = len(k) - int(same[::-1].argmin()) if not same.all() else 0
-            before = max(0, (0 if held is None else len(held[0])))
-            i, j = _link(k, d, t)
-            fresh = j >= before
+                k, g, d, t = (np.concatenate(x) for x in zip(held, (k, g, d, t), strict=True))
+            # the rows of the last two documents of a key wait for what follows
+            fresh_from = 0 if held is None else len(held[0])
+            change = np.flatnonzero((k[1:] != k[:-1]) | (d[1:] != d[:-1])) + 1
+            last = int(change[-2]) if len(change) > 1 and k[change[-2]] == k[-1] else int(change[-1]) if len(change) else 0
+            i, j = _link(k, g, d)
+            fresh = j >= fresh_from
             i, j = i[fresh], j[fresh]
             yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[i], d[i], d[j], t[i], t[j])], schema=PAIRS)
             if not begun:
                 yield pa.RecordBatch.from_arrays([pa.array(k[:1]), pa.array(d[:1]), pa.nulls(1, pa.int64()), pa.array(t[:1]), pa.nulls(1, pa.int64())], schema=PAIRS)
                 begun = True
-            held = (k[last:], d[last:], t[last:])
+            held = (k[last:], g[last:], d[last:], t[last:])
         if held is not None:
-            k, d, t = held
+            k, _, d, t = held
             yield pa.RecordBatch.from_arrays([pa.array(k[-1:]), pa.array(d[-1:]), pa.nulls(1, pa.int64()), pa.array(t[-1:]), pa.nulls(1, pa.int64())], schema=PAIRS)
 
-    dealt = windows.repartitionByRange(tasks, "key", "doc_id", "at").sortWithinPartitions("key", "doc_id", "at")
+    order = ["key", "doc_id", "at"]
+    dealt = windows.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select("key", "sign", "doc_id", "at")
     found = stash(dealt.mapInArrow(scan, "key long, a long, b long, at_a long, at_b long"), "neighbours")
-    order = Window.partitionBy("key").orderBy("a", "at_a")
-    edges = found.where("b is null").select("key", "a", F.lead("a").over(order).alias("b"), "at_a", F.lead("at_a").over(order).alias("at_b"))
-    return found.where("b is not null").unionByName(edges.where("b is not null")).where("a <> b").drop("key")
+    beside = Window.partitionBy("key").orderBy("a", "at_a")
+    edges = found.where("b is null").select("key", "a", F.lead("a").over(beside).alias("b"), "at_a", F.lead("at_a").over(beside).alias("at_b"))
+    both = found.where("b is not null").unionByName(edges.where("b is not null")).where("a <> b")
+    return both.drop("key")
 
 
 def interval_join(cells: list[tuple], agree: int) -> list[tuple[int, int, int, int]]:

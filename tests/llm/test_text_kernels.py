@@ -373,3 +373,16 @@ def test_edit_counts_follow_recounts():
     counted = edit_counts.CountedText(long, c)
     counted.edit(40_000, 40_010, "X")
     assert counted.reencoded < 20 and hashlib.sha256("".join(p for x in counted.pieces for p in x).encode()).digest() == hashlib.sha256((long[:40_000] + "X" + long[40_010:]).encode()).digest()
+
+
+def test_links_hang_groups_together():
+    rng = np.random.default_rng(6)
+    key, doc, sign = np.sort(rng.integers(0, 12, 300)), rng.integers(0, 25, 300), rng.integers(0, 4, 300)
+    order = np.lexsort((doc, key))
+    key, doc, sign = key[order], doc[order], sign[order]
+    i, j = passages._link(key, sign, doc)
+    assert (key[i] == key[j]).all() and (doc[i] < doc[j]).all() and len(i) < 4 * 300
+    for k in range(12):
+        members = sorted(set(doc[key == k].tolist()))
+        linked = {(int(doc[a]), int(doc[b])) for a, b in zip(i, j, strict=True) if key[a] == k}
+        assert {(a, b) for a, b in zip(members, members[1:], strict=False)} <= linked
