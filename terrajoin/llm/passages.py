@@ -2,13 +2,18 @@
 
 The tokens of a text are its five-word shingles. Under a hash function every run of tokens has one smallest token; the
 runs that share it form a compact window (from ``l`` to ``r`` around its place ``c``), which a Cartesian tree over the
-hash values gives, one for each node whose span is long enough. Two passages can be near duplicates only if, for enough
-of the hash functions, they lie in windows with equal smallest values. Windows meet by (function, value); neighbours in
-such a group are paired (the second next too where the next is another window, and equal windows one after another), so
-a group of thousands gives some thousands of pairs and still hangs together. The windows that a pair of documents shares
-are joined as intervals along the same alignment, and where enough functions agree the passages are verified by their
-shingles' similarity. Windows are dealt by ranges of (value, document), so the rows of a value that
-a third of all documents share are spread over as many tasks as they need.
+hash values gives, one for each node whose span is long enough. The windows hold runs of ``SPAN`` tokens and meet by the
+``CONTEXT`` tokens on either side of ``c``. That needs one hash function and is no matter of chance: two passages of 46
+shingles or more at similarity 0.8 lose at most a quarter of what they share, every place where they part costs eight
+shingles at least (four on either side; fewer only where a phrase of four words is repeated there), so that one run of
+``SPAN + 2 * CONTEXT`` = 21 shingles is always equal, and the smallest token in its middle is a window of both.
+
+Windows of a group with equal surroundings (45 shingles to either side) share a passage as they stand and are linked one
+after another. One of each is then paired with all others of its group; groups of more than ``GROUP`` are searched in
+salted blocks by the shingles around their windows. The windows that a pair of documents shares are joined as
+intervals, and the passages are verified by their shingles' similarity. Windows are dealt by ranges of (key,
+surroundings, document), so the rows of a value that a third of all documents share are spread over as many tasks as they
+need.
 
 Words are runs of letters and digits in lower case (A-Z only). Nulls, empty texts and texts of fewer than ``MIN_WORDS``
 words have no passages. Copies are documents like others: each is paired with its neighbours. Rows without an id are
@@ -29,13 +34,21 @@ from .decontam import merge, words_of
 SHINGLE = 5
 MIN_WORDS = 50
 SIMILARITY = 0.8
-#: Hash functions, and how many must agree (the similarity times the functions, rounded down).
-FUNCTIONS, AGREE = 3, 2
+#: Tokens of the shortest run that has a window, tokens to either side of its smallest that make the key, and tokens to
+#: either side that make its surroundings.
+SPAN, CONTEXT, AROUND = 11, 5, 45
+#: Windows of a group that are all paired in place, and of a block of a larger group.
+GROUP, BLOCK = 48, 1024
+#: Shingles that two windows' surroundings share at least if a passage of 50 words around both is similar: 46 less a
+#: ninth of the 90 that the passage has at most where it isn't wholly within.
+COMMON = 36
 #: Bits of a place and of a window's reach to either side; a longer reach is shortened, which leaves a window valid.
 REACH_BITS = 18
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3], np.uint64)
 
+_BASE, _INVERSE = np.uint64(0x9FB21C651E98DF25), np.uint64(pow(0x9FB21C651E98DF25, -1, 1 << 64))
+
 
 def mix(x: np.ndarray) -> np.ndarray:
     x = (x ^ (x >> np.uint64(32))) * np.uint64(0xD6E8FEB86659FD93)
@@ -95,11 +108,20 @@ def unpack(at: int) -> tuple[int, int, int]:
     return c, c - ((at >> REACH_BITS) & most), c + (at & most)
 
 
-def windows_of(docs: DataFrame, functions: int = FUNCTIONS, min_words: int = MIN_WORDS) -> DataFrame:
+def rolled(tokens: np.ndarray, c: np.ndarray, reach: int) -> np.ndarray:
+    """A hash of the tokens within ``reach`` of the places ``c``, in order; places beyond the ends count as zero."""
+    wide = mix(np.concatenate([np.zeros(reach, np.uint64), tokens, np.zeros(reach, np.uint64)]))
+    # sum of token * B^place, brought to place zero by the inverse of B to the start
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(wide * np.cumprod(np.full(len(wide), _BASE)), dtype=np.uint64)])
+    inverse = np.cumprod(np.full(len(wide), _INVERSE))
+    return mix((total[c + 2 * reach + 1] - total[c]) * inverse[c])
+
+
+def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     """key, sign, doc_id and packed (c, l, r) of the compact windows of every (doc_id, text); places count shingles. The
-    sign stands for all tokens of the window, so that equal windows of a group are told from others."""
+    sign stands for the surroundings of the window, so that equal windows of a group are told from others."""
     shortest = min_words - SHINGLE + 1
-    schema = pa.schema([("key", pa.int64()), ("sign", pa.int32()), ("doc_id", pa.int64()), ("at", pa.int64())])
+    schema = pa.schema([("key", pa.int64()), ("sign", pa.int64()), ("doc_id", pa.int64()), ("at", pa.int64())])
 
     def run(batches):
         for batch in batches:
@@ -109,22 +131,20 @@ def windows_of(docs: DataFrame, functions: int = FUNCTIONS, min_words: int = MIN
                     tokens = shingle_hashes(text)
                     if len(tokens) < shortest:
                         continue
-                    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(tokens * (tokens | np.uint64(1)))])
-                    for k in range(functions):
-                        values = mix(tokens ^ _ODD[k]) if k else tokens
-                        found = np.array(compact_windows(values, shortest), np.int32).reshape(-1, 3)
-                        keys.append(mix(values[found[:, 1]] + np.uint64(k)))
-                        signs.append(((total[found[:, 2] + 1] - total[found[:, 0]]) >> np.uint64(32)).astype(np.uint32))
-                        ids.append(np.full(len(found), doc_id, np.int64))
-                        places.append(pack(found))
+                    found = np.array(compact_windows(tokens, SPAN), np.int32).reshape(-1, 3)
+                    found = found[(found[:, 1] >= CONTEXT) & (found[:, 1] + CONTEXT < len(tokens))]
+                    keys.append(rolled(tokens, found[:, 1], CONTEXT))
+                    signs.append(rolled(tokens, found[:, 1], AROUND))
+                    ids.append(np.full(len(found), doc_id, np.int64))
+                    places.append(pack(found))
                 if keys:
-                    arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(signs).view(np.int32)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
+                    arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(signs).view(np.int64)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
                     yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
-    return docs.mapInArrow(run, "key long, sign int, doc_id long, at long")
+    return docs.mapInArrow(run, "key long, sign long, doc_id long, at long")
 
 
-PAIRS = pa.schema([("key", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("at_a", pa.int64()), ("at_b", pa.int64())])
+PAIRS = pa.schema([("key", pa.int64()), ("sign", pa.int64()), ("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("at_a", pa.int64()), ("at_b", pa.int64())])
 
 
 def _link(key: np.ndarray, sign: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -152,11 +172,20 @@ def _link(key: np.ndarray, sign: np.ndarray, doc: np.ndarray) -> tuple[np.ndarra
     return np.concatenate([i, k, own[m] - 1, x[same]]), np.concatenate([j, third, m, y[same]])
 
 
-def neighbour_pairs(windows: DataFrame, tasks: int) -> DataFrame:
-    """Neighbours in each group of equal keys, as (a, b, at_a, at_b).
+LINK, EDGE, ONE = 0, 1, 2
+
+
+def _rows(kind: int, key, sign, a, at_a, b=None, at_b=None) -> pa.RecordBatch:
+    none = pa.nulls(len(key), pa.int64())
+    columns = [pa.array(key), pa.array(sign), pa.array(np.full(len(key), kind, np.int32)), pa.array(a), none if b is None else pa.array(b), pa.array(at_a), none if b is None else pa.array(at_b)]
+    return pa.RecordBatch.from_arrays(columns, schema=PAIRS)
+
+
+def window_pairs(docs: DataFrame, windows: DataFrame, tasks: int) -> DataFrame:
+    """Pairs of windows that may lie in similar passages, as (a, b, at_a, at_b) with a < b.
 
     The rows are sorted by ranges, so a group may span tasks; each task hands on its first and its last row, and these
-    few are linked once more.
+    few are linked once more. Rows alone with their key go no further.
     """
 
     def scan(batches):
@@ -165,73 +194,174 @@ def neighbour_pairs(windows: DataFrame, tasks: int) -> DataFrame:
             if not batch.num_rows:
                 continue
             k, g, d, t = (batch.column(i).to_numpy() for i in range(4))
+            fresh_from = 0 if held is None else len(held[0])
             if held is not None:
                 k, g, d, t = (np.concatenate(x) for x in zip(held, (k, g, d, t), strict=True))
-            # the rows of the last two documents of a key wait for what follows
-            fresh_from = 0 if held is None else len(held[0])
-            change = np.flatnonzero((k[1:] != k[:-1]) | (d[1:] != d[:-1])) + 1
-            last = int(change[-2]) if len(change) > 1 and k[change[-2]] == k[-1] else int(change[-1]) if len(change) else 0
-            i, j = _link(k, g, d)
+            group = np.concatenate([[0], np.cumsum((k[1:] != k[:-1]) | (g[1:] != g[:-1]))])
+            change = np.flatnonzero((group[1:] != group[:-1]) | (d[1:] != d[:-1])) + 1
+            i, j = _link(group, np.zeros(len(k), np.int64), d)
             fresh = j >= fresh_from
             i, j = i[fresh], j[fresh]
-            yield pa.RecordBatch.from_arrays([pa.array(x) for x in (k[i], d[i], d[j], t[i], t[j])], schema=PAIRS)
+            yield _rows(LINK, k[i], g[i], d[i], t[i], d[j], t[j])
             if not begun:
-                yield pa.RecordBatch.from_arrays([pa.array(k[:1]), pa.array(d[:1]), pa.nulls(1, pa.int64()), pa.array(t[:1]), pa.nulls(1, pa.int64())], schema=PAIRS)
+                yield _rows(EDGE, k[:1], g[:1], d[:1], t[:1])
                 begun = True
+            # one row of each surroundings whose key has others, or may have others beyond this batch
+            first = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
+            beside = k[first][1:] == k[first][:-1]
+            several = np.concatenate([beside, [False]]) | np.concatenate([[False], beside]) | (k[first] == k[0]) | (k[first] == k[-1])
+            first = first[several & (first >= fresh_from)] if held is not None else first[several]
+            yield _rows(ONE, k[first], g[first], d[first], t[first])
+            # the rows of the last two documents of a group wait for what follows
+            last = int(change[-2]) if len(change) > 1 and group[change[-2]] == group[-1] else int(change[-1]) if len(change) else 0
             held = (k[last:], g[last:], d[last:], t[last:])
         if held is not None:
-            k, _, d, t = held
-            yield pa.RecordBatch.from_arrays([pa.array(k[-1:]), pa.array(d[-1:]), pa.nulls(1, pa.int64()), pa.array(t[-1:]), pa.nulls(1, pa.int64())], schema=PAIRS)
+            k, g, d, t = held
+            yield _rows(EDGE, k[-1:], g[-1:], d[-1:], t[-1:])
+
+    order = ["key", "sign", "doc_id", "at"]
+    dealt = windows.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select(*order)
+    found = stash(dealt.mapInArrow(scan, "key long, sign long, kind int, a long, b long, at_a long, at_b long"), "links")
+    beside = Window.partitionBy("key", "sign").orderBy("a", "at_a")
+    edges = found.where(F.col("kind") == EDGE).select("a", F.lead("a").over(beside).alias("b"), "at_a", F.lead("at_a").over(beside).alias("at_b")).where("b is not null")
+    ones = found.where(F.col("kind") == ONE).select("key", "sign", "a", "at_a")
+    sizes = stash(ones.groupBy("key").count().where("count > 1"), "sizes")
+    few = ones.join(sizes.where(F.col("count") <= GROUP).select("key"), "key")
+    many = stash(ones.join(sizes.where(F.col("count") > GROUP), "key"), "many")
+    pairs = found.where(F.col("kind") == LINK).select("a", "b", "at_a", "at_b").unionByName(edges).unionByName(paired(few, tasks))
+    if not many.isEmpty():
+        pairs = pairs.unionByName(searched(docs, many))
+    swapped = F.col("a") > F.col("b")
+    turn = lambda x, y: F.when(swapped, F.col(y)).otherwise(F.col(x)).alias(x)
+    return pairs.where("a <> b").select(turn("a", "b"), turn("b", "a"), turn("at_a", "at_b"), turn("at_b", "at_a"))
+
+
+def paired(ones: DataFrame, tasks: int) -> DataFrame:
+    """All pairs of the rows of a key; keys have ``GROUP`` rows at most."""
 
-    order = ["key", "doc_id", "at"]
-    dealt = windows.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select("key", "sign", "doc_id", "at")
-    found = stash(dealt.mapInArrow(scan, "key long, a long, b long, at_a long, at_b long"), "neighbours")
-    beside = Window.partitionBy("key").orderBy("a", "at_a")
-    edges = found.where("b is null").select("key", "a", F.lead("a").over(beside).alias("b"), "at_a", F.lead("at_a").over(beside).alias("at_b"))
-    both = found.where("b is not null").unionByName(edges.where("b is not null")).where("a <> b")
-    return both.drop("key")
-
-
-def interval_join(cells: list[tuple], agree: int) -> list[tuple[int, int, int, int]]:
-    """Passages (start and end of the two documents, ends excluded) in which enough functions' windows agree.
+    def run(batches):
+        held = None
+        for batch in [*batches, None]:
+            if batch is not None:
+                columns = [batch.column(i).to_numpy() for i in range(3)]
+                held = columns if held is None else [np.concatenate(x) for x in zip(held, columns, strict=True)]
+            if held is None or not len(held[0]):
+                continue
+            k = held[0]
+            ready = len(k) if batch is None else int(np.searchsorted(k, k[-1]))
+            k, d, t = (x[:ready] for x in held)
+            held = [x[ready:] for x in held]
+            for step in range(1, GROUP):
+                i = np.flatnonzero(k[:-step] == k[step:]) if len(k) > step else k[:0]
+                if not len(i):
+                    break
+                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[i], d[i + step], t[i], t[i + step])], names=["a", "b", "at_a", "at_b"])
+
+    together = ones.select("key", "a", "at_a").repartition(tasks, "key").sortWithinPartitions("key")
+    return together.mapInArrow(run, "a long, b long, at_a long, at_b long")
+
+
+def searched(docs: DataFrame, ones: DataFrame) -> DataFrame:
+    """Pairs among the rows of large groups: all whose surroundings share enough shingles and that don't hang together
+    by equal passages anyway. The blocks of a group are dealt by pairs."""
+    blocks = F.ceil(F.col("count") / BLOCK).cast("int")
+    asked = ones.select("a", F.struct("key", F.col("at_a").alias("at"), blocks.alias("blocks"), F.pmod(F.xxhash64("a", "at_a"), blocks).cast("int").alias("own")).alias("ask")).groupBy("a").agg(F.collect_list("ask").alias("asks"))
+    taken = docs.join(asked, F.col("doc_id") == F.col("a")).select("doc_id", "text", "asks")
+    width = 2 * AROUND + 1
 
-    ``cells`` are (function's place c, l, r) of both documents. Windows on one alignment (difference of places) that
-    overlap are swept by their ends; where ``agree`` of them or more are open, the passage reaches from the furthest
-    start at which so many begin to the end of the last. Small shifts of the alignment are joined.
+    def cut(batches):
+        for batch in batches:
+            for part in slices(batch, 2 << 20):
+                rows = []
+                for doc_id, text, asks in zip(*(part.column(i).to_pylist() for i in range(3)), strict=True):
+                    # a row that shares its id may have another text: the surroundings are only right where the key is
+                    tokens = shingle_hashes(text)
+                    wide = np.concatenate([np.zeros(AROUND, "<u4"), (tokens >> np.uint64(32)).astype("<u4"), np.zeros(AROUND, "<u4")])
+                    for x in asks:
+                        c = unpack(x["at"])[0]
+                        if c < len(tokens) and rolled(tokens, np.array([c]), CONTEXT).view(np.int64)[0] == x["key"]:
+                            rows.append((x["key"], x["blocks"], x["own"], doc_id, x["at"], wide[c : c + width].tobytes()))
+                columns = list(zip(*rows, strict=True)) or [()] * 6
+                types = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
+                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["key", "blocks", "own", "a", "at", "tokens"])
+
+    def search(group):
+        d, t = (group.column(n).to_numpy() for n in ("a", "at"))
+        x = np.frombuffer(b"".join(group.column("tokens").to_pylist()), "<u4").reshape(-1, width)
+        i, j = similar_surroundings(x)
+        return pa.table({"a": d[i], "b": d[j], "at_a": t[i], "at_b": t[j]})
+
+    rows = taken.mapInArrow(cut, "key long, blocks int, own int, a long, at long, tokens binary")
+    dealt = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "a", "at", "tokens")
+    return dealt.groupBy("key", "low", "high").applyInArrow(search, "a long, b long, at_a long, at_b long")
+
+
+def similar_surroundings(x: np.ndarray, shortest: int = MIN_WORDS - SHINGLE + 1) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs of rows of surroundings (zero beyond the ends of a text): links that hang together all which share an
+    equal passage, and all other pairs that share ``COMMON`` shingles."""
+    n, width = x.shape
+    label, out = np.arange(n), []
+    mixed = mix(x.astype(np.uint64) + np.uint64(1))
+    for at in range(width - shortest + 1):
+        piece = np.zeros(n, np.uint64)
+        for k in range(shortest):
+            piece = piece * np.uint64(0x9FB21C651E98DF25) + mixed[:, at + k]
+        order = np.argsort(piece, kind="stable")
+        same = (piece[order[1:]] == piece[order[:-1]]) & (x[order[1:], at] != 0) & (x[order[1:], at + shortest - 1] != 0)
+        a, b = order[:-1][same], order[1:][same]
+        fresh = label[a] != label[b]
+        if fresh.any():
+            out.append((a[fresh], b[fresh]))
+            while True:
+                low = np.minimum(label[a], label[b])
+                new = label.copy()
+                np.minimum.at(new, label[a], low)
+                np.minimum.at(new, label[b], low)
+                new = new[new][label]
+                if (new == label).all():
+                    break
+                label = new
+    if len(np.unique(label)) > 1:
+        place = (mixed >> np.uint64(53)).astype(np.int64)
+        bits = np.zeros((n, 2048), bool)
+        rows, some = np.repeat(np.arange(n), width), x.ravel() != 0
+        bits[rows[some], place.ravel()[some]] = True
+        # shingles that fall on one bit are counted as shared
+        lost = np.array([len(np.unique(r[r != 0])) for r in x]) - bits.sum(axis=1)
+        words = np.packbits(bits, axis=1).view(np.uint64)
+        for at in range(0, n, 256):
+            shared = np.repeat(lost[at : at + 256, None], n, axis=1)
+            for k in range(words.shape[1]):
+                shared += np.bitwise_count(words[at : at + 256, k, None] & words[None, :, k])
+            near = (shared >= COMMON) & (label[at : at + 256, None] != label[None, :])
+            i, j = np.nonzero(near)
+            i += at
+            out.append((i[i < j], j[i < j]))
+    none = np.arange(0)
+    return np.concatenate([none, *(e[0] for e in out)]), np.concatenate([none, *(e[1] for e in out)])
+
+
+def interval_join(cells: list[tuple]) -> list[tuple[int, int, int, int]]:
+    """Places (start and end of the two documents, ends excluded) that hold the passages around shared windows.
+
+    ``cells`` are (place c, l, r) of both documents. Windows near each other in the first document are one interval,
+    which reaches beyond the outermost windows by their distance and 64 shingles: a passage without an equal run beyond
+    them reaches no further.
     """
-    if len(cells) < agree:
-        return []
-    cells = sorted(cells, key=lambda x: (x[3] - x[0], x[0]))
+    cells = sorted(cells)
     out, group = [], [cells[0]]
-    for x in cells[1:] + [None]:
-        if x is not None and abs((x[3] - x[0]) - (group[-1][3] - group[-1][0])) <= 8:
+    for x in [*cells[1:], None]:
+        if x is not None and x[0] - group[-1][0] <= 128 + group[-1][0] - group[0][0]:
             group.append(x)
             continue
-        if len(group) >= agree:
-            out += _sweep(group, agree)
+        i, j = group[0][0], group[-1][0] + 1
+        k, m = min(y[3] for y in group), max(y[3] for y in group) + 1
+        more = 64 + j - i
+        out.append((max(0, i - more), j + more, max(0, k - more), m + more))
         group = [x]
     return out
 
 
-def _sweep(group: list[tuple], agree: int) -> list[tuple[int, int, int, int]]:
-    # each window in the first document's places, as far as the second one's window reaches on the same alignment
-    spans = []
-    for c, l, r, c2, l2, r2 in group:
-        shift = c2 - c
-        spans.append((max(l, l2 - shift), min(r, r2 - shift) + 1, shift))
-    events = sorted([(a, 1) for a, _, _ in spans] + [(b, -1) for _, b, _ in spans])
-    out, depth, start = [], 0, None
-    for at, by in events:
-        depth += by
-        if depth >= agree and start is None:
-            start = at
-        elif depth < agree and start is not None:
-            shifts = [s for a, b, s in spans if a < at and b > start]
-            out.append((start, at, start + min(shifts), at + max(shifts)))
-            start = None
-    return out
-
-
 def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int) -> list[tuple[int, int, int, int]]:
     """The passages of two slices of shingles that are similar and long enough.
 
@@ -262,16 +392,16 @@ def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int
     return out
 
 
-def candidate_passages(pairs: DataFrame, agree: int = AGREE) -> DataFrame:
-    """(a, b, n, i, j, k, m): places in shingles where enough windows of a pair of documents agree."""
-    cells = pairs.groupBy("a", "b").agg(F.collect_list(F.struct("at_a", "at_b")).alias("cells")).where(F.size("cells") >= agree)
+def candidate_passages(pairs: DataFrame) -> DataFrame:
+    """(a, b, n, i, j, k, m): places in shingles where windows of a pair of documents agree."""
+    cells = pairs.groupBy("a", "b").agg(F.collect_set(F.struct("at_a", "at_b")).alias("cells"))
     names = ("a", "b", "n", "i", "j", "k", "m")
 
     def run(batches):
         for batch in batches:
             rows = []
             for a, b, some in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                found = interval_join([(*unpack(x["at_a"]), *unpack(x["at_b"])) for x in some], agree)
+                found = interval_join([(*unpack(x["at_a"]), *unpack(x["at_b"])) for x in some])
                 rows += [(a, b, n, *p) for n, p in enumerate(found)]
             columns = list(zip(*rows, strict=True)) or [()] * 7
             yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=names)
@@ -319,15 +449,15 @@ def verified_passages(docs: DataFrame, candidates: DataFrame, similarity: float,
     return both.mapInArrow(check, "doc_id long, other long, start long, end long")
 
 
-def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", functions: int = FUNCTIONS, agree: int = AGREE, min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
+def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """Documents with passages that another document repeats: doc_id, others, n_passages, n_repeated_words, spans.
 
     ``others`` are the documents that it was found to share with; ``spans`` are the merged word ranges, ends excluded.
     """
     plain = texts(docs, id_col, text_col).where("doc_id is not null")
     tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    windows = stash(windows_of(plain, functions, min_words), "windows")
-    candidates = stash(candidate_passages(neighbour_pairs(windows, tasks), agree), "candidates")
+    windows = stash(windows_of(plain, min_words), "windows")
+    candidates = stash(candidate_passages(window_pairs(plain, windows, tasks)), "candidates")
     found = verified_passages(plain, candidates, similarity, min_words)
     gathered = found.groupBy("doc_id").agg(F.array_sort(F.collect_set("other")).alias("others"), F.collect_set(F.struct("start", "end")).alias("spans"))
     schema = pa.schema([("doc_id", pa.int64()), ("others", pa.list_(pa.int64())), ("n_passages", pa.int64()), ("n_repeated_words", pa.int64()), ("spans", pa.string())])

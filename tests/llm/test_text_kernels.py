@@ -386,3 +386,17 @@ def test_links_hang_groups_together():
         members = sorted(set(doc[key == k].tolist()))
         linked = {(int(doc[a]), int(doc[b])) for a, b in zip(i, j, strict=True) if key[a] == k}
         assert {(a, b) for a, b in zip(members, members[1:], strict=False)} <= linked
+
+
+def test_surroundings_of_a_large_group():
+    """Every pair of rows with an equal or similar passage hangs together, and rows without any stay apart."""
+    rng = np.random.default_rng(3)
+    x = rng.integers(1, 1 << 32, (300, 91)).astype(np.uint32)
+    x[:, 40:51] = x[0, 40:51]
+    x[17, 10:60] = x[250, 10:60]
+    x[30, 45:91], x[99, 45:91] = x[200, 45:91], x[200, 45:91]
+    i, j = passages.similar_surroundings(x)
+    assert sorted(zip(i.tolist(), j.tolist(), strict=True)) == [(17, 250), (30, 99), (99, 200)]
+    x[60, 25:65] = x[61, 25:65]  # not equal over 46 shingles, but enough of them
+    i, j = passages.similar_surroundings(x)
+    assert (60, 61) in zip(i.tolist(), j.tolist(), strict=True)

@@ -255,3 +255,18 @@ def test_pipeline_against_its_parts(spark, sf):
     assert len(plain) > 20
     for i in plain:
         assert got[i]["decoded_sha256"] == hashlib.sha256((texts[i] or "").encode()).hexdigest()
+
+
+def recombined(seed=5, count=120):
+    """Texts with one frequent passage of 25 words, after which two texts far apart go on alike for 35 words more."""
+    rng = np.random.default_rng(seed)
+    fresh = lambda n: " ".join(f"x{v}" for v in rng.integers(0, 1 << 40, n))
+    line, rare = fresh(25), fresh(35)
+    return [(i, f"{fresh(30)} {line} {rare if i in (3, count - 4) else fresh(35)} {fresh(30)}") for i in range(count)]
+
+
+@pytest.mark.parametrize("group", [48, 1000])
+def test_rare_passages_behind_a_frequent_line(spark, monkeypatch, group):
+    monkeypatch.setattr(passages, "GROUP", group)
+    got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(recombined(), "doc_id long, text string")).collect()}
+    assert got == {3: [116], 116: [3]}
