@@ -362,33 +362,81 @@ def interval_join(cells: list[tuple]) -> list[tuple[int, int, int, int]]:
     return out
 
 
+def matched(left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Places of the left shingles that the right side has, and where: of several places the one that goes on from the
+    shingle before, or else the nearest to its alignment."""
+    order = np.argsort(right, kind="stable")
+    lo, hi = np.searchsorted(right[order], left), np.searchsorted(right[order], left, "right")
+    hits = np.flatnonzero(hi > lo)
+    lo, hi = lo[hits], hi[hits]
+    at = order[lo] if len(hits) else lo
+    several = hi - lo > 1
+    if several.any():
+        shifts, times = np.unique((at - hits)[~several] if (~several).any() else at - hits, return_counts=True)
+        shift = int(shifts[times.argmax()])
+        along = hits + shift
+        inside = (along >= 0) & (along < len(right))
+        good = np.zeros(len(hits), bool)
+        good[inside] = right[along[inside]] == left[hits[inside]]
+        at = np.where(several & good, along, at)
+        for k in np.flatnonzero(several & ~good):
+            places = order[lo[k] : hi[k]]
+            want = hits[k] + (at[k - 1] - hits[k - 1] if k else shift)
+            at[k] = places[np.abs(places - want).argmin()]
+    return hits, at
+
+
+def similar(left: np.ndarray, right: np.ndarray, similarity: float) -> bool:
+    x, y = np.unique(left), np.unique(right)
+    both = len(np.intersect1d(x, y, assume_unique=True))
+    return both >= similarity * (len(x) + len(y) - both)
+
+
+def widened(lo: int, hi: int, size: int, shortest: int) -> set[tuple[int, int]]:
+    """The range, or where it is too short those of the shortest length that hold it at either end."""
+    if hi - lo >= shortest:
+        return {(lo, hi)}
+    return {(x, x + shortest) for x in (max(0, min(lo, size - shortest)), max(0, hi - shortest)) if x + shortest <= size}
+
+
 def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int) -> list[tuple[int, int, int, int]]:
     """The passages of two slices of shingles that are similar and long enough.
 
-    Common shingles with small gaps form a passage; where it isn't similar enough in whole, smaller gaps are allowed,
-    down to none.
+    Equal runs are the pieces; a passage goes from the beginning of one to the end of another, on the right over all of
+    its runs there. From each beginning the furthest end is taken for which the two ranges are similar. Runs whose
+    alignment is off by more than a quarter of the passage are left out first, and only where that finds nothing kept.
     """
-    hits = np.flatnonzero(np.isin(left, right))
+    if len(left) >= shortest and np.array_equal(left, right):
+        return [(0, len(left), 0, len(right))]
+    hits, at = matched(left, right)
     if len(hits) < similarity * shortest:
         return []
+    cut = np.flatnonzero((np.diff(hits) != 1) | (np.diff(at) != 1)) + 1
+    begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(hits)]])
+    la, ra, size = hits[begin], at[begin], end - begin
+    lb, rb = la + size, ra + size
     out: list = []
-    todo = [(hits, 0)]
-    while todo:
-        some, level = todo.pop()
-        gap = (2 * SHINGLE + 2, SHINGLE + 1, 1)[level]
-        for run in np.split(some, np.flatnonzero(np.diff(some) > gap) + 1):
-            lo, hi = int(run[0]), int(run[-1]) + 1
-            if hi - lo < shortest:
-                continue
-            where = np.flatnonzero(np.isin(right, left[lo:hi]))
-            where = max(np.split(where, np.flatnonzero(np.diff(where) > 2 * SHINGLE + 2) + 1), key=len)
-            k, m = int(where[0]), int(where[-1]) + 1
-            x, y = np.unique(left[lo:hi]), np.unique(right[k:m])
-            both = len(np.intersect1d(x, y, assume_unique=True))
-            if m - k >= similarity * shortest and both >= similarity * (len(x) + len(y) - both):
-                out.append((lo, hi, k, m))
-            elif level < 2:
-                todo.append((run, level + 1))
+    for strict in (True, False):
+        s = 0
+        while s < len(la):
+            reach = lb[s:] - la[s]
+            off = np.abs((ra - la)[s:] - (ra[s] - la[s]))
+            ok = off <= reach // 4 + SHINGLE if strict else np.ones(len(reach), bool)
+            common = np.cumsum(np.where(ok, size[s:], 0))
+            k, m = np.minimum.accumulate(np.where(ok, ra[s:], len(right))), np.maximum.accumulate(np.where(ok, rb[s:], 0))
+            # with repeated shingles the distinct ones decide, which the widest range is tried for as well
+            likely = ok & (common >= similarity * (np.maximum(reach, shortest) + np.maximum(m - k, shortest) - common))
+            tries = np.flatnonzero(likely)[::-1].tolist()
+            if s == 0 and len(la) - 1 not in tries:
+                tries.insert(0, len(la) - 1)
+            found = next(((*x, *y, e) for e in tries for x in sorted(widened(int(la[s]), int(lb[s + e]), len(left), shortest)) for y in sorted(widened(int(k[e]), int(m[e]), len(right), shortest)) if similar(left[x[0] : x[1]], right[y[0] : y[1]], similarity)), None)
+            if found:
+                out.append(found[:4])
+                s = int(np.searchsorted(la, lb[s + found[4]]))
+            else:
+                s += 1
+        if out:
+            break
     return out
 
 

@@ -400,3 +400,42 @@ def test_surroundings_of_a_large_group():
     x[60, 25:65] = x[61, 25:65]  # not equal over 46 shingles, but enough of them
     i, j = passages.similar_surroundings(x)
     assert (60, 61) in zip(i.tolist(), j.tolist(), strict=True)
+
+
+def brute_similar(a, b, shortest=46, similarity=0.8):
+    """Whether any two ranges that are long enough are similar; all lengths, all places."""
+    best = 0.0
+    for i in range(len(a) - shortest + 1):
+        for j in range(i + shortest, len(a) + 1):
+            x = set(a[i:j].tolist())
+            for size in range(shortest, min(len(b), int((j - i) / similarity) + 1) + 1):
+                has = np.concatenate([[0], np.cumsum([t in x for t in b.tolist()])])
+                both = has[size:] - has[:-size]
+                best = max(best, float((both / (len(x) + size - both)).max()))
+                if best >= similarity:
+                    return True
+    return False
+
+
+def shingled(words):
+    return np.array([hash(tuple(words[i : i + 5])) & 0xFFFFFFFF for i in range(len(words) - 4)], np.int64)
+
+
+@pytest.mark.parametrize("words", [8, 10, 14])
+def test_verify_with_an_insertion(words):
+    a = [f"w{i}" for i in range(90)]
+    b = a[:45] + [f"new{i}" for i in range(words)] + a[45:]
+    x, y = shingled(a), shingled(b)
+    assert 82 / (86 + 86 + words - 82) < 0.8 or (passages.verify(x, y, 0.8, 46) and passages.verify(y, x, 0.8, 46))
+
+
+def test_verify_against_brute_force():
+    rng = random.Random(8)
+    for n in range(40):
+        words = [f"w{i}" for i in range(rng.randint(50, 62))]
+        other = list(words)
+        for _ in range(rng.randint(1, 2)):
+            at = rng.randrange(len(other))
+            other[at : at + rng.choice([0, 1, 1])] = [f"n{n}{k}" for k in range(rng.choice([0, 1, 3, 6]))]
+        x, y = shingled(words), shingled([f"p{i}" for i in range(rng.randint(0, 4))] + other)
+        assert bool(passages.verify(x, y, 0.8, 46)) == brute_similar(x, y), n
