@@ -270,3 +270,24 @@ def test_rare_passages_behind_a_frequent_line(spark, monkeypatch, group):
     monkeypatch.setattr(passages, "GROUP", group)
     got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(recombined(), "doc_id long, text string")).collect()}
     assert got == {3: [116], 116: [3]}
+
+
+def near_pairs(seed=11, count=150):
+    """Pairs of texts that share a passage of 50 to 110 words in different surroundings, at similarity 0.8 to 0.87."""
+    rng = np.random.default_rng(seed)
+    fresh = lambda n: [f"x{v}" for v in rng.integers(0, 1 << 40, n)]
+    out: list = []
+    while len(out) < 2 * count:
+        words = fresh(int(rng.integers(50, 111)))
+        other, at = list(words), int(rng.integers(10, len(words) - 10))
+        other[at : at + int(rng.integers(0, 2))] = fresh(int(rng.integers(0, 15)))
+        x, y = ({tuple(w[i : i + 5]) for i in range(len(w) - 4)} for w in (words, other))
+        if len(other) >= 50 and 0.8 <= len(x & y) / len(x | y) <= 0.87:
+            out += [(len(out) + k, " ".join(fresh(60) + w + fresh(60))) for k, w in enumerate((words, other))]
+    return out
+
+
+def test_near_passages_are_all_found(spark):
+    rows_ = near_pairs()
+    got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(rows_, "doc_id long, text string")).collect()}
+    assert got == {i: [i ^ 1] for i, _ in rows_}
