@@ -30,6 +30,7 @@ from pyspark.sql import functions as F
 
 from .common import slices, stash, texts
 from .decontam import merge, words_of
+from .simhash import components
 
 SHINGLE = 5
 MIN_WORDS = 50
@@ -498,22 +499,38 @@ def verified_passages(docs: DataFrame, candidates: DataFrame, similarity: float,
 
 
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
-    """Documents with passages that another document repeats: doc_id, others, n_passages, n_repeated_words, spans.
+    """Documents with passages that another document repeats: doc_id, class_id, n_links, others, n_passages,
+    n_repeated_words, spans.
 
-    ``others`` are the documents that it was found to share with; ``spans`` are the merged word ranges, ends excluded.
+    ``class_id`` is the smallest id of all documents that hang together by shared passages. ``others`` are the
+    ``n_links`` documents it was compared with and shares a passage with, not all of its class that do. ``spans`` are the
+    merged word ranges, ends excluded.
     """
     plain = texts(docs, id_col, text_col).where("doc_id is not null")
     tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     windows = stash(windows_of(plain, min_words), "windows")
     candidates = stash(candidate_passages(window_pairs(plain, windows, tasks)), "candidates")
-    found = verified_passages(plain, candidates, similarity, min_words)
+    found = stash(verified_passages(plain, candidates, similarity, min_words), "passages")
+    classes = components(found.where("doc_id < other").select(F.col("doc_id").alias("a"), F.col("other").alias("b")).distinct())
+    # every document of a class but its smallest has a row
+    roots = classes.select(F.col("v").alias("doc_id"), F.col("root").alias("class_id"))
     gathered = found.groupBy("doc_id").agg(F.array_sort(F.collect_set("other")).alias("others"), F.collect_set(F.struct("start", "end")).alias("spans"))
-    schema = pa.schema([("doc_id", pa.int64()), ("others", pa.list_(pa.int64())), ("n_passages", pa.int64()), ("n_repeated_words", pa.int64()), ("spans", pa.string())])
+    gathered = gathered.join(roots, "doc_id", "left").select("doc_id", "others", "spans", F.coalesce("class_id", "doc_id").alias("class_id"))
+    schema = pa.schema([("doc_id", pa.int64()), ("class_id", pa.int64()), ("n_links", pa.int64()), ("others", pa.list_(pa.int64())), ("n_passages", pa.int64()), ("n_repeated_words", pa.int64()), ("spans", pa.string())])
 
     def tidy(batches):
         for batch in batches:
             merged = [merge([(x["start"], x["end"]) for x in row]) for row in batch.column(2).to_pylist()]
-            arrays = [batch.column(0), batch.column(1).cast(schema.field("others").type), pa.array(map(len, merged), pa.int64()), pa.array([sum(b - a for a, b in m) for m in merged], pa.int64()), pa.array([",".join(f"{a}:{b}" for a, b in m) for m in merged], pa.string())]
+            arrays = [batch.column(0), batch.column(3), pa.array([len(x) for x in batch.column(1).to_pylist()], pa.int64()), batch.column(1).cast(schema.field("others").type), pa.array(map(len, merged), pa.int64()), pa.array([sum(b - a for a, b in m) for m in merged], pa.int64()), pa.array([",".join(f"{a}:{b}" for a, b in m) for m in merged], pa.string())]
             yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
-    return gathered.mapInArrow(tidy, "doc_id long, others array<long>, n_passages long, n_repeated_words long, spans string")
+    return gathered.mapInArrow(tidy, "doc_id long, class_id long, n_links long, others array<long>, n_passages long, n_repeated_words long, spans string")
+
+
+def passage_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
+    """One row for each document: doc_id, class_id, and what repeated_passages() gives for those with a shared passage;
+    the others are classes of their own. The neighbours are named ``linked_to``."""
+    ids = texts(docs, id_col, text_col).select("doc_id").where("doc_id is not null").distinct()
+    found = repeated_passages(docs, id_col, text_col).withColumnRenamed("others", "linked_to")
+    none = {"n_links": F.lit(0), "linked_to": F.array().cast("array<long>"), "n_passages": F.lit(0), "n_repeated_words": F.lit(0), "spans": F.lit("")}
+    return ids.join(found, "doc_id", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), *[F.coalesce(c, v).alias(c) for c, v in none.items()])

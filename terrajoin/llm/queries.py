@@ -50,9 +50,9 @@ def op6_bpe_codec(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op7_repeated_passages(spark: SparkSession, sf_dir: str) -> DataFrame:
-    from .passages import repeated_passages
+    from .passages import passage_classes
 
-    return repeated_passages(table(spark, sf_dir, "documents"))
+    return passage_classes(table(spark, sf_dir, "documents"))
 
 
 def op8_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:

@@ -257,19 +257,19 @@ def test_pipeline_against_its_parts(spark, sf):
         assert got[i]["decoded_sha256"] == hashlib.sha256((texts[i] or "").encode()).hexdigest()
 
 
-def recombined(seed=5, count=120):
-    """Texts with one frequent passage of 25 words, after which two texts far apart go on alike for 35 words more."""
+def recombined(seed=5, half=60):
+    """Texts with two frequent lines of 20 words; the 12 words between them are those of one other text, far apart."""
     rng = np.random.default_rng(seed)
     fresh = lambda n: " ".join(f"x{v}" for v in rng.integers(0, 1 << 40, n))
-    line, rare = fresh(25), fresh(35)
-    return [(i, f"{fresh(30)} {line} {rare if i in (3, count - 4) else fresh(35)} {fresh(30)}") for i in range(count)]
+    one, two, rare = fresh(20), fresh(20), [fresh(12) for _ in range(half)]
+    return [(i, f"{fresh(30)} {one} {rare[i % half]} {two} {fresh(30)}") for i in range(2 * half)]
 
 
 @pytest.mark.parametrize("group", [48, 1000])
 def test_rare_passages_behind_a_frequent_line(spark, monkeypatch, group):
     monkeypatch.setattr(passages, "GROUP", group)
     got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(recombined(), "doc_id long, text string")).collect()}
-    assert got == {3: [116], 116: [3]}
+    assert got == {i: [(i + 60) % 120] for i in range(120)}
 
 
 def near_pairs(seed=11, count=150):
@@ -291,3 +291,16 @@ def test_near_passages_are_all_found(spark):
     rows_ = near_pairs()
     got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(rows_, "doc_id long, text string")).collect()}
     assert got == {i: [i ^ 1] for i, _ in rows_}
+
+
+def test_passage_classes(spark, docs):
+    """One row for each document; documents of one passage have one class, whichever of them were compared."""
+    rng = np.random.default_rng(2)
+    fresh = lambda n: " ".join(f"x{v}" for v in rng.integers(0, 1 << 40, n))
+    shared = fresh(60)
+    some = spark.createDataFrame([(i, f"{fresh(50)} {shared if i % 3 else fresh(60)} {fresh(50)}") for i in range(90)], "doc_id long, text string")
+    got = {r["doc_id"]: r for r in passages.passage_classes(some).collect()}
+    assert {i: r["class_id"] for i, r in got.items()} == {i: 1 if i % 3 else i for i in range(90)}
+    assert all((r["n_links"] > 0) == bool(i % 3) and r["n_links"] == len(r["linked_to"]) for i, r in got.items())
+    assert {r["doc_id"]: r["class_id"] for r in passages.passage_classes(docs).collect()} == {i: min(i, 5) if i in (5, 6, 7) else i for i in range(1, 10)}
+    assert passages.passage_classes(empty(docs)).count() == 0
