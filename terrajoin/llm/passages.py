@@ -8,21 +8,27 @@ shingles or more at similarity 0.8 lose at most a quarter of what they share, ev
 shingles at least (four on either side; fewer only where a phrase of four words is repeated there), so that one run of
 ``SPAN + 2 * CONTEXT`` = 21 shingles is always equal, and the smallest token in its middle is a window of both.
 
-Windows of a group with equal surroundings (45 shingles to either side) share a passage as they stand and are linked one
-after another. One of each is then paired with all others of its group; groups of more than ``GROUP`` are searched in
-salted blocks by the shingles around their windows. The windows that a pair of documents shares are joined as
-intervals, and the passages are verified by their shingles' similarity. Windows are dealt by ranges of (key,
-surroundings, document), so the rows of a value that a third of all documents share are spread over as many tasks as they
-need.
+Windows of a key with equal surroundings (``AROUND`` shingles to either side) share a passage as they stand and are
+linked one after another. One of each is then compared with the others of its key by the intervals around them: equal
+intervals of 46 shingles link, other pairs that agree over 21 shingles around the window are verified by the similarity
+of their shingles. In a large group the shingles that no other row has are masked first. Rows that have too few others
+go, equal masked rows are one, and only what is left is compared in pairs, so a line or passage that a third of all
+documents hold costs in proportion to them. Within a key, links that would join what already hangs together are left out.
+
+Windows are dealt by ranges of (key, surroundings, document), so the rows of a value are spread over as many tasks as
+they need; groups of more than ``BLOCK`` surroundings are masked by counting over all tasks.
 
 Words are runs of letters and digits in lower case (A-Z only). Nulls, empty texts and texts of fewer than ``MIN_WORDS``
-words have no passages. Copies are documents like others: each is paired with its neighbours. Rows without an id are
-left out; rows that share an id count as one document, of which the rows' passages add up. An empty table gives an
-empty result. Other columns are ignored.
+words have no passages. Copies are documents like others. Of several equally good partners any may be linked; classes
+don't depend on it. Very long texts are held one at a time, with some ten times their size. Rows without an id are left
+out; rows that share an id count as one document, of which the rows' passages add up. An empty table gives an empty
+result. Other columns are ignored.
 """
 
 from __future__ import annotations
 
+import bisect
+
 import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
@@ -38,13 +44,15 @@ SIMILARITY = 0.8
 #: Tokens of the shortest run that has a window, tokens to either side of its smallest that make the key, and tokens to
 #: either side that make its surroundings.
 SPAN, CONTEXT, AROUND = 11, 5, 45
-#: Windows of a group that are all paired in place, and of a block of a larger group.
-GROUP, BLOCK = 48, 1024
+WIDTH = 2 * AROUND + 1
+#: Rows of a group that are compared pair by pair as they are, and rows that a task compares at once.
+GROUP, BLOCK = 48, 16_384
 #: Shingles that two windows' surroundings share at least if a passage of 50 words around both is similar: 46 less a
 #: ninth of the 90 that the passage has at most where it isn't wholly within.
 COMMON = 36
-#: Bits of a place and of a window's reach to either side; a longer reach is shortened, which leaves a window valid.
-REACH_BITS = 18
+#: Bits of a window's reach to either side and of what the text has behind it; a longer reach is shortened, which leaves
+#: a window valid.
+REACH_BITS = 6
 
 _ODD = np.array([0x9E3779B97F4A7C15, 0xC2B2AE3D27D4EB4F, 0x165667B19E3779F9, 0xD6E8FEB86659FD93, 0xFF51AFD7ED558CCD, 0xA0761D6478BD642F, 0xE7037ED1A0B428DB, 0x8EBC6AF09C88C6E3], np.uint64)
 
@@ -84,29 +92,58 @@ def shingle_hashes(text: str | None) -> np.ndarray:
     return out
 
 
-def compact_windows(values: np.ndarray, shortest: int) -> list[tuple[int, int, int]]:
-    """(l, c, r), ends included, of all windows that hold a run of ``shortest`` tokens: the upper part of the Cartesian
-    tree, equal values with the leftmost on top."""
-    out, stack = [], [(0, len(values))]
-    while stack:
-        a, b = stack.pop()
-        if b - a < shortest:
-            continue
-        c = a + int(values[a:b].argmin())
-        out.append((a, c, b - 1))
-        stack += [(a, c), (c + 1, b)]
-    return out
+def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
+    """Rows (l, c, r), ends included, of all windows that hold a run of ``shortest`` tokens: the upper part of the
+    Cartesian tree, equal values with the leftmost on top.
 
-
-def pack(found: np.ndarray) -> np.ndarray:
+    The nodes are found by comparing each value with its near neighbours. The next smaller value beyond them is a node
+    itself, so a stack over the nodes gives the rest of their spans; all takes time in proportion to the values.
+    """
+    n, reach = len(values), shortest - 1
+    left, right = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    alive_l, alive_r = np.ones(n, bool), np.ones(n, bool)
+    for d in range(1, min(reach, n - 1) + 1):
+        alive_l[:d] = False
+        alive_l[d:] &= values[:-d] > values[d:]
+        alive_r[n - d :] = False
+        alive_r[: n - d] &= values[d:] >= values[:-d]
+        left += alive_l
+        right += alive_r
+    at = np.flatnonzero(left + right >= reach)
+    if not len(at):
+        return np.zeros((0, 3), np.int64)
+    own, places = values[at].tolist(), at.tolist()
+    lo, hi = [0] * len(at), [n - 1] * len(at)
+    stack: list[int] = []
+    for k, v in enumerate(own):
+        while stack and own[stack[-1]] > v:
+            hi[stack.pop()] = places[k] - 1
+        if stack:
+            lo[k] = places[stack[-1]] + 1
+        stack.append(k)
+    lo_, hi_ = np.array(lo), np.array(hi)
+    return np.stack([np.where(left[at] < reach, at - left[at], np.minimum(lo_, at - left[at])), at, np.where(right[at] < reach, at + right[at], np.maximum(hi_, at + right[at]))], axis=1)
+
+
+def pack(found: np.ndarray, size: int) -> np.ndarray:
+    """A window's place, its reach to either side and the number of tokens behind it, in one integer."""
     most = (1 << REACH_BITS) - 1
     l, c, r = (found[:, i].astype(np.int64) for i in range(3))
-    return (c << 2 * REACH_BITS) | (np.minimum(c - l, most) << REACH_BITS) | np.minimum(r - c, most)
+    short = lambda x: np.minimum(x, most)
+    return (c << 3 * REACH_BITS) | (short(c - l) << 2 * REACH_BITS) | (short(r - c) << REACH_BITS) | short(size - 1 - c)
 
 
-def unpack(at: int) -> tuple[int, int, int]:
-    c, most = at >> 2 * REACH_BITS, (1 << REACH_BITS) - 1
-    return c, c - ((at >> REACH_BITS) & most), c + (at & most)
+def unpack(at: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray]:
+    """(l, c, r) and the number of tokens behind c, all as far as they were kept."""
+    most = (1 << REACH_BITS) - 1
+    c = at >> 3 * REACH_BITS
+    return c - ((at >> 2 * REACH_BITS) & most), c, c + ((at >> REACH_BITS) & most), at & most
+
+
+def extent(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The part of a row of surroundings that lies within the text."""
+    _, c, _, behind = unpack(at)
+    return np.maximum(0, AROUND - c), AROUND + 1 + np.minimum(behind, AROUND)
 
 
 def rolled(tokens: np.ndarray, c: np.ndarray, reach: int) -> np.ndarray:
@@ -119,8 +156,8 @@ def rolled(tokens: np.ndarray, c: np.ndarray, reach: int) -> np.ndarray:
 
 
 def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
-    """key, sign, doc_id and packed (c, l, r) of the compact windows of every (doc_id, text); places count shingles. The
-    sign stands for the surroundings of the window, so that equal windows of a group are told from others."""
+    """key, sign, doc_id and packed window of the compact windows of every (doc_id, text); places count shingles. The
+    sign stands for the surroundings of the window, so that equal windows of a key are told from others."""
     shortest = min_words - SHINGLE + 1
     schema = pa.schema([("key", pa.int64()), ("sign", pa.int64()), ("doc_id", pa.int64()), ("at", pa.int64())])
 
@@ -132,12 +169,12 @@ def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
                     tokens = shingle_hashes(text)
                     if len(tokens) < shortest:
                         continue
-                    found = np.array(compact_windows(tokens, SPAN), np.int32).reshape(-1, 3)
+                    found = compact_windows(tokens, SPAN)
                     found = found[(found[:, 1] >= CONTEXT) & (found[:, 1] + CONTEXT < len(tokens))]
                     keys.append(rolled(tokens, found[:, 1], CONTEXT))
                     signs.append(rolled(tokens, found[:, 1], AROUND))
                     ids.append(np.full(len(found), doc_id, np.int64))
-                    places.append(pack(found))
+                    places.append(pack(found, len(tokens)))
                 if keys:
                     arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(signs).view(np.int64)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
                     yield pa.RecordBatch.from_arrays(arrays, schema=schema)
@@ -145,49 +182,35 @@ def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
     return docs.mapInArrow(run, "key long, sign long, doc_id long, at long")
 
 
-PAIRS = pa.schema([("key", pa.int64()), ("sign", pa.int64()), ("kind", pa.int32()), ("a", pa.int64()), ("b", pa.int64()), ("at_a", pa.int64()), ("at_b", pa.int64())])
+# --- equal surroundings -----------------------------------------------------------------------------------------
+
+SCANNED = pa.schema([("kind", pa.int32()), ("key", pa.int64()), ("sign", pa.int64()), ("a", pa.int64()), ("b", pa.int64()), ("at", pa.int64())])
+LINK, SPANNED, EDGE, ONE = range(4)
 
 
-def _link(key: np.ndarray, sign: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs among rows sorted by key and document: each row and the next document's first row of its key; where
-    that is another window, the first row of the document after it too; each further row of a document and the last
-    row of the document before; and rows of equal windows one after another. The order by documents is the same under
-    all functions, so that the links of two documents come together."""
-    n = len(key)
-    new = np.concatenate([[True], (key[1:] != key[:-1]) | (doc[1:] != doc[:-1])])
+def chained(group: np.ndarray, doc: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Index pairs among rows sorted by group and document: each row and the next document's first row of its group, and
+    each further row of a document and the last row of the document before."""
+    n = len(group)
+    new = np.concatenate([[True], (group[1:] != group[:-1]) | (doc[1:] != doc[:-1])])
     first = np.append(np.flatnonzero(new), n)
     run = np.cumsum(new) - 1
-    following = first[run + 1]
+    following, own = first[run + 1], first[run]
     i = np.flatnonzero(following < n)
-    i = i[key[following[i]] == key[i]]
-    j = following[i]
-    k = i[(sign[j] != sign[i]) & (run[j] + 1 < len(first) - 1)]
-    third = first[run[following[k]] + 1]
-    k, third = k[key[third] == key[k]], third[key[third] == key[k]]
-    own = first[run]
+    i = i[group[following[i]] == group[i]]
     m = np.flatnonzero(~new & (own > 0))
-    m = m[key[own[m] - 1] == key[m]]
-    order = np.lexsort((doc, sign, key))
-    x, y = order[:-1], order[1:]
-    same = (key[x] == key[y]) & (sign[x] == sign[y]) & (run[y] > run[x] + 2)
-    return np.concatenate([i, k, own[m] - 1, x[same]]), np.concatenate([j, third, m, y[same]])
+    m = m[group[own[m] - 1] == group[m]]
+    return np.concatenate([i, own[m] - 1]), np.concatenate([following[i], m])
 
 
-LINK, EDGE, ONE = 0, 1, 2
+def _rows(kind: int, a, key=None, sign=None, b=None, at=None) -> pa.RecordBatch:
+    columns = [pa.nulls(len(a), pa.int64()) if c is None else pa.array(c) for c in (key, sign, a, b, at)]
+    return pa.RecordBatch.from_arrays([pa.array(np.full(len(a), kind, np.int32)), *columns], schema=SCANNED)
 
 
-def _rows(kind: int, key, sign, a, at_a, b=None, at_b=None) -> pa.RecordBatch:
-    none = pa.nulls(len(key), pa.int64())
-    columns = [pa.array(key), pa.array(sign), pa.array(np.full(len(key), kind, np.int32)), pa.array(a), none if b is None else pa.array(b), pa.array(at_a), none if b is None else pa.array(at_b)]
-    return pa.RecordBatch.from_arrays(columns, schema=PAIRS)
-
-
-def window_pairs(docs: DataFrame, windows: DataFrame, tasks: int) -> DataFrame:
-    """Pairs of windows that may lie in similar passages, as (a, b, at_a, at_b) with a < b.
-
-    The rows are sorted by ranges, so a group may span tasks; each task hands on its first and its last row, and these
-    few are linked once more. Rows alone with their key go no further.
-    """
+def scanned(windows: DataFrame, tasks: int) -> DataFrame:
+    """The windows sorted by ranges and read once: links and places of equal surroundings, the ends of each task's range,
+    and one row of each surroundings of a key that has several."""
 
     def scan(batches):
         held, begun = None, False
@@ -200,75 +223,294 @@ def window_pairs(docs: DataFrame, windows: DataFrame, tasks: int) -> DataFrame:
                 k, g, d, t = (np.concatenate(x) for x in zip(held, (k, g, d, t), strict=True))
             group = np.concatenate([[0], np.cumsum((k[1:] != k[:-1]) | (g[1:] != g[:-1]))])
             change = np.flatnonzero((group[1:] != group[:-1]) | (d[1:] != d[:-1])) + 1
-            i, j = _link(group, np.zeros(len(k), np.int64), d)
+            i, j = chained(group, d)
             fresh = j >= fresh_from
             i, j = i[fresh], j[fresh]
-            yield _rows(LINK, k[i], g[i], d[i], t[i], d[j], t[j])
+            pairs = np.unique(np.stack([d[i], d[j]], axis=1), axis=0) if len(i) else np.zeros((0, 2), np.int64)
+            yield _rows(LINK, pairs[:, 0].copy(), b=pairs[:, 1].copy())
+            both = np.union1d(i, j)
+            yield _rows(SPANNED, d[both], at=t[both])
             if not begun:
-                yield _rows(EDGE, k[:1], g[:1], d[:1], t[:1])
+                yield _rows(EDGE, d[:1], k[:1], g[:1], at=t[:1])
                 begun = True
             # one row of each surroundings whose key has others, or may have others beyond this batch
             first = np.flatnonzero(np.concatenate([[True], group[1:] != group[:-1]]))
             beside = k[first][1:] == k[first][:-1]
             several = np.concatenate([beside, [False]]) | np.concatenate([[False], beside]) | (k[first] == k[0]) | (k[first] == k[-1])
             first = first[several & (first >= fresh_from)] if held is not None else first[several]
-            yield _rows(ONE, k[first], g[first], d[first], t[first])
+            yield _rows(ONE, d[first], k[first], g[first], at=t[first])
             # the rows of the last two documents of a group wait for what follows
             last = int(change[-2]) if len(change) > 1 and group[change[-2]] == group[-1] else int(change[-1]) if len(change) else 0
             held = (k[last:], g[last:], d[last:], t[last:])
         if held is not None:
             k, g, d, t = held
-            yield _rows(EDGE, k[-1:], g[-1:], d[-1:], t[-1:])
+            yield _rows(EDGE, d[-1:], k[-1:], g[-1:], at=t[-1:])
 
     order = ["key", "sign", "doc_id", "at"]
     dealt = windows.repartitionByRange(tasks, *order).sortWithinPartitions(*order).select(*order)
-    found = stash(dealt.mapInArrow(scan, "key long, sign long, kind int, a long, b long, at_a long, at_b long"), "links")
-    beside = Window.partitionBy("key", "sign").orderBy("a", "at_a")
-    edges = found.where(F.col("kind") == EDGE).select("a", F.lead("a").over(beside).alias("b"), "at_a", F.lead("at_a").over(beside).alias("at_b")).where("b is not null")
-    ones = found.where(F.col("kind") == ONE).select("key", "sign", "a", "at_a")
-    sizes = stash(ones.groupBy("key").count().where("count > 1"), "sizes")
-    few = ones.join(sizes.where(F.col("count") <= GROUP).select("key"), "key")
-    many = stash(ones.join(sizes.where(F.col("count") > GROUP), "key"), "many")
-    pairs = found.where(F.col("kind") == LINK).select("a", "b", "at_a", "at_b").unionByName(edges).unionByName(paired(few, tasks))
-    if not many.isEmpty():
-        pairs = pairs.unionByName(searched(docs, many))
-    swapped = F.col("a") > F.col("b")
-    turn = lambda x, y: F.when(swapped, F.col(y)).otherwise(F.col(x)).alias(x)
-    return pairs.where("a <> b").select(turn("a", "b"), turn("b", "a"), turn("at_a", "at_b"), turn("at_b", "at_a"))
+    return stash(dealt.mapInArrow(scan, "kind int, key long, sign long, a long, b long, at long"), "scanned")
+
+
+# --- other surroundings of a key --------------------------------------------------------------------------------
+
+#: What is found: a link of two documents, or a place of one (words, end excluded).
+FOUND = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("start", pa.int64()), ("end", pa.int64())])
+FOUND_DDL = "a long, b long, start long, end long"
+
+
+class Links:
+    """Links and places among some rows; a link that joins nothing new is left out, its places are kept."""
+
+    def __init__(self, doc: np.ndarray, at: np.ndarray):
+        self.doc, self.zero = doc, unpack(at)[1] - AROUND
+        self.root = list(range(len(doc)))
+        self.pairs: list[tuple[int, int]] = []
+        self.rows: list[np.ndarray] = []
+
+    def find(self, i: int) -> int:
+        root = self.root
+        while root[i] != i:
+            root[i] = root[root[i]]
+            i = root[i]
+        return i
+
+    def join(self, i: int, j: int) -> bool:
+        a, b = self.find(i), self.find(j)
+        if a != b:
+            self.root[max(a, b)] = min(a, b)
+            self.pairs.append((i, j))
+        return a != b
+
+    def place(self, i, lo, hi) -> None:
+        """Tokens from ``lo`` to ``hi`` (excluded) of the surroundings of the rows ``i``."""
+        self.rows.append(np.stack([self.doc[i], self.zero[i] + lo, self.zero[i] + hi + SHINGLE - 1], axis=1))
+
+    def table(self) -> pa.RecordBatch:
+        at = np.array(self.pairs, np.int64).reshape(-1, 2)
+        a, b = self.doc[at[:, 0]], self.doc[at[:, 1]]
+        other = a != b
+        links = np.unique(np.stack([np.minimum(a, b), np.maximum(a, b)], axis=1)[other], axis=0)
+        rows = np.unique(np.concatenate([np.zeros((0, 3), np.int64), *self.rows]), axis=0)
+        n, m = len(links), len(rows)
+        columns = [pa.array(np.concatenate([links[:, 0], rows[:, 0]])), pa.concat_arrays([pa.array(links[:, 1].copy()), pa.nulls(m, pa.int64())]), *(pa.concat_arrays([pa.nulls(n, pa.int64()), pa.array(rows[:, i].copy())]) for i in (1, 2))]
+        return pa.RecordBatch.from_arrays(columns, schema=FOUND)
+
+
+def agreeing(x: np.ndarray, y: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Tokens that agree without a gap to the left of the middle and from it to the right."""
+    same = (x == y) & (x != 0)
+    count = lambda part: np.where(part.all(axis=1), part.shape[1], part.argmin(axis=1))
+    return count(same[:, AROUND - 1 :: -1]), count(same[:, AROUND:])
+
+
+def possible(x: np.ndarray, y: np.ndarray, similarity: float, shortest: int) -> np.ndarray:
+    """Pairs of rows that may hold similar passages: on either side some run of tokens must have enough that the other
+    side has too. Rows with repeated tokens are let through."""
+    out = np.zeros(len(x), bool)
+    sizes = np.arange(shortest, x.shape[1] + 1)
+    need = np.ceil(np.maximum(similarity * sizes, similarity / (1 + similarity) * (sizes + shortest)) - 1e-9).astype(np.int64)
+    for at in range(0, len(x), 512):
+        a, b = x[at : at + 512], y[at : at + 512]
+        same = a[:, :, None] == b[:, None, :]
+        enough = np.ones(len(a), bool)
+        for hits in (same.any(axis=2) & (a != 0), same.any(axis=1) & (b != 0)):
+            behind = np.concatenate([np.zeros((len(a), 1), np.int16), np.cumsum(hits, axis=1, dtype=np.int16)], axis=1)
+            some = np.zeros(len(a), bool)
+            for size, n in zip(sizes.tolist(), need.tolist(), strict=True):
+                some |= (behind[:, size:] - behind[:, :-size]).max(axis=1) >= n
+            enough &= some
+        out[at : at + 512] = enough | repeating(a) | repeating(b)
+    return out
 
 
-def paired(ones: DataFrame, tasks: int) -> DataFrame:
-    """All pairs of the rows of a key; keys have ``GROUP`` rows at most."""
+def repeating(x: np.ndarray) -> np.ndarray:
+    """Rows in which a token occurs twice."""
+    x = np.sort(x, axis=1)
+    return ((x[:, 1:] == x[:, :-1]) & (x[:, 1:] != 0)).any(axis=1)
+
+
+def aligned(x: np.ndarray, y: np.ndarray, similarity: float, shortest: int) -> np.ndarray:
+    """Where ``shortest`` tokens begin that are similar place by place (only words replaced), row by row."""
+    same = (x == y) & (x != 0)
+    behind = np.concatenate([np.zeros((len(x), 1), np.int16), np.cumsum(same, axis=1, dtype=np.int16)], axis=1)
+    inside = np.concatenate([np.zeros((len(x), 1), np.int16), np.cumsum((x != 0) & (y != 0), axis=1, dtype=np.int16)], axis=1)
+    both = behind[:, shortest:] - behind[:, :-shortest]
+    good = (both >= similarity * (2 * shortest - both)) & (inside[:, shortest:] - inside[:, :-shortest] == shortest)
+    return good & ~repeating(x)[:, None] & ~repeating(y)[:, None]
+
+
+def compare(links: Links, at: np.ndarray, x: np.ndarray, i: np.ndarray, j: np.ndarray, similarity: float, shortest: int) -> list[tuple[int, int]]:
+    """Join the rows ``i`` and ``j`` of surroundings whose passages around the window are equal or similar; the pairs
+    that are. Pairs that hang together anyway are tested only where they are equal."""
+    left, right = agreeing(x[i], x[j])
+    run = left + right
+    equal = np.flatnonzero(run >= shortest)
+    for rows in (i[equal], j[equal]):
+        links.place(rows, AROUND - left[equal], AROUND + right[equal])
+    joined = list(zip(i[equal].tolist(), j[equal].tolist(), strict=True))
+    for a, b in joined:
+        links.join(a, b)
+    some = np.flatnonzero((run >= SPAN + 2 * CONTEXT) & (run < shortest))
+    find = links.find
+    some = some[[find(a) != find(b) for a, b in zip(i[some].tolist(), j[some].tolist(), strict=True)]] if len(some) else some
+    some = some[possible(x[i[some]], x[j[some]], similarity, shortest)]
+    good = aligned(x[i[some]], x[j[some]], similarity, shortest)
+    edge = np.diff(np.concatenate([np.zeros((len(some), 1), np.int8), good.view(np.int8), np.zeros((len(some), 1), np.int8)], axis=1), axis=1)
+    (row, lo), (_, hi) = np.nonzero(edge == 1), np.nonzero(edge == -1)
+    for rows in (i[some[row]], j[some[row]]):
+        links.place(rows, lo, hi + shortest - 1)
+    replaced = some[good.any(axis=1)]
+    for a, b in zip(i[replaced].tolist(), j[replaced].tolist(), strict=True):
+        if links.join(a, b):
+            joined.append((a, b))
+    some = some[~good.any(axis=1)]
+    low, high = extent(at)
+    for a, b in zip(i[some].tolist(), j[some].tolist(), strict=True):
+        if find(a) != find(b):
+            passages = verify(x[a, low[a] : high[a]], x[b, low[b] : high[b]], similarity, shortest)
+            if passages:
+                p, q, r, s = np.array(passages).T
+                links.place(np.full(len(p), a), low[a] + p, low[a] + q)
+                links.place(np.full(len(p), b), low[b] + r, low[b] + s)
+                links.join(a, b)
+                joined.append((a, b))
+    return joined
+
+
+def compare_small(key: np.ndarray, doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: float, shortest: int) -> pa.RecordBatch:
+    """All pairs within each of many small groups, which follow one another."""
+    links = Links(doc, at)
+    for step in range(1, GROUP):
+        i = np.flatnonzero(key[:-step] == key[step:]) if len(key) > step else key[:0]
+        if not len(i):
+            break
+        i = i[doc[i] != doc[i + step]]
+        compare(links, at, x, i, i + step, similarity, shortest)
+    return links.table()
 
-    def run(batches):
-        held = None
-        for batch in [*batches, None]:
-            if batch is not None:
-                columns = [batch.column(i).to_numpy() for i in range(3)]
-                held = columns if held is None else [np.concatenate(x) for x in zip(held, columns, strict=True)]
-            if held is None or not len(held[0]):
-                continue
-            k = held[0]
-            ready = len(k) if batch is None else int(np.searchsorted(k, k[-1]))
-            k, d, t = (x[:ready] for x in held)
-            held = [x[ready:] for x in held]
-            for step in range(1, GROUP):
-                i = np.flatnonzero(k[:-step] == k[step:]) if len(k) > step else k[:0]
-                if not len(i):
-                    break
-                yield pa.RecordBatch.from_arrays([pa.array(x) for x in (d[i], d[i + step], t[i], t[i + step])], names=["a", "b", "at_a", "at_b"])
 
-    together = ones.select("key", "a", "at_a").repartition(tasks, "key").sortWithinPartitions("key")
-    return together.mapInArrow(run, "a long, b long, at_a long, at_b long")
+def masked(x: np.ndarray) -> np.ndarray:
+    """The surroundings with zero for the tokens that occur once only."""
+    values, where, times = np.unique(x, return_inverse=True, return_counts=True)
+    return np.where(((times > 1) & (values != 0))[where.reshape(x.shape)], x, 0)
 
 
-def searched(docs: DataFrame, ones: DataFrame) -> DataFrame:
-    """Pairs among the rows of large groups: all whose surroundings share enough shingles and that don't hang together
-    by equal passages anyway. The blocks of a group are dealt by pairs."""
+def row_hashes(x: np.ndarray) -> np.ndarray:
+    out = np.zeros(len(x), np.uint64)
+    for k in range(x.shape[1]):
+        out = out * _BASE + mix(x[:, k].astype(np.uint64) + np.uint64(1))
+    return out
+
+
+def compare_large(doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: float, shortest: int, z: np.ndarray | None = None) -> pa.RecordBatch:
+    """The same for one group of many rows; ``z`` are the masked rows, if they were counted elsewhere.
+
+    Tokens of one row only can't agree, so rows with equal masks are alike: one stands for all of them.
+    """
+    z = masked(x) if z is None else z
+    kept = np.flatnonzero((z != 0).sum(axis=1) >= COMMON)
+    doc, at, x, z = doc[kept], at[kept], x[kept], z[kept]
+    links, alike, heads = Links(doc, at), set(), []
+    low, high = extent(at)
+    order, edge = grouped(row_hashes(np.concatenate([z, low[:, None], high[:, None]], axis=1)))
+    groups = {}
+    for rows in np.split(order, edge):
+        if not len(rows):
+            continue
+        head = int(rows[0])
+        heads.append(head)
+        groups[head] = rows
+        others = rows[doc[rows] != doc[head]]
+        span = similar_span(x[head], x[others[0]], int(low[head]), int(high[head]), similarity, shortest) if len(others) else None
+        if span is not None:
+            alike.add(head)
+            links.place(rows, *span)
+            for i in rows.tolist():
+                links.join(head, i)
+    heads = np.array(heads, np.int64)
+    # equal intervals: rows with the same tokens at the same places
+    r = z[heads]
+    gap = np.concatenate([np.zeros((len(r), 1), np.int64), np.cumsum(r == 0, axis=1)], axis=1)
+    cover = np.zeros((len(r), WIDTH + 1), np.int64)
+    # hashes of all intervals: a sum of token * B^place, brought to place zero
+    total = np.concatenate([np.zeros((len(r), 1), np.uint64), np.cumsum(mix(r.astype(np.uint64) + np.uint64(1)) * np.cumprod(np.full(WIDTH, _BASE)), axis=1, dtype=np.uint64)], axis=1)
+    inverse = np.cumprod(np.full(WIDTH, _INVERSE))
+    for o in range(WIDTH - shortest + 1):
+        whole = np.flatnonzero(gap[:, o + shortest] == gap[:, o])
+        if len(whole) < 2:
+            continue
+        piece = (total[whole, o + shortest] - total[whole, o]) * inverse[o]
+        turn = np.argsort(piece, kind="stable")
+        equal = np.flatnonzero(piece[turn[1:]] == piece[turn[:-1]])
+        a, b = whole[turn[equal]], whole[turn[equal + 1]]
+        hit = np.union1d(a, b)
+        cover[hit, o] += 1
+        cover[hit, o + shortest] -= 1
+        for i, j in zip(heads[a].tolist(), heads[b].tolist(), strict=True):
+            links.join(i, j)
+    inside = np.cumsum(cover, axis=1)[:, :-1] > 0
+    for k in np.flatnonzero(inside.any(axis=1)).tolist():
+        flips = np.flatnonzero(np.diff(np.concatenate([[0], inside[k].astype(np.int8), [0]])))
+        for lo, hi in zip(flips[::2].tolist(), flips[1::2].tolist(), strict=True):
+            links.place(groups[int(heads[k])], lo, hi)
+    for a, b in near_pairs(r, np.array([links.find(int(k)) for k in heads])):
+        for i, j in compare(links, at, x, heads[a], heads[b], similarity, shortest):
+            # rows with a mask that aren't similar among themselves are all similar to what their head is similar to
+            for head, other in ((i, j), (j, i)):
+                if head not in alike:
+                    for k in groups[head].tolist():
+                        links.join(k, other)
+    return links.table()
+
+
+def grouped(values: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """An order in which equal values follow each other, and where the second and further groups begin."""
+    order = np.argsort(values, kind="stable")
+    return order, np.flatnonzero(values[order[1:]] != values[order[:-1]]) + 1
+
+
+def similar_span(one: np.ndarray, two: np.ndarray, low: int, high: int, similarity: float, shortest: int) -> tuple[int, int] | None:
+    """From where to where two rows with equal masks are similar."""
+    found = verify(one[low:high], two[low:high], similarity, shortest)
+    return (low + min(f[0] for f in found), low + max(f[1] for f in found)) if found else None
+
+
+def near_pairs(x: np.ndarray, label: np.ndarray):
+    """Pairs (two index arrays at a time) of masked rows with different labels that share ``COMMON`` tokens."""
+    n = len(x)
+    if len(np.unique(label)) < 2:
+        return
+    place = (mix(x.astype(np.uint64) + np.uint64(1)) >> np.uint64(54)).astype(np.int64)
+    bits = np.zeros((n, 1024), bool)
+    rows, some = np.repeat(np.arange(n), x.shape[1]), x.ravel() != 0
+    bits[rows[some], place.ravel()[some]] = True
+    # tokens that fall on one bit are counted as shared
+    lost = (np.diff(np.sort(x, axis=1), axis=1) != 0).sum(axis=1) + 1 - bits.sum(axis=1)
+    words = np.packbits(bits, axis=1).view(np.uint64)
+    # the rows of the most frequent label needn't be compared among themselves
+    names, where, times = np.unique(label, return_inverse=True, return_counts=True)
+    asking = np.flatnonzero(where != times.argmax())
+    for at in range(0, len(asking), 256):
+        part = asking[at : at + 256]
+        shared = np.repeat(lost[part, None], n, axis=1)
+        for k in range(words.shape[1]):
+            shared += np.bitwise_count(words[part, k, None] & words[None, :, k])
+        i, j = np.nonzero((shared >= COMMON) & (label[part, None] != label[None, :]))
+        i = part[i]
+        once = (i < j) | (where[j] == times.argmax())
+        if once.any():
+            yield i[once], j[once]
+
+
+TOKENS = "key long, blocks int, own int, a long, at long, tokens binary"
+
+
+def surroundings(docs: DataFrame, ones: DataFrame) -> DataFrame:
+    """The tokens around the windows of ``ones`` (key, a, at, count), each document read once."""
     blocks = F.ceil(F.col("count") / BLOCK).cast("int")
-    asked = ones.select("a", F.struct("key", F.col("at_a").alias("at"), blocks.alias("blocks"), F.pmod(F.xxhash64("a", "at_a"), blocks).cast("int").alias("own")).alias("ask")).groupBy("a").agg(F.collect_list("ask").alias("asks"))
+    asked = ones.select("a", F.struct("key", "at", blocks.alias("blocks"), F.pmod(F.xxhash64("a", "at"), blocks).cast("int").alias("own")).alias("ask")).groupBy("a").agg(F.collect_list("ask").alias("asks"))
     taken = docs.join(asked, F.col("doc_id") == F.col("a")).select("doc_id", "text", "asks")
-    width = 2 * AROUND + 1
+    schema = pa.schema([("key", pa.int64()), ("blocks", pa.int32()), ("own", pa.int32()), ("a", pa.int64()), ("at", pa.int64()), ("tokens", pa.binary())])
 
     def cut(batches):
         for batch in batches:
@@ -277,90 +519,139 @@ def searched(docs: DataFrame, ones: DataFrame) -> DataFrame:
                 for doc_id, text, asks in zip(*(part.column(i).to_pylist() for i in range(3)), strict=True):
                     # a row that shares its id may have another text: the surroundings are only right where the key is
                     tokens = shingle_hashes(text)
-                    wide = np.concatenate([np.zeros(AROUND, "<u4"), (tokens >> np.uint64(32)).astype("<u4"), np.zeros(AROUND, "<u4")])
-                    for x in asks:
-                        c = unpack(x["at"])[0]
-                        if c < len(tokens) and rolled(tokens, np.array([c]), CONTEXT).view(np.int64)[0] == x["key"]:
-                            rows.append((x["key"], x["blocks"], x["own"], doc_id, x["at"], wide[c : c + width].tobytes()))
+                    wide = np.concatenate([np.zeros(AROUND, "<u4"), short_tokens(tokens), np.zeros(AROUND, "<u4")])
+                    places = unpack(np.array([x["at"] for x in asks]))[1]
+                    inside = places + CONTEXT < len(tokens)
+                    keys = np.zeros(len(asks), np.int64)
+                    if inside.any():
+                        keys[inside] = rolled(tokens, places[inside], CONTEXT).view(np.int64)
+                    for x, c, ok, key in zip(asks, places.tolist(), inside.tolist(), keys.tolist(), strict=True):
+                        if ok and key == x["key"]:
+                            rows.append((x["key"], x["blocks"], x["own"], doc_id, x["at"], wide[c : c + WIDTH].tobytes()))
                 columns = list(zip(*rows, strict=True)) or [()] * 6
-                types = (pa.int64(), pa.int32(), pa.int32(), pa.int64(), pa.int64(), pa.binary())
-                yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, types, strict=True)], names=["key", "blocks", "own", "a", "at", "tokens"])
+                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+
+    return taken.mapInArrow(cut, TOKENS)
+
+
+def short_tokens(tokens: np.ndarray) -> np.ndarray:
+    """32 bits of each token; zero is kept for places outside the text."""
+    return np.maximum(tokens >> np.uint64(32), np.uint64(1)).astype("<u4")
+
+
+def as_matrix(tokens: pa.Array) -> np.ndarray:
+    return np.frombuffer(b"".join(tokens.to_pylist()), "<u4").reshape(-1, WIDTH)
+
+
+def compared(rows: DataFrame, tasks: int, similarity: float, shortest: int) -> DataFrame:
+    """Links and places among the rows of each key that fits one task."""
+
+    def run(batches):
+        held = None
+        for batch in _then_none(batches):
+            if batch is not None:
+                columns = [*(batch.column(i).to_numpy() for i in range(3)), as_matrix(batch.column(3))]
+                held = columns if held is None else [np.concatenate(x) for x in zip(held, columns, strict=True)]
+            if held is None or not len(held[0]):
+                continue
+            k = held[0]
+            ready = len(k) if batch is None else int(np.searchsorted(k, k[-1]))
+            if not ready:
+                continue
+            now, held = [x[:ready] for x in held], [x[ready:] for x in held]
+            k = now[0]
+            starts = np.append(np.flatnonzero(np.concatenate([[True], k[1:] != k[:-1]])), ready)
+            size = np.repeat(np.diff(starts), np.diff(starts))
+            small = size <= GROUP
+            yield compare_small(*(x[small] for x in now), similarity, shortest)
+            for a, b in zip(starts[:-1].tolist(), starts[1:].tolist(), strict=True):
+                if b - a > GROUP:
+                    yield compare_large(*(x[a:b] for x in now[1:]), similarity, shortest)
+
+    together = rows.select("key", "a", "at", "tokens").repartition(tasks, "key").sortWithinPartitions("key")
+    return together.mapInArrow(run, FOUND_DDL)
+
+
+def _then_none(batches):
+    yield from batches
+    yield None
+
+
+def compared_in_blocks(rows: DataFrame, similarity: float, shortest: int) -> DataFrame:
+    """The same for keys of more than ``BLOCK`` surroundings. Their tokens are counted by all tasks together; rows with
+    too few that others have go. Of rows with equal masks one stands for all: it is compared with the others of its key in
+    blocks dealt by pairs, the rest follow it."""
+
+    def tokens_of(batches):
+        for batch in batches:
+            x = as_matrix(batch.column("tokens"))
+            own = np.concatenate([np.ones((len(x), 1), bool), np.diff(np.sort(x, axis=1), axis=1) != 0], axis=1)
+            row, _ = np.nonzero(own)
+            yield pa.RecordBatch.from_arrays([batch.column("key").take(pa.array(row)), pa.array(np.sort(x, axis=1)[own].astype(np.int64))], names=["key", "token"])
+
+    many = stash(rows, "many")
+    shared = many.select("key", "tokens").mapInArrow(tokens_of, "key long, token long").groupBy("key", "token").count().where("count > 1 and token <> 0").select("key", "token")
+
+    def places_of(batches):
+        for batch in batches:
+            x = as_matrix(batch.column("tokens"))
+            row, place = np.nonzero(x)
+            take = pa.array(row)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c).take(take) for c in ("key", "a", "at")), pa.array(place.astype(np.int32)), pa.array(x[row, place].astype(np.int64))], names=["key", "a", "at", "place", "token"])
+
+    placed = many.select("key", "a", "at", "tokens").mapInArrow(places_of, "key long, a long, at long, place int, token long")
+    known = placed.join(shared, ["key", "token"]).groupBy("key", "a", "at").agg(F.collect_list(F.struct("place", "token")).alias("shared")).where(F.size("shared") >= COMMON)
+
+    def mask(batches):
+        for batch in batches:
+            z = np.zeros((batch.num_rows, WIDTH), "<u4")
+            for k, some in enumerate(batch.column("shared").to_pylist()):
+                z[k, [x["place"] for x in some]] = [x["token"] for x in some]
+            low, high = extent(batch.column("at").to_numpy())
+            sign = row_hashes(np.concatenate([z, low[:, None], high[:, None]], axis=1)).view(np.int64)
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "a", "at")), pa.array(sign), pa.array([r.tobytes() for r in z], pa.binary())], names=["key", "a", "at", "mask", "tokens"])
+
+    marked = stash(known.mapInArrow(mask, "key long, a long, at long, mask long, tokens binary"), "marked")
+    classes = marked.groupBy("key", "mask").agg(F.min(F.struct("a", "at", "tokens")).alias("one"), F.max("a").alias("last"))
+
+    def judge(batches):
+        """Whether rows with this mask are similar among themselves, and where."""
+        for batch in batches:
+            at, z = batch.column("at").to_numpy(), as_matrix(batch.column("tokens"))
+            low, high = extent(at)
+            one = distinct_gaps(z)
+            two = np.where(z == 0, one + np.uint64(1 << 40), one)
+            spans = [similar_span(one[k], two[k], int(low[k]), int(high[k]), similarity, shortest) for k in range(len(z))]
+            lo, hi = (pa.array([None if s is None else s[i] for s in spans], pa.int32()) for i in (0, 1))
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "mask", "a", "last", "at", "tokens")), lo, hi], names=["key", "mask", "a", "last", "at", "tokens", "lo", "hi"])
+
+    heads = stash(classes.select("key", "mask", "one.a", "last", "one.at", "one.tokens").mapInArrow(judge, "key long, mask long, a long, last long, at long, tokens binary, lo int, hi int"), "heads")
+    sizes = heads.groupBy("key").count().where("count > 1")
+    blocks = F.ceil(F.col("count") / BLOCK).cast("int")
+    dealt = heads.join(sizes, "key").select("key", "a", "at", "tokens", blocks.alias("blocks"), F.pmod(F.xxhash64("a", "at"), blocks).cast("int").alias("own"))
+    dealt = dealt.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "a", "at", "tokens")
 
     def search(group):
-        d, t = (group.column(n).to_numpy() for n in ("a", "at"))
-        x = np.frombuffer(b"".join(group.column("tokens").to_pylist()), "<u4").reshape(-1, width)
-        i, j = similar_surroundings(x)
-        return pa.table({"a": d[i], "b": d[j], "at_a": t[i], "at_b": t[j]})
-
-    rows = taken.mapInArrow(cut, "key long, blocks int, own int, a long, at long, tokens binary")
-    dealt = rows.withColumn("other", F.explode(F.sequence(F.lit(0), F.col("blocks") - 1))).select("key", F.least("own", "other").alias("low"), F.greatest("own", "other").alias("high"), "a", "at", "tokens")
-    return dealt.groupBy("key", "low", "high").applyInArrow(search, "a long, b long, at_a long, at_b long")
-
-
-def similar_surroundings(x: np.ndarray, shortest: int = MIN_WORDS - SHINGLE + 1) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs of rows of surroundings (zero beyond the ends of a text): links that hang together all which share an
-    equal passage, and all other pairs that share ``COMMON`` shingles."""
-    n, width = x.shape
-    label, out = np.arange(n), []
-    mixed = mix(x.astype(np.uint64) + np.uint64(1))
-    for at in range(width - shortest + 1):
-        piece = np.zeros(n, np.uint64)
-        for k in range(shortest):
-            piece = piece * np.uint64(0x9FB21C651E98DF25) + mixed[:, at + k]
-        order = np.argsort(piece, kind="stable")
-        same = (piece[order[1:]] == piece[order[:-1]]) & (x[order[1:], at] != 0) & (x[order[1:], at + shortest - 1] != 0)
-        a, b = order[:-1][same], order[1:][same]
-        fresh = label[a] != label[b]
-        if fresh.any():
-            out.append((a[fresh], b[fresh]))
-            while True:
-                low = np.minimum(label[a], label[b])
-                new = label.copy()
-                np.minimum.at(new, label[a], low)
-                np.minimum.at(new, label[b], low)
-                new = new[new][label]
-                if (new == label).all():
-                    break
-                label = new
-    if len(np.unique(label)) > 1:
-        place = (mixed >> np.uint64(53)).astype(np.int64)
-        bits = np.zeros((n, 2048), bool)
-        rows, some = np.repeat(np.arange(n), width), x.ravel() != 0
-        bits[rows[some], place.ravel()[some]] = True
-        # shingles that fall on one bit are counted as shared
-        lost = np.array([len(np.unique(r[r != 0])) for r in x]) - bits.sum(axis=1)
-        words = np.packbits(bits, axis=1).view(np.uint64)
-        for at in range(0, n, 256):
-            shared = np.repeat(lost[at : at + 256, None], n, axis=1)
-            for k in range(words.shape[1]):
-                shared += np.bitwise_count(words[at : at + 256, k, None] & words[None, :, k])
-            near = (shared >= COMMON) & (label[at : at + 256, None] != label[None, :])
-            i, j = np.nonzero(near)
-            i += at
-            out.append((i[i < j], j[i < j]))
-    none = np.arange(0)
-    return np.concatenate([none, *(e[0] for e in out)]), np.concatenate([none, *(e[1] for e in out)])
-
-
-def interval_join(cells: list[tuple]) -> list[tuple[int, int, int, int]]:
-    """Places (start and end of the two documents, ends excluded) that hold the passages around shared windows.
-
-    ``cells`` are (place c, l, r) of both documents. Windows near each other in the first document are one interval,
-    which reaches beyond the outermost windows by their distance and 64 shingles: a passage without an equal run beyond
-    them reaches no further.
-    """
-    cells = sorted(cells)
-    out, group = [], [cells[0]]
-    for x in [*cells[1:], None]:
-        if x is not None and x[0] - group[-1][0] <= 128 + group[-1][0] - group[0][0]:
-            group.append(x)
-            continue
-        i, j = group[0][0], group[-1][0] + 1
-        k, m = min(y[3] for y in group), max(y[3] for y in group) + 1
-        more = 64 + j - i
-        out.append((max(0, i - more), j + more, max(0, k - more), m + more))
-        group = [x]
-    return out
+        z = as_matrix(group.column("tokens").combine_chunks())
+        return pa.Table.from_batches([compare_large(group.column("a").to_numpy(), group.column("at").to_numpy(), distinct_gaps(z), similarity, shortest, z=z)])
+
+    found = stash(dealt.groupBy("key", "low", "high").applyInArrow(search, FOUND_DDL), "between")
+    members = marked.select("key", "mask", "a", "at").join(heads.select("key", "mask", F.col("a").alias("head"), "last", "lo", "hi").where("head < last"), ["key", "mask"])
+    zero = F.shiftright("at", 3 * REACH_BITS) - AROUND
+    alike = members.where("lo is not null")
+    followed = alike.where("a <> head").select(F.col("head").alias("a"), F.col("a").alias("b"), F.lit(None).cast("long").alias("start"), F.lit(None).cast("long").alias("end"))
+    places = alike.select("a", F.lit(None).cast("long").alias("b"), (zero + F.col("lo")).alias("start"), (zero + F.col("hi") + SHINGLE - 1).alias("end"))
+    # rows that aren't similar among themselves are all similar to whatever their head is similar to
+    partners = found.where("b is not null").select("a", "b").unionByName(found.where("b is not null").select(F.col("b").alias("a"), F.col("a").alias("b")))
+    loose = members.where("lo is null and a <> head").select(F.col("a").alias("own"), "head").distinct().join(partners.withColumnRenamed("a", "head"), "head").where("own <> b")
+    loose = loose.select(F.least("own", "b").alias("a"), F.greatest("own", "b").alias("b"), F.lit(None).cast("long").alias("start"), F.lit(None).cast("long").alias("end"))
+    return found.unionByName(followed).unionByName(places).unionByName(loose)
+
+
+def distinct_gaps(z: np.ndarray) -> np.ndarray:
+    """Masked rows with a different value for every masked place, so that these agree with none."""
+    fill = (np.arange(z.size, dtype=np.uint64).reshape(z.shape) | np.uint64(1 << 32)).astype(np.uint64)
+    return np.where(z == 0, fill, z.astype(np.uint64))
 
 
 def matched(left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
@@ -387,10 +678,31 @@ def matched(left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray
     return hits, at
 
 
-def similar(left: np.ndarray, right: np.ndarray, similarity: float) -> bool:
-    x, y = np.unique(left), np.unique(right)
-    both = len(np.intersect1d(x, y, assume_unique=True))
-    return both >= similarity * (len(x) + len(y) - both)
+class Ranges:
+    """The distinct tokens of any range of two sides, as bits of an integer; ranges are put together from two of a length
+    that is a power of two."""
+
+    def __init__(self, left: np.ndarray, right: np.ndarray):
+        _, number = np.unique(np.concatenate([left, right]), return_inverse=True)
+        bits = [1 << k for k in number.tolist()]
+        self.sides = [self._levels(bits[: len(left)]), self._levels(bits[len(left) :])]
+
+    @staticmethod
+    def _levels(level: list[int]) -> list[list[int]]:
+        out, width = [level], 1
+        while 2 * width <= len(level):
+            out.append([a | b for a, b in zip(out[-1], out[-1][width:], strict=False)])
+            width *= 2
+        return out
+
+    def tokens(self, side: int, lo: int, hi: int) -> int:
+        k = (hi - lo).bit_length() - 1
+        level = self.sides[side][k]
+        return level[lo] | level[hi - (1 << k)]
+
+    def similar(self, x: tuple[int, int], y: tuple[int, int], similarity: float) -> bool:
+        a, b = self.tokens(0, *x), self.tokens(1, *y)
+        return (a & b).bit_count() >= similarity * (a | b).bit_count()
 
 
 def widened(lo: int, hi: int, size: int, shortest: int) -> set[tuple[int, int]]:
@@ -414,123 +726,95 @@ def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int
         return []
     cut = np.flatnonzero((np.diff(hits) != 1) | (np.diff(at) != 1)) + 1
     begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(hits)]])
-    la, ra, size = hits[begin], at[begin], end - begin
-    lb, rb = la + size, ra + size
-    out: list = []
+    la, ra, size = hits[begin].tolist(), at[begin].tolist(), (end - begin).tolist()
+    n, out, ranges = len(la), [], Ranges(left, right)
+    least, left_over = 2 * similarity * shortest / (1 + similarity), len(hits)
+    behind = [left_over := left_over - x for x in [0, *size]]  # hits from a run on
     for strict in (True, False):
-        s = 0
-        while s < len(la):
-            reach = lb[s:] - la[s]
-            off = np.abs((ra - la)[s:] - (ra[s] - la[s]))
-            ok = off <= reach // 4 + SHINGLE if strict else np.ones(len(reach), bool)
-            common = np.cumsum(np.where(ok, size[s:], 0))
-            k, m = np.minimum.accumulate(np.where(ok, ra[s:], len(right))), np.maximum.accumulate(np.where(ok, rb[s:], 0))
+        s, skipped = 0, False
+        while s < n and (behind[s] >= least or s == 0):
+            tries, common, k, m = [], 0, len(right), 0
+            for e in range(s, n):
+                reach = la[e] + size[e] - la[s]
+                if strict and abs(ra[e] - la[e] - ra[s] + la[s]) > reach // 4 + SHINGLE:
+                    skipped = True
+                    continue
+                common, k, m = common + size[e], min(k, ra[e]), max(m, ra[e] + size[e])
+                if common >= similarity * (max(reach, shortest) + max(m - k, shortest) - common):
+                    tries.append((e, k, m))
             # with repeated shingles the distinct ones decide, which the widest range is tried for as well
-            likely = ok & (common >= similarity * (np.maximum(reach, shortest) + np.maximum(m - k, shortest) - common))
-            tries = np.flatnonzero(likely)[::-1].tolist()
-            if s == 0 and len(la) - 1 not in tries:
-                tries.insert(0, len(la) - 1)
-            found = next(((*x, *y, e) for e in tries for x in sorted(widened(int(la[s]), int(lb[s + e]), len(left), shortest)) for y in sorted(widened(int(k[e]), int(m[e]), len(right), shortest)) if similar(left[x[0] : x[1]], right[y[0] : y[1]], similarity)), None)
+            if s == 0 and (not tries or tries[-1][0] < n - 1):
+                tries.append((n - 1, k, m))
+            found = next(((*x, *y, e) for e, k, m in reversed(tries) for x in sorted(widened(la[s], la[e] + size[e], len(left), shortest)) for y in sorted(widened(k, m, len(right), shortest)) if ranges.similar(x, y, similarity)), None)
             if found:
                 out.append(found[:4])
-                s = int(np.searchsorted(la, lb[s + found[4]]))
+                s = bisect.bisect_left(la, la[found[4]] + size[found[4]])
             else:
                 s += 1
-        if out:
+        if out or not skipped:
             break
     return out
 
 
-def candidate_passages(pairs: DataFrame) -> DataFrame:
-    """(a, b, n, i, j, k, m): places in shingles where windows of a pair of documents agree."""
-    cells = pairs.groupBy("a", "b").agg(F.collect_set(F.struct("at_a", "at_b")).alias("cells"))
-    names = ("a", "b", "n", "i", "j", "k", "m")
-
-    def run(batches):
-        for batch in batches:
-            rows = []
-            for a, b, some in zip(*(batch.column(i).to_pylist() for i in range(3)), strict=True):
-                found = interval_join([(*unpack(x["at_a"]), *unpack(x["at_b"])) for x in some])
-                rows += [(a, b, n, *p) for n, p in enumerate(found)]
-            columns = list(zip(*rows, strict=True)) or [()] * 7
-            yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=names)
-
-    return cells.mapInArrow(run, ", ".join(f"{c} long" for c in names))
-
-
-def verified_passages(docs: DataFrame, candidates: DataFrame, similarity: float, min_words: int) -> DataFrame:
-    """(doc_id, other, start, end) in words for both sides of every verified passage.
-
-    Each document is read once for all passages asked of it; what travels are the 32-bit shingles of the passages.
-    """
+def found_passages(docs: DataFrame, min_words: int, similarity: float) -> DataFrame:
+    """Links (a, b) and places (a, start, end; b is null) of all documents."""
     shortest = min_words - SHINGLE + 1
-    side = lambda own, other, a, b, s: candidates.select(F.col(own).alias("id"), F.struct("a", "b", "n", F.lit(s).alias("side"), F.col(a).alias("from"), F.col(b).alias("to")).alias("ask"))
-    asked = side("a", "b", "i", "j", 0).unionByName(side("b", "a", "k", "m", 1)).groupBy("id").agg(F.collect_list("ask").alias("asks"))
-    schema = pa.schema([("a", pa.int64()), ("b", pa.int64()), ("n", pa.int64()), ("side", pa.int32()), ("at", pa.int64()), ("tokens", pa.binary())])
-
-    def cut(batches):
-        for batch in batches:
-            for part in slices(batch, 2 << 20):
-                rows = []
-                for text, asks in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    tokens = (shingle_hashes(text) >> np.uint64(32)).astype("<u4")
-                    for x in asks:
-                        a, b = max(0, x["from"]), min(len(tokens), x["to"])
-                        rows.append((x["a"], x["b"], x["n"], x["side"], a, tokens[a:b].tobytes()))
-                columns = list(zip(*rows, strict=True)) or [()] * 6
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
-
-    taken = docs.join(asked, F.col("doc_id") == F.col("id")).select("text", "asks").mapInArrow(cut, "a long, b long, n long, side int, at long, tokens binary")
-    one = lambda s: F.max_by(F.struct("at", "tokens"), F.when(F.col("side") == s, 1)).alias(f"s{s}")
-    both = taken.groupBy("a", "b", "n").agg(one(0), one(1)).where("s0 is not null and s1 is not null")
-    both = both.select("a", "b", F.col("s0.at").alias("at0"), F.col("s0.tokens").alias("t0"), F.col("s1.at").alias("at1"), F.col("s1.tokens").alias("t1"))
+    tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    seen = scanned(stash(windows_of(docs, min_words), "windows"), tasks)
+    none = F.lit(None).cast("long")
+    start, end = F.greatest(F.lit(0), F.shiftright("at", 3 * REACH_BITS) - AROUND), F.shiftright("at", 3 * REACH_BITS) + F.least(F.lit(AROUND), F.col("at").bitwiseAND((1 << REACH_BITS) - 1)) + SHINGLE
+    # groups that go on from one task to the next
+    beside = Window.partitionBy("key", "sign").orderBy("a", "at")
+    met = seen.where(F.col("kind") == EDGE).select("a", "at", F.lead("a").over(beside).alias("b"), F.lag("a").over(beside).alias("c"))
+    links = seen.where(F.col("kind") == LINK).select("a", "b").unionByName(met.where("b <> a").select("a", "b"))
+    places = seen.where(F.col("kind") == SPANNED).select("a", "at").unionByName(met.where("b <> a or c <> a").select("a", "at"))
+    ones = seen.where(F.col("kind") == ONE).select("key", "a", "at")
+    sizes = ones.groupBy("key").agg(F.count("*").alias("count"), F.min("a").alias("least"), F.max("a").alias("most")).where("least < most").select("key", "count")
+    rows = stash(surroundings(docs, ones.join(sizes, "key")), "surroundings")
+    found = compared(rows.where("blocks = 1"), tasks, similarity, shortest)
+    many = rows.where("blocks > 1")
+    if not many.isEmpty():
+        found = found.unionByName(compared_in_blocks(many.select("key", "a", "at", "tokens"), similarity, shortest))
+    equal = links.distinct().select("a", "b", none.alias("start"), none.alias("end")).unionByName(places.select("a", none.alias("b"), start.cast("long").alias("start"), end.cast("long").alias("end")))
+    return stash(equal.unionByName(found), "found")
 
-    def check(batches):
-        for batch in batches:
-            for part in slices(batch, 2 << 20):
-                rows = []
-                for a, b, p, left, q, right in zip(*(part.column(i).to_pylist() for i in range(6)), strict=True):
-                    for i, j, k, m in verify(np.frombuffer(left, "<u4"), np.frombuffer(right, "<u4"), similarity, shortest):
-                        rows += [(a, b, p + i, p + j + SHINGLE - 1), (b, a, q + k, q + m + SHINGLE - 1)]
-                columns = list(zip(*rows, strict=True)) or [()] * 4
-                yield pa.RecordBatch.from_arrays([pa.array(c, pa.int64()) for c in columns], names=["doc_id", "other", "start", "end"])
 
-    return both.mapInArrow(check, "doc_id long, other long, start long, end long")
+def passage_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
+    """(a, b), a < b: links that make all documents hang together which share a passage, directly or by others."""
+    found = found_passages(texts(docs, id_col, text_col).where("doc_id is not null"), min_words, similarity)
+    return found.where("b is not null").select("a", "b").distinct()
 
 
 def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
-    """Documents with passages that another document repeats: doc_id, class_id, n_links, others, n_passages,
-    n_repeated_words, spans.
+    """Documents with passages that another document repeats: doc_id, class_id, n_links, n_passages, n_repeated_words,
+    spans.
 
-    ``class_id`` is the smallest id of all documents that hang together by shared passages. ``others`` are the
-    ``n_links`` documents it was compared with and shares a passage with, not all of its class that do. ``spans`` are the
-    merged word ranges, ends excluded.
+    ``class_id`` is the smallest id of all documents that hang together by shared passages. ``n_links`` counts the links
+    of passage_links(). ``spans`` are the merged word ranges (ends excluded) of the passages that were met; where a
+    passage is only similar, those of the documents it was compared with.
     """
-    plain = texts(docs, id_col, text_col).where("doc_id is not null")
-    tasks = int(docs.sparkSession.conf.get("spark.sql.shuffle.partitions"))
-    windows = stash(windows_of(plain, min_words), "windows")
-    candidates = stash(candidate_passages(window_pairs(plain, windows, tasks)), "candidates")
-    found = stash(verified_passages(plain, candidates, similarity, min_words), "passages")
-    classes = components(found.where("doc_id < other").select(F.col("doc_id").alias("a"), F.col("other").alias("b")).distinct())
-    # every document of a class but its smallest has a row
-    roots = classes.select(F.col("v").alias("doc_id"), F.col("root").alias("class_id"))
-    gathered = found.groupBy("doc_id").agg(F.array_sort(F.collect_set("other")).alias("others"), F.collect_set(F.struct("start", "end")).alias("spans"))
-    gathered = gathered.join(roots, "doc_id", "left").select("doc_id", "others", "spans", F.coalesce("class_id", "doc_id").alias("class_id"))
-    schema = pa.schema([("doc_id", pa.int64()), ("class_id", pa.int64()), ("n_links", pa.int64()), ("others", pa.list_(pa.int64())), ("n_passages", pa.int64()), ("n_repeated_words", pa.int64()), ("spans", pa.string())])
+    found = found_passages(texts(docs, id_col, text_col).where("doc_id is not null"), min_words, similarity)
+    edges = stash(found.where("b is not null").select("a", "b").distinct(), "passage-links")
+    roots = components(edges).select(F.col("v").alias("doc_id"), F.col("root").alias("class_id"))
+    ends = edges.select(F.col("a").alias("doc_id")).unionByName(edges.select(F.col("b").alias("doc_id"))).groupBy("doc_id").agg(F.count("*").alias("n_links"))
+    # a place is one of a text's shingles, so a document's places are bounded by its length
+    where = found.where("b is null").groupBy(F.col("a").alias("doc_id")).agg(F.collect_set(F.struct("start", "end")).alias("places"))
+    gathered = ends.join(where, "doc_id", "left").join(roots, "doc_id", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), "n_links", "places")
+    schema = pa.schema([("doc_id", pa.int64()), ("class_id", pa.int64()), ("n_links", pa.int64()), ("n_passages", pa.int64()), ("n_repeated_words", pa.int64()), ("spans", pa.string())])
 
     def tidy(batches):
         for batch in batches:
-            merged = [merge([(x["start"], x["end"]) for x in row]) for row in batch.column(2).to_pylist()]
-            arrays = [batch.column(0), batch.column(3), pa.array([len(x) for x in batch.column(1).to_pylist()], pa.int64()), batch.column(1).cast(schema.field("others").type), pa.array(map(len, merged), pa.int64()), pa.array([sum(b - a for a, b in m) for m in merged], pa.int64()), pa.array([",".join(f"{a}:{b}" for a, b in m) for m in merged], pa.string())]
+            merged = [merge([(x["start"], x["end"]) for x in row or ()]) for row in batch.column(3).to_pylist()]
+            arrays = [*batch.columns[:3], pa.array(map(len, merged), pa.int64()), pa.array([sum(b - a for a, b in m) for m in merged], pa.int64()), pa.array([",".join(f"{a}:{b}" for a, b in m) for m in merged], pa.string())]
             yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
-    return gathered.mapInArrow(tidy, "doc_id long, class_id long, n_links long, others array<long>, n_passages long, n_repeated_words long, spans string")
+    return gathered.mapInArrow(tidy, "doc_id long, class_id long, n_links long, n_passages long, n_repeated_words long, spans string")
 
 
 def passage_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:
     """One row for each document: doc_id, class_id, and what repeated_passages() gives for those with a shared passage;
-    the others are classes of their own. The neighbours are named ``linked_to``."""
+    the others are classes of their own."""
     ids = texts(docs, id_col, text_col).select("doc_id").where("doc_id is not null").distinct()
-    found = repeated_passages(docs, id_col, text_col).withColumnRenamed("others", "linked_to")
-    none = {"n_links": F.lit(0), "linked_to": F.array().cast("array<long>"), "n_passages": F.lit(0), "n_repeated_words": F.lit(0), "spans": F.lit("")}
+    found = repeated_passages(docs, id_col, text_col)
+    none = {"n_links": F.lit(0), "n_passages": F.lit(0), "n_repeated_words": F.lit(0), "spans": F.lit("")}
     return ids.join(found, "doc_id", "left").select("doc_id", F.coalesce("class_id", "doc_id").alias("class_id"), *[F.coalesce(c, v).alias(c) for c, v in none.items()])

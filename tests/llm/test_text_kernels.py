@@ -252,16 +252,42 @@ def test_compact_windows_hold_every_run_once():
     windows = passages.compact_windows(values, 10)
     for i in range(60):
         for j in range(i + 9, 60):
-            holds = [w for w in windows if w[0] <= i <= w[1] <= j <= w[2]]
+            holds = [w for w in windows.tolist() if w[0] <= i <= w[1] <= j <= w[2]]
             assert len(holds) == 1 and values[holds[0][1]] == values[i : j + 1].min()
 
 
+def slow_windows(values, shortest):
+    """The upper part of the Cartesian tree by splitting at the leftmost smallest value again and again."""
+    out, stack = [], [(0, len(values))]
+    while stack:
+        a, b = stack.pop()
+        if b - a >= shortest:
+            c = a + int(np.argmin(values[a:b]))
+            out.append([a, c, b - 1])
+            stack += [(a, c), (c + 1, b)]
+    return sorted(out, key=lambda w: w[1])
+
+
+@settings(max_examples=200, deadline=None)
+@given(st.lists(st.integers(0, 6), max_size=60), st.integers(2, 12))
+def test_compact_windows_with_ties(values, shortest):
+    assert passages.compact_windows(np.array(values, np.uint64), shortest).tolist() == slow_windows(np.array(values), shortest)
+
+
+def test_compact_windows_of_a_repeated_word_take_linear_time():
+    import time
+
+    values = np.zeros(400_000, np.uint64)
+    start = time.process_time()
+    assert len(passages.compact_windows(values, 11)) == 400_000 - 10
+    assert time.process_time() - start < 5
+
+
 def test_pack_round_trip_and_saturation():
-    w = np.array([[0, 5, 9], [100, 100, 100], [0, 1 << 20, 1 << 21]])
-    got = [passages.unpack(int(v)) for v in passages.pack(w)]
-    assert got[:2] == [(5, 0, 9), (100, 100, 100)]
-    c, l, r = got[2]
-    assert c == 1 << 20 and 0 <= l <= c <= r <= 1 << 21
+    w = np.array([[0, 5, 9], [100, 100, 100], [0, 1 << 40, 1 << 41]])
+    l, c, r, behind = passages.unpack(passages.pack(w, (1 << 41) + 1))
+    assert [x.tolist()[:2] for x in (l, c, r)] == [[0, 100], [5, 100], [9, 100]] and behind.tolist() == [63] * 3
+    assert c[2] == 1 << 40 and 0 <= l[2] <= c[2] <= r[2] <= 1 << 41
 
 
 def test_verify_finds_the_common_part():
@@ -377,29 +403,62 @@ def test_edit_counts_follow_recounts():
 
 def test_links_hang_groups_together():
     rng = np.random.default_rng(6)
-    key, doc, sign = np.sort(rng.integers(0, 12, 300)), rng.integers(0, 25, 300), rng.integers(0, 4, 300)
+    key, doc = np.sort(rng.integers(0, 12, 300)), rng.integers(0, 25, 300)
     order = np.lexsort((doc, key))
-    key, doc, sign = key[order], doc[order], sign[order]
-    i, j = passages._link(key, sign, doc)
-    assert (key[i] == key[j]).all() and (doc[i] < doc[j]).all() and len(i) < 4 * 300
+    key, doc = key[order], doc[order]
+    i, j = passages.chained(key, doc)
+    assert (key[i] == key[j]).all() and (doc[i] < doc[j]).all() and len(i) < 2 * 300
     for k in range(12):
         members = sorted(set(doc[key == k].tolist()))
         linked = {(int(doc[a]), int(doc[b])) for a, b in zip(i, j, strict=True) if key[a] == k}
-        assert {(a, b) for a, b in zip(members, members[1:], strict=False)} <= linked
+        assert set(zip(members, members[1:], strict=False)) == linked
 
 
-def test_surroundings_of_a_large_group():
-    """Every pair of rows with an equal or similar passage hangs together, and rows without any stay apart."""
-    rng = np.random.default_rng(3)
-    x = rng.integers(1, 1 << 32, (300, 91)).astype(np.uint32)
+def surroundings_with_passages(n, seed=3):
+    """Rows that share the 11 shingles of their key; some share more."""
+    rng = np.random.default_rng(seed)
+    x = rng.integers(1, 1 << 32, (n, passages.WIDTH)).astype(np.uint32)
     x[:, 40:51] = x[0, 40:51]
-    x[17, 10:60] = x[250, 10:60]
-    x[30, 45:91], x[99, 45:91] = x[200, 45:91], x[200, 45:91]
-    i, j = passages.similar_surroundings(x)
-    assert sorted(zip(i.tolist(), j.tolist(), strict=True)) == [(17, 250), (30, 99), (99, 200)]
-    x[60, 25:65] = x[61, 25:65]  # not equal over 46 shingles, but enough of them
-    i, j = passages.similar_surroundings(x)
-    assert (60, 61) in zip(i.tolist(), j.tolist(), strict=True)
+    x[17, 10:60] = x[25, 10:60]  # equal over 50 shingles
+    x[30, 45:91], x[39, 45:91] = x[20, 45:91], x[20, 45:91]
+    x[6, 25:66] = x[7, 25:66]  # not equal over 46 shingles, but similar
+    x[40:46, 20:70] = x[40, 20:70]  # a passage of several
+    x[46, 22:70] = x[40, 22:70]
+    at = passages.pack(np.tile([95, 100, 105], (n, 1)), 1000)
+    return x, at, [(6, 7), (17, 25), (20, 30, 39), tuple(range(40, 47))]
+
+
+def classes_of(found, n):
+    root = list(range(n))
+    for a, b in zip(found.column("a").to_pylist(), found.column("b").to_pylist(), strict=True):
+        if b is not None:
+            low, high = sorted((root[a], root[b]))
+            root = [low if r == high else r for r in root]
+    return [tuple(i for i in range(n) if root[i] == r) for r in sorted(set(root)) if root.count(r) > 1]
+
+
+@pytest.mark.parametrize("n", [48, 300])
+def test_surroundings_of_a_group(n):
+    """Rows with an equal or similar passage hang together, and rows without any stay apart, in small and large groups."""
+    x, at, want = surroundings_with_passages(n)
+    doc = np.arange(n)
+    large = passages.compare_large(doc, at, x, 0.8, 46)
+    assert classes_of(large, n) == want
+    assert classes_of(passages.compare_small(np.zeros(n, np.int64), doc, at, x, 0.8, 46), n) == want if n <= passages.GROUP else True
+    places = {r["a"]: (r["start"], r["end"]) for r in large.to_pylist() if r["b"] is None}
+    assert set(places) == {i for w in want for i in w} and places[17] == (100 - 45 + 10, 100 - 45 + 60 + 4)
+
+
+def test_rows_that_are_alike_share_the_links_of_one():
+    """Two frequent lines make equal masks that aren't similar themselves; a row similar to one is similar to all."""
+    rng = np.random.default_rng(4)
+    x = rng.integers(1, 1 << 32, (60, passages.WIDTH)).astype(np.uint32)
+    line = rng.integers(1, 1 << 32, passages.WIDTH).astype(np.uint32)
+    x[:, 20:61] = line[20:61]
+    at = passages.pack(np.tile([95, 100, 105], (60, 1)), 1000)
+    assert classes_of(passages.compare_large(np.arange(60), at, x, 0.8, 46), 60) == [tuple(range(60))]
+    x[:, 35:38] = rng.integers(1, 1 << 32, (60, 3))
+    assert classes_of(passages.compare_large(np.arange(60), at, x, 0.8, 46), 60) == []
 
 
 def brute_similar(a, b, shortest=46, similarity=0.8):

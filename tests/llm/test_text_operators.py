@@ -142,7 +142,8 @@ def test_bpe(docs):
 def test_passages(docs):
     got = {r["doc_id"]: r for r in passages.repeated_passages(docs).collect()}
     assert set(got) == {5, 6, 7} and got[5]["n_repeated_words"] >= 80
-    assert all(set(r["others"]) <= {5, 6, 7} for r in got.values())
+    assert {r["class_id"] for r in got.values()} == {5} and all(r["n_links"] > 0 for r in got.values())
+    assert {tuple(r) for r in passages.passage_links(docs).collect()} <= {(5, 6), (5, 7), (6, 7)}
     assert passages.repeated_passages(empty(docs)).count() == 0
 
 
@@ -265,11 +266,46 @@ def recombined(seed=5, half=60):
     return [(i, f"{fresh(30)} {one} {rare[i % half]} {two} {fresh(30)}") for i in range(2 * half)]
 
 
-@pytest.mark.parametrize("group", [48, 1000])
-def test_rare_passages_behind_a_frequent_line(spark, monkeypatch, group):
+def links_of(spark, rows_):
+    return sorted(tuple(r) for r in passages.passage_links(spark.createDataFrame(rows_, "doc_id long, text string")).collect())
+
+
+@pytest.mark.parametrize(("group", "block"), [(48, 16_384), (1000, 16_384), (48, 50)])
+def test_rare_passages_behind_a_frequent_line(spark, monkeypatch, group, block):
+    """In groups that are compared as they are, masked in one task, and masked by all tasks."""
     monkeypatch.setattr(passages, "GROUP", group)
-    got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(recombined(), "doc_id long, text string")).collect()}
-    assert got == {i: [(i + 60) % 120] for i in range(120)}
+    monkeypatch.setattr(passages, "BLOCK", block)
+    assert links_of(spark, recombined()) == [(i, i + 60) for i in range(60)]
+
+
+def around_a_line(pairs=40, others=300, seed=12):
+    """Pairs that share a passage of 60 words in which stands a line of 25 words that many others hold."""
+    rng = np.random.default_rng(seed)
+    fresh = lambda n: " ".join(f"x{v}" for v in rng.integers(0, 1 << 40, n))
+    line = fresh(25)
+    rows_ = [(1000 + i, f"{fresh(40)} {line} {fresh(40)}") for i in range(others)]
+    for k in range(pairs):
+        left = int(rng.integers(0, 36))
+        passage = f"{fresh(left)} {line} {fresh(35 - left)}"
+        rows_ += [(2 * k, f"{fresh(40)} {passage} {fresh(40)}"), (2 * k + 1, f"{fresh(40)} {passage} {fresh(40)}")]
+    return rows_
+
+
+@pytest.mark.parametrize("block", [16_384, 60])
+def test_equal_passages_that_hold_a_frequent_line(spark, monkeypatch, block):
+    monkeypatch.setattr(passages, "BLOCK", block)
+    assert links_of(spark, around_a_line()) == [(2 * k, 2 * k + 1) for k in range(40)]
+
+
+@pytest.mark.parametrize("block", [16_384, 50])
+def test_one_passage_in_many_surroundings(spark, monkeypatch, block):
+    monkeypatch.setattr(passages, "BLOCK", block)
+    rng = np.random.default_rng(13)
+    fresh = lambda n: " ".join(f"x{v}" for v in rng.integers(0, 1 << 40, n))
+    shared = fresh(55)
+    some = spark.createDataFrame([(i, f"{fresh(50)} {shared} {fresh(50)}") for i in range(200)], "doc_id long, text string")
+    got = passages.passage_classes(some).collect()
+    assert {r["class_id"] for r in got} == {0} and all(r["spans"] == "50:105" for r in got)
 
 
 def near_pairs(seed=11, count=150):
@@ -289,8 +325,7 @@ def near_pairs(seed=11, count=150):
 
 def test_near_passages_are_all_found(spark):
     rows_ = near_pairs()
-    got = {r["doc_id"]: r["others"] for r in passages.repeated_passages(spark.createDataFrame(rows_, "doc_id long, text string")).collect()}
-    assert got == {i: [i ^ 1] for i, _ in rows_}
+    assert links_of(spark, rows_) == [(i, i ^ 1) for i, _ in rows_ if i % 2 == 0]
 
 
 def test_passage_classes(spark, docs):
@@ -301,6 +336,6 @@ def test_passage_classes(spark, docs):
     some = spark.createDataFrame([(i, f"{fresh(50)} {shared if i % 3 else fresh(60)} {fresh(50)}") for i in range(90)], "doc_id long, text string")
     got = {r["doc_id"]: r for r in passages.passage_classes(some).collect()}
     assert {i: r["class_id"] for i, r in got.items()} == {i: 1 if i % 3 else i for i in range(90)}
-    assert all((r["n_links"] > 0) == bool(i % 3) and r["n_links"] == len(r["linked_to"]) for i, r in got.items())
+    assert all((r["n_links"] > 0) == bool(i % 3) for i, r in got.items())
     assert {r["doc_id"]: r["class_id"] for r in passages.passage_classes(docs).collect()} == {i: min(i, 5) if i in (5, 6, 7) else i for i in range(1, 10)}
     assert passages.passage_classes(empty(docs)).count() == 0
