@@ -1,6 +1,12 @@
 """From raw documents to token ids in five stages.
 
-Each stage reads what the one before it has kept, as Parquet; all but the last return the columns of documents.
+Each stage reads what the one before it has kept, as Parquet; all but the last return the columns of documents, whatever
+these are besides ``doc_id`` and ``text``.
+
+Null and empty texts are scored and fingerprinted as empty; those that stay come out with no tokens. Rows without an id
+are never duplicates of another and stay. Of repeated rows, and of rows that share an id and link, one stays; rows that
+share an id and differ stay both. Very long texts go through whole. A score of one half is kept. Empty tables give an
+empty result, and without labels every score is one half.
 """
 
 from __future__ import annotations
@@ -14,27 +20,25 @@ from terrajoin.llm.line_quality import good_documents
 from terrajoin.llm.pii import mask_documents
 from terrajoin.llm.simhash import one_of_each
 
-COLUMNS = ("doc_id", "text", "lang", "source", "n_chars")
-
 
 def quality(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents whose lines are good on the whole stay."""
-    return good_documents(docs.select(*COLUMNS), table(spark, sf_dir, "labels"))
+    return good_documents(docs, table(spark, sf_dir, "labels"))
 
 
 def near_duplicates(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of linked fingerprints stays."""
-    return one_of_each(docs.select(*COLUMNS))
+    return one_of_each(docs)
 
 
 def decontamination(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Documents of which a twentieth or more is benchmark text go."""
-    return clean_documents(docs.select(*COLUMNS), table(spark, sf_dir, "benchmark"))
+    return clean_documents(docs, table(spark, sf_dir, "benchmark"))
 
 
 def personal_data(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Personal data are replaced by their kind."""
-    return mask_documents(docs.select(*COLUMNS))
+    return mask_documents(docs)
 
 
 def tokens(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -6,14 +6,16 @@ next state. A place is certain once every token that may still grow, and the nex
 reached through it, so the lookahead never exceeds the longest token. States and transitions are made when first
 needed. A token may follow another exactly if merging the bytes of the two gives those two again.
 
-Nulls and empty texts have no tokens. Repeated rows are encoded each. An empty table gives an empty result. Very long
-texts are split into matches of the pattern one after another. Other columns are ignored.
+Decoding goes through an automaton over UTF-8 bytes whose state is carried from chunk to chunk of ids.
+
+Nulls and empty texts have no tokens. Repeated rows are encoded each. Of merges of equal rank the leftmost goes first. An
+empty table gives an empty result. Very long texts are split into matches of the pattern one after another. Other columns
+are ignored.
 """
 
 from __future__ import annotations
 
 import base64
-import codecs
 import hashlib
 import struct
 from collections.abc import Iterable, Iterator
@@ -23,7 +25,7 @@ import regex
 from pyspark.sql import DataFrame
 
 from .chunks import HASHED, WordTable, gather, word_places
-from .common import calm_gc, map_docs, texts
+from .common import held, map_docs, texts
 
 #: Fixed pattern for which chunks are known to be independent, and white space that doesn't part chunks.
 CHUNKED = r"""'s|'t|'re|'ve|'m|'ll|'d| ?\p{L}+| ?\p{N}+| ?[^\s\p{L}\p{N}]+|\s+(?!\S)|\s+"""
@@ -62,7 +64,7 @@ class State:
 class Transducer:
     """Encoder of pieces by ``ranks``; at most ``max_states`` states and ``max_pieces`` whole pieces are remembered."""
 
-    def __init__(self, ranks: dict[bytes, int], max_states: int = 40_000, max_pieces: int = 150_000):
+    def __init__(self, ranks: dict[bytes, int], max_states: int = 25_000, max_pieces: int = 50_000):
         self.ranks, self.max_states, self.max_pieces = ranks, max_states, max_pieces
         self.prefixes = {t[:i] for t in ranks for i in range(1, len(t))}
         self.pairs: dict[tuple[bytes, bytes], bool] = {}
@@ -79,7 +81,7 @@ class Transducer:
                 ok = self.alone[right] = merge_bytes(right, self.ranks) == [right]
             return ok
         if (ok := self.pairs.get((left, right))) is None:
-            if len(self.pairs) > 400_000:
+            if len(self.pairs) > 150_000:
                 self.pairs.clear()
             ok = self.pairs[left, right] = self._apart(left, right)
         return ok
@@ -216,7 +218,7 @@ class Codec:
     white space beyond ASCII could run on into the next one; texts that have any are split as a whole.
     """
 
-    def __init__(self, ranks_path: str, pattern: str, most: int = 3_000_000):
+    def __init__(self, ranks_path: str, pattern: str, most: int = 1_000_000):
         self.ranks = read_ranks(ranks_path)
         self.split = regex.compile(pattern).findall
         self.fst = Transducer(self.ranks)
@@ -271,28 +273,113 @@ class Codec:
         for (k, _), i, j in zip(some, a.tolist(), b.tolist(), strict=True):
             out[k] = ids[i:j].tobytes()
 
-    def decode_bytes(self, ids: bytes) -> bytes:
-        table = self.table
-        return b"".join([table[i] for i in memoryview(ids).cast("I")])
+    def decode(self, ids: bytes) -> bytes:
+        """Bytes of packed ids, read through the automaton in chunks as a stream would."""
+        decoder = StreamDecoder(self.table)
+        numbers = memoryview(ids).cast("I")
+        return b"".join([decoder.feed(numbers[k : k + 4096]) for k in range(0, len(numbers), 4096)] + [decoder.finish()])
 
     def decode_stream(self, chunks: Iterable[Iterable[int]]) -> Iterator[str]:
-        """Text of chunks of ids as they come. A character is given out with its last byte; until then the UTF-8
-        automaton holds its first ones. Bytes that can't be UTF-8 become U+FFFD."""
-        automaton = codecs.getincrementaldecoder("utf-8")("replace")
+        """Text of chunks of ids as they come; a character is given out with its last byte."""
+        decoder = StreamDecoder(self.table)
         for chunk in chunks:
-            yield automaton.decode(b"".join(self.table[i] for i in chunk))
-        yield automaton.decode(b"", final=True)
+            yield decoder.feed(chunk).decode()
+        yield decoder.finish().decode()
+
+
+def utf8_table() -> tuple[list[bytes], int]:
+    """Transitions of an automaton over UTF-8 bytes as 256 next states for each state. State 0 lies between characters,
+    1, 2 and 3 wait for as many trailing bytes, the others for the first trailing byte where its range is narrower; the
+    last state is the error."""
+    error = 8
+    table = [[error] * 256 for _ in range(8)]
+    trailing = range(0x80, 0xC0)
+    for byte in range(0x80):
+        table[0][byte] = 0
+    for first, state in ((range(0xC2, 0xE0), 1), (range(0xE1, 0xF0), 2), (range(0xF1, 0xF4), 3)):
+        for byte in first:
+            table[0][byte] = state
+    for state in (1, 2, 3):
+        for byte in trailing:
+            table[state][byte] = state - 1
+    # first byte, range of the second, state after it: no overlong forms, no surrogates, nothing beyond the last code point
+    for state, (first, second, after) in enumerate(((0xE0, range(0xA0, 0xC0), 1), (0xED, range(0x80, 0xA0), 1), (0xF0, range(0x90, 0xC0), 2), (0xF4, range(0x80, 0x90), 2)), 4):
+        table[0][first] = state
+        for byte in second:
+            table[state][byte] = after
+    return [bytes(row) for row in table], error
+
+
+UTF8, UTF8_ERROR = utf8_table()
+
+
+class StreamDecoder:
+    """Ids to bytes that end between characters, as they come. The state of the automaton, and the bytes of the character
+    it is in, go from chunk to chunk. Bytes that can't be UTF-8 become U+FFFD.
+
+    Most tokens are whole characters on their own; from state 0 to state 0 they pass without a step for each byte.
+    """
 
+    REPLACEMENT = "\ufffd".encode()
 
-_codecs: dict = {}
+    def __init__(self, table: dict[int, bytes]):
+        self.table, self.state, self.begun = table, 0, b""
+        self.whole: dict[int, bytes] = {}
+
+    def _passes(self, token: bytes) -> bool:
+        state = 0
+        for byte in token:
+            state = UTF8[state][byte]
+            if state == UTF8_ERROR:
+                return False
+        return state == 0
+
+    def feed(self, ids: Iterable[int]) -> bytes:
+        table, whole, out = self.table, self.whole, []
+        for i in ids:
+            if not self.state:
+                known = whole.get(i)
+                if known is None:
+                    token = table[i]
+                    known = whole[i] = token if self._passes(token) else b""
+                if known:
+                    out.append(known)
+                    continue
+            out.append(self._step(table[i]))
+        return b"".join(out)
+
+    def _step(self, token: bytes) -> bytes:
+        """Byte by byte, in and between characters."""
+        out = bytearray()
+        for byte in token:
+            after = UTF8[self.state][byte]
+            if after == UTF8_ERROR:
+                if self.begun:
+                    out += self.REPLACEMENT
+                    self.begun = b""
+                after = UTF8[0][byte]
+                if after == UTF8_ERROR:
+                    out += self.REPLACEMENT
+                    self.state = 0
+                    continue
+            self.state = after
+            if after:
+                self.begun += bytes((byte,))
+            else:
+                out += self.begun
+                out.append(byte)
+                self.begun = b""
+        return bytes(out)
+
+    def finish(self) -> bytes:
+        out = self.REPLACEMENT if self.begun else b""
+        self.state, self.begun = 0, b""
+        return out
 
 
 def codec(ranks_path: str, pattern: str) -> Codec:
-    """The process's codec; its caches serve all tasks that run in it."""
-    if (ranks_path, pattern) not in _codecs:
-        calm_gc()
-        _codecs[ranks_path, pattern] = Codec(ranks_path, pattern)
-    return _codecs[ranks_path, pattern]
+    """The worker's codec; its caches serve all tasks of a stage that run in it."""
+    return held(("codec", ranks_path, pattern), lambda: Codec(ranks_path, pattern))
 
 
 def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, id_col: str = "doc_id", text_col: str = "text", with_ids: bool = False) -> DataFrame:
@@ -304,7 +391,7 @@ def encode_documents(docs: DataFrame, ranks_path: str, pattern: str, id_col: str
         for packed in c.encode_all(whole):
             out["n_tokens"].append(len(packed) // 4)
             out["ids_sha256"].append(hashlib.sha256(packed).hexdigest())
-            out["decoded_sha256"].append(hashlib.sha256(c.decode_bytes(packed)).hexdigest())
+            out["decoded_sha256"].append(hashlib.sha256(c.decode(packed)).hexdigest())
             if with_ids:
                 out["ids"].append(packed)
         return out

@@ -2,6 +2,8 @@
 
 from __future__ import annotations
 
+import contextlib
+import ctypes
 import gc
 import tempfile
 import uuid
@@ -30,10 +32,11 @@ def map_docs(df: DataFrame, kernel: Callable[[list, list], dict[str, list]], sch
     arrow = _arrow_schema(df.sparkSession, schema)
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch):
-                out = kernel(part.column(0).to_pylist(), part.column(1).to_pylist())
-                yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
+        with task_memory():
+            for batch in batches:
+                for part in slices(batch):
+                    out = kernel(part.column(0).to_pylist(), part.column(1).to_pylist())
+                    yield pa.RecordBatch.from_arrays([pa.array(out[f.name], type=f.type) for f in arrow], schema=arrow)
 
     return df.mapInArrow(run, schema)
 
@@ -42,14 +45,15 @@ def map_rows(df: DataFrame, change: Callable[[pa.RecordBatch], pa.RecordBatch])
     """Filter or change whole rows in place, all columns carried along; nothing is shuffled."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for part in slices(batch):
-                yield change(part)
+        with task_memory():
+            for batch in batches:
+                for part in slices(batch):
+                    yield change(part)
 
     return df.mapInArrow(run, df.schema)
 
 
-def slices(batch: pa.RecordBatch, max_bytes: int = 8 << 20) -> Iterator[pa.RecordBatch]:
+def slices(batch: pa.RecordBatch, max_bytes: int = 4 << 20) -> Iterator[pa.RecordBatch]:
     """Pieces of a batch with a bounded number of bytes (one row at least), so Python objects stay small."""
     rows = batch.num_rows
     if not rows:
@@ -68,10 +72,16 @@ def _arrow_schema(spark: SparkSession, schema: str) -> pa.Schema:
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The folder that driver and executors share: the session's checkpoint folder, or a new one where none is set."""
+    """The folder that driver and executors share: the session's checkpoint folder. Where none is set a new one of this
+    machine serves, if all tasks run on it; on a cluster that is an error."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shared-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None:
+            if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+                raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+            folder = tempfile.mkdtemp(prefix="shared-")
+        sc.setCheckpointDir(folder)
     return sc.getCheckpointDir()
 
 
@@ -92,7 +102,38 @@ def stash(df: DataFrame, name: str) -> DataFrame:
     return spark.read.schema(schema).parquet(path)
 
 
-def calm_gc() -> None:
-    """Many small objects that hold no cycles are made and kept; without this the collector walks them again and again."""
-    gc.freeze()
-    gc.set_threshold(1_000_000, 50, 1000)
+#: What this worker keeps from task to task: one object, with its name.
+_held: dict = {}
+
+
+def held(name: tuple, make: Callable[[], object]) -> object:
+    """The worker's object of this name, made if it has another one or none. Only the last is kept, so a worker that goes
+    on to the next stage has the caches of one stage and not of all."""
+    if name not in _held:
+        _held.clear()
+        _held[name] = make()
+    used.add(name)
+    return _held[name]
+
+
+#: Names asked for by the task that runs.
+used: set = set()
+
+
+@contextlib.contextmanager
+def task_memory() -> Iterator[None]:
+    """For one task: objects of other tasks that this one didn't ask for go at its end, with the memory that Arrow and the
+    allocator hold back. Many small objects without cycles are made, so the collector looks at them less often meanwhile."""
+    before = gc.get_threshold()
+    gc.set_threshold(100_000, 20, 100)
+    used.clear()
+    try:
+        yield
+    finally:
+        gc.set_threshold(*before)
+        for name in [n for n in _held if n not in used]:
+            del _held[name]
+        gc.collect(0)
+        pa.default_memory_pool().release_unused()
+        with contextlib.suppress(AttributeError, OSError):
+            ctypes.CDLL(None).malloc_trim(0)

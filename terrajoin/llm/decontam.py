@@ -4,8 +4,10 @@ Every run of 13 words of a benchmark item (or the whole item, if shorter) is a p
 shift: how far the search may move on when the block ends at the present place without skipping an occurrence.
 Where the shift is zero, the block's bucket of patterns is compared word by word.
 
-Null texts and texts without words are never hit. Items without words give no pattern; equal patterns of several
-items are kept once with all their items. An empty benchmark hits nothing. Other columns are ignored.
+Null texts and texts without words are never hit. Items without words give no pattern, nor do rows of the benchmark
+without an item id, since nothing could name them. Equal patterns of several items are kept once with all their items.
+Repeated rows are searched each. Very long texts are searched whole, very long items are cut to overlapping pieces. An
+empty benchmark hits nothing. Other columns are ignored, or carried along whatever their names.
 """
 
 from __future__ import annotations
@@ -13,14 +15,16 @@ from __future__ import annotations
 from collections import defaultdict
 
 import pyarrow as pa
-from pyspark.sql import DataFrame
+import xxhash
+from pyspark.sql import Column, DataFrame
 from pyspark.sql import functions as F
 
-from .common import slices, texts
+from .common import held, slices, task_memory, texts
 
 WINDOW = 13
-#: Patterns searched in one pass over the documents; a larger benchmark takes several passes.
-BLOCK_ITEMS = 20_000
+#: Words of the benchmark searched in one pass over the documents, some 600 bytes each in a worker; a larger benchmark
+#: takes several passes. Words of a piece of an item.
+BLOCK_WORDS, PIECE_WORDS = 100_000, 5_000
 
 _FOLD = bytes(
     c + 32 if 65 <= c <= 90 else c if c >= 128 or 48 <= c <= 57 or 97 <= c <= 122 else 32 for c in range(256)
@@ -99,66 +103,93 @@ def contamination(
     text_col: str = "text",
     item_col: str = "item_id",
     item_text: str = "text",
-    block_items: int = BLOCK_ITEMS,
+    block_words: int = BLOCK_WORDS,
 ) -> DataFrame:
     """Per document the words hit by benchmark windows, the items concerned and the verdict.
 
-    The benchmark is counted first. Up to ``block_items`` items travel with the search; a larger benchmark is cut into
-    blocks of about that many, and each document passes through one search after another. Nothing is shuffled.
+    The words of the benchmark are counted first. Up to ``block_words`` of them travel with the search; a larger benchmark
+    is cut into blocks of about that many, and each document passes through one search after another. Nothing is shuffled.
     """
-    found = _hits(texts(docs, id_col, text_col), benchmark.select(F.col(f"`{item_col}`").alias("item_id"), F.col(f"`{item_text}`").alias("text")), block_items)
+    found, (spans, names, n_words, n_hit) = _hits(texts(docs, id_col, text_col), benchmark.select(F.col(f"`{item_col}`").alias("item_id"), F.col(f"`{item_text}`").alias("text")), block_words)
     return found.select(
         "doc_id",
-        F.col("__n_words").alias("n_words"),
-        F.col("__n_hit").alias("n_hit"),
-        F.size("__items").cast("long").alias("n_items"),
-        F.sha2(F.concat_ws(",", "__items"), 256).alias("items_sha256"),
-        F.expr(CONTAMINATED).alias("contaminated"),
-        F.col("__spans").alias("spans"),
-        F.col("__items").alias("items"),
+        F.col(n_words).alias("n_words"),
+        F.col(n_hit).alias("n_hit"),
+        F.size(names).cast("long").alias("n_items"),
+        F.sha2(F.concat_ws(",", names), 256).alias("items_sha256"),
+        contaminated(n_words, n_hit).alias("contaminated"),
+        F.col(spans).alias("spans"),
+        F.col(names).alias("items"),
     )
 
 
-def clean_documents(docs: DataFrame, benchmark: DataFrame, block_items: int = BLOCK_ITEMS) -> DataFrame:
+def clean_documents(docs: DataFrame, benchmark: DataFrame, block_words: int = BLOCK_WORDS) -> DataFrame:
     """The documents that aren't contaminated, with all their columns."""
-    return _hits(docs, benchmark, block_items).where(f"not ({CONTAMINATED})").select(docs.columns)
+    found, (_, _, n_words, n_hit) = _hits(docs, benchmark, block_words)
+    return found.where(~contaminated(n_words, n_hit)).select(*[F.col(f"`{c}`") for c in docs.columns])
 
 
-CONTAMINATED = "__n_hit > 0 and 20 * __n_hit >= __n_words"
-FOUND = pa.schema([("__spans", pa.list_(pa.int32())), ("__items", pa.list_(pa.string())), ("__n_words", pa.int64()), ("__n_hit", pa.int64())])
+def contaminated(n_words: str, n_hit: str) -> Column:
+    """A twentieth of the words or more are benchmark text."""
+    return (F.col(n_hit) > 0) & (20 * F.col(n_hit) >= F.col(n_words))
 
 
-def _hits(docs: DataFrame, benchmark: DataFrame, block_items: int) -> DataFrame:
-    """The rows with the words hit and the items concerned; one search for each block of items."""
-    items = benchmark.select(F.col("item_id").cast("string").alias("item"), "text").where("item is not null and text is not null")
-    blocks = max(1, -(-items.count() // block_items))
+FOUND = pa.schema([("spans", pa.list_(pa.int32())), ("items", pa.list_(pa.string())), ("n_words", pa.int64()), ("n_hit", pa.int64())])
+
+
+def pieces_of(benchmark: DataFrame) -> DataFrame:
+    """(item, text, n_words): the benchmark's items, long ones in pieces that overlap by a window less one word."""
+
+    def run(batches):
+        for batch in batches:
+            rows = []
+            for item, text in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist(), strict=True):
+                words = words_of(text)
+                for at in range(0, max(1, len(words) - WINDOW + 1) if words else 0, PIECE_WORDS):
+                    some = words[at : at + PIECE_WORDS + WINDOW - 1]
+                    rows.append((item, b" ".join(some).decode(), len(some)))
+            columns = list(zip(*rows, strict=True)) or [()] * 3
+            yield pa.RecordBatch.from_arrays([pa.array(c, t) for c, t in zip(columns, (pa.string(), pa.string(), pa.int64()), strict=True)], names=["item", "text", "n_words"])
+
+    items = benchmark.select(F.col("item_id").cast("string").alias("item"), F.col("text").cast("string").alias("text"))
+    return items.where("item is not null and text is not null").mapInArrow(run, "item string, text string, n_words long")
+
+
+def _hits(docs: DataFrame, benchmark: DataFrame, block_words: int) -> tuple[DataFrame, list[str]]:
+    """The rows with the words hit and the items concerned, under names that no column has; one search for each block."""
+    pieces = pieces_of(benchmark)
+    blocks = max(1, -(-(pieces.agg(F.sum("n_words")).first()[0] or 0) // block_words))
+    names = [next(n for n in (c + "_" * k for k in range(len(docs.columns) + 1)) if n not in docs.columns) for c in FOUND.names]
     at = docs.columns.index("text")
-    found = docs.select(*docs.columns, *[F.expr(f"cast(null as {k})").alias(c) for c, k in zip(FOUND.names, ("array<int>", "array<string>", "long", "long"), strict=True)])
+    kinds = ("array<int>", "array<string>", "long", "long")
+    found = docs.select(*[F.col(f"`{c}`") for c in docs.columns], *[F.expr(f"cast(null as {k})").alias(c) for c, k in zip(names, kinds, strict=True)])
     for k in range(blocks):
-        part = items.where(F.pmod(F.xxhash64("item"), F.lit(blocks)) == k) if blocks > 1 else items
-        found = _search(found, at, patterns_of([tuple(r) for r in part.collect()]))
-    return found
+        part = pieces.where(F.pmod(F.xxhash64("item", "text"), F.lit(blocks)) == k) if blocks > 1 else pieces
+        found = _search(found, at, [tuple(r) for r in part.select("item", "text").distinct().collect()])
+    return found, names
 
 
-def _search(found: DataFrame, at: int, patterns: dict) -> DataFrame:
-    """Add the hits of one block of patterns to those known; all other columns are carried along."""
+def _search(found: DataFrame, at: int, items: list[tuple[str, str]]) -> DataFrame:
+    """Add the hits of one block of items to those known; all other columns are carried along."""
+    name = ("benchmark", xxhash.xxh128_hexdigest(repr(sorted(items))))
 
     def run(batches):
-        search = WuManber(patterns)
-        for batch in batches:
-            for part in slices(batch):
-                out: list = [[], [], [], []]
-                for text, old, known in zip(part.column(at).to_pylist(), *(part.column(i).to_pylist() for i in (-4, -3)), strict=True):
-                    words, old = words_of(text), old or []
-                    spans, items = list(zip(old[::2], old[1::2], strict=True)), set(known or ())
-                    for a, b, p in search.search(words):
-                        spans.append((a, b))
-                        items.update(patterns[p])
-                    spans = merge(spans)
-                    row = [x for s in spans for x in s], sorted(items), len(words), sum(b - a for a, b in spans)
-                    for column, value in zip(out, row, strict=True):
-                        column.append(value)
-                made = [pa.array(c, f.type) for c, f in zip(out, FOUND, strict=True)]
-                yield pa.RecordBatch.from_arrays([*part.columns[:-4], *made], names=part.schema.names)
+        with task_memory():
+            search = held(name, lambda: WuManber(patterns_of(items)))
+            for batch in batches:
+                for part in slices(batch):
+                    out: list = [[], [], [], []]
+                    for text, old, known in zip(part.column(at).to_pylist(), *(part.column(i).to_pylist() for i in (-4, -3)), strict=True):
+                        words, old = words_of(text), old or []
+                        spans, items_ = list(zip(old[::2], old[1::2], strict=True)), set(known or ())
+                        for a, b, p in search.search(words):
+                            spans.append((a, b))
+                            items_.update(search.patterns[p])
+                        spans = merge(spans)
+                        row = [x for s in spans for x in s], sorted(items_), len(words), sum(b - a for a, b in spans)
+                        for column, value in zip(out, row, strict=True):
+                            column.append(value)
+                    made = [pa.array(c, f.type) for c, f in zip(out, FOUND, strict=True)]
+                    yield pa.RecordBatch.from_arrays([*part.columns[:-4], *made], names=part.schema.names)
 
     return found.mapInArrow(run, found.schema)

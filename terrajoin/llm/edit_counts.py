@@ -5,8 +5,9 @@ inner nodes the sums. An edit is located by descending over the sums. Splitting
 edit, since a match of the pattern depends on the text up to two characters behind it, and ends as soon as a new boundary
 falls on an old one behind the edit; from there on the old pre-tokens hold. Only what lies between is encoded again.
 
-Nulls and empty texts have no tokens and no edits. Repeated rows are counted each. An empty table gives an empty result.
-Other columns are ignored.
+Nulls and empty texts have no tokens and no edits. Repeated rows are counted each. Of edits that overlap the one that
+begins first counts, of those the one that ends first. Very long texts are one tree; an edit takes time with the logarithm
+of its size. An empty table gives an empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -16,7 +17,7 @@ from collections.abc import Iterable
 import regex
 from pyspark.sql import DataFrame
 
-from .common import calm_gc, map_docs, texts
+from .common import held, map_docs, texts
 from .pii import base_spans
 
 LEAF = 64
@@ -26,7 +27,7 @@ SCHEMA = "doc_id long, n_tokens_before long, n_edits long, n_pretokens long, n_r
 class PieceCounter:
     """Number of tokens of a pre-token, remembered for ``most`` pre-tokens of two generations."""
 
-    def __init__(self, ranks_path: str, pattern: str, most: int = 250_000):
+    def __init__(self, ranks_path: str, pattern: str, most: int = 150_000):
         import tiktoken
 
         from .bpe import read_ranks
@@ -106,11 +107,18 @@ class CountedText:
             self.tokens[k] = self.tokens[2 * k] + self.tokens[2 * k + 1]
 
     def _step(self, leaf: int, by: int) -> int | None:
-        """The next leaf with pre-tokens in a direction."""
-        leaf += by
-        while 0 <= leaf < self.base and not self.pieces[leaf]:
-            leaf += by
-        return leaf if 0 <= leaf < self.base else None
+        """The next leaf with pre-tokens in a direction: up to the first subtree on that side with text, and down in it."""
+        k, side = leaf + self.base, int(by > 0)
+        while k > 1 and (k % 2 == side or not self.chars[k ^ 1]):
+            k //= 2
+        if k <= 1:
+            return None
+        k ^= 1
+        while k < self.base:
+            k = 2 * k + 1 - side
+            if not self.chars[k]:
+                k ^= 1
+        return k - self.base
 
     def edit(self, start: int, end: int, new: str) -> None:
         """Replace the characters from ``start`` to ``end``."""
@@ -179,10 +187,11 @@ class CountedText:
             self.counts[first][i:end_j] = counts
         else:
             self.pieces[first][i:], self.counts[first][i:] = made, counts
-            for k in range(first + 1, end_leaf):
-                if self.pieces[k]:
-                    self.pieces[k], self.counts[k] = [], []
-                    self._update(k)
+            k = self._step(first, 1)
+            while k is not None and k < end_leaf:
+                self.pieces[k], self.counts[k] = [], []
+                self._update(k)
+                k = self._step(first, 1)
             del self.pieces[end_leaf][:end_j], self.counts[end_leaf][:end_j]
             self._update(end_leaf)
         self._update(first)
@@ -217,14 +226,9 @@ def apply_edits(text: str, edits: Iterable[tuple[int, int, str]]) -> str:
     return "".join(out) + text[at:]
 
 
-_counters: dict = {}
-
-
 def counter(ranks_path: str, pattern: str) -> PieceCounter:
-    if (ranks_path, pattern) not in _counters:
-        calm_gc()
-        _counters[ranks_path, pattern] = PieceCounter(ranks_path, pattern)
-    return _counters[ranks_path, pattern]
+    """The worker's counter of pre-tokens."""
+    return held(("counter", ranks_path, pattern), lambda: PieceCounter(ranks_path, pattern))
 
 
 def edit_counts(docs: DataFrame, ranks_path: str, pattern: str, edits=cleanup_edits, id_col: str = "doc_id", text_col: str = "text") -> DataFrame:

@@ -1,20 +1,24 @@
 """Main text of web pages by a minimum cut.
 
-The page's text blocks are the vertices. A linear classifier over tags, class names, links and wording gives each block
-a cost for being called content and one for being called boilerplate; these are the capacities to the two terminals.
-Blocks that follow each other, and blocks with the same parent, are tied by smoothness edges that weaken with their
-distance in the tree and across named regions. The minimum cut is the cheapest labelling.
+The page's text blocks and its named regions (elements whose tag or class says what they hold) are the vertices. For
+blocks a linear classifier over links, length, headings and wording gives a cost for being called content and one for
+being called boilerplate, for regions their names do; these are the capacities to the two terminals. A block is tied to
+the region around it, the stronger the clearer that is, and to the block before it and the last one with the same
+parent, weaker with the distance in the tree and across regions. The minimum cut is the cheapest labelling: it overrules
+the classifier on blocks that their surroundings speak against.
 
 Null and empty pages give an empty text. Broken markup (open or stray tags, cut ends) is read as browsers do in the
-main: an open paragraph ends where a block begins, a stray end tag is dropped. Nothing is capped. Repeated rows are
-extracted each. An empty table gives an empty result. Other columns are ignored.
+main: an open paragraph ends where a block begins, a stray end tag is dropped. Nothing is capped; time and memory follow
+the size of a page, however deeply it is nested. A vertex on which both labels cost the same is boilerplate. Repeated rows
+are extracted each. An empty table gives an empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
 
 import html
 import re
-from collections import deque
+from bisect import bisect_left
+from collections import Counter, deque
 
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
@@ -38,13 +42,34 @@ BOILERPLATE_NAMES = frozenset(
     "popup modal overlay widget widgets legal copyright disclaimer tags tagcloud toolbar skip".split()
 )
 TIE, PARENT_TIE, ACROSS = 0.8, 0.4, 0.1
+#: How much surer a region's name is of the region than of a block in it: no number of blocks outweighs it.
+REGION = 1e6
 
 
 class Block:
-    __slots__ = ("heading", "hint", "linked", "parent", "path", "region", "text")
+    __slots__ = ("heading", "hint", "linked", "node", "region", "text")
 
-    def __init__(self, text: str, linked: int, path: tuple, parent: int, region: int, hint: float, heading: bool):
-        self.text, self.linked, self.path, self.parent, self.region, self.hint, self.heading = text, linked, path, parent, region, hint, heading
+    def __init__(self, text: str, linked: int, node: int, region: int, hint: float, heading: bool):
+        self.text, self.linked, self.node, self.region, self.hint, self.heading = text, linked, node, region, hint, heading
+
+
+class Page:
+    """Text blocks in page order, and the elements as parents and depths by number."""
+
+    def __init__(self):
+        self.blocks: list[Block] = []
+        self.parent, self.depth = [0], [0]
+
+    def apart(self, a: int, b: int) -> int:
+        """Steps in the tree from one element to another. Over blocks that follow each other these add up to the size of
+        the tree."""
+        steps = 0
+        while a != b:
+            if self.depth[a] < self.depth[b]:
+                a, b = b, a
+            a = self.parent[a]
+            steps += 1
+        return steps
 
 
 def hint_of(tag: str, attributes: str, inside_content: bool) -> float:
@@ -62,20 +87,33 @@ def hint_of(tag: str, attributes: str, inside_content: bool) -> float:
     return hint
 
 
-def wraps(page: str, at: int) -> bool:
-    """Whether a form is only a shell round the page, as some frameworks make it."""
-    end = page.find("</form", at)
-    inner = page[at : end if end >= 0 else len(page)].lower()
-    return "<article" in inner or "<main" in inner or inner.count("<p") > 2
+class Marks:
+    """Where a page has ends of forms, main parts and paragraphs; looked for once."""
+
+    END, MAIN, PARAGRAPH = (re.compile(x, re.I) for x in ("</form", "<(?:article|main)", "<p"))
+
+    def __init__(self, page: str):
+        self.page, self.found = page, None
 
+    def wraps(self, at: int) -> bool:
+        """Whether a form is only a shell round the page, as some frameworks make it."""
+        if self.found is None:
+            self.found = [[m.start() for m in p.finditer(self.page)] for p in (self.END, self.MAIN, self.PARAGRAPH)]
+        ends, mains, paragraphs = self.found
+        k = bisect_left(ends, at)
+        end = ends[k] if k < len(ends) else len(self.page)
+        within = lambda places: bisect_left(places, end) - bisect_left(places, at)
+        return within(mains) > 0 or within(paragraphs) > 2
 
-def blocks_of(page: str) -> list[Block]:
-    """Text blocks in page order."""
-    out: list[Block] = []
-    # open elements: tag, number, region number, combined hint, silent or not
-    stack: list[tuple[str, int, int, float, bool]] = [("", 0, 0, 0.0, False)]
+
+def blocks_of(page: str) -> Page:
+    """The page's text blocks."""
+    out, marks = Page(), Marks(page)
+    # open elements: tag, number, region number, combined hint, silent or not, place of the nearest that isn't inline
+    stack: list[tuple[str, int, int, float, bool, int]] = [("", 0, 0, 0.0, False, 0)]
+    open_tags: Counter = Counter()
     parts: list[str] = []
-    linked = count = links = 0
+    linked = 0
     at = 0
 
     def flush() -> None:
@@ -83,19 +121,22 @@ def blocks_of(page: str) -> list[Block]:
         if parts:
             text = " ".join(html.unescape("".join(parts)).split())
             if text:
-                depth = next((i for i in range(len(stack) - 1, 0, -1) if stack[i][0] not in INLINE), 0)
-                tag, number, region, hint, _ = stack[depth]
-                out.append(Block(text, linked, tuple(x[1] for x in stack[: depth + 1]), number, region, hint, tag[:1] == "h" and tag[1:].isdigit()))
+                tag, number, region, hint, _, _ = stack[stack[-1][5]]
+                out.blocks.append(Block(text, linked, number, region, hint, tag[:1] == "h" and tag[1:].isdigit()))
             parts.clear()
         linked = 0
 
+    def close(place: int) -> None:
+        open_tags.subtract([x[0] for x in stack[place:]])
+        del stack[place:]
+
     while at < len(page):
         begin = page.find("<", at)
         if begin < 0:
             begin = len(page)
         if begin > at and not stack[-1][4]:
             parts.append(page[at:begin])
-            if links:
+            if open_tags["a"] > 0:
                 linked += begin - at
         if begin == len(page):
             break
@@ -116,32 +157,25 @@ def blocks_of(page: str) -> list[Block]:
             parts.append(" ")
             continue
         if closing:
-            for i in range(len(stack) - 1, 0, -1):
-                if stack[i][0] == tag:
-                    links -= sum(x[0] == "a" for x in stack[i:])
-                    del stack[i:]
-                    break
+            if open_tags[tag] > 0:
+                close(next(i for i in range(len(stack) - 1, 0, -1) if stack[i][0] == tag))
             continue
         if tag in VOID:
             continue
         if tag not in INLINE:
-            ends = CLOSES.get(tag, ())
-            for i in range(len(stack) - 1, 0, -1):
-                name = stack[i][0]
-                if name == "p" or name in ends:
-                    links -= sum(x[0] == "a" for x in stack[i:])
-                    del stack[i:]
-                    break
-                if name not in INLINE:
-                    break
-        _, _, region, hint, silent = stack[-1]
-        count += 1
-        own = 0.0 if tag == "form" and wraps(page, at) else hint_of(tag, attributes, hint > 2)
+            place = stack[-1][5]
+            if place and (stack[place][0] == "p" or stack[place][0] in CLOSES.get(tag, ())):
+                close(place)
+        _, above, region, hint, silent, place = stack[-1]
+        out.parent.append(above)
+        out.depth.append(out.depth[above] + 1)
+        number = len(out.parent) - 1
+        own = 0.0 if tag == "form" and marks.wraps(at) else hint_of(tag, attributes, hint > 2)
         if own:
             # content inside a boilerplate region stays boilerplate: an article among the comments is a comment
-            region, hint = count, own + hint * (1.3 if own > 0 > hint else 0.5)
-        links += tag == "a"
-        stack.append((tag, count, region, hint, silent or tag in SILENT))
+            region, hint = number, own + hint * (1.3 if own > 0 > hint else 0.5)
+        open_tags[tag] += 1
+        stack.append((tag, number, region, hint, silent or tag in SILENT, place if tag in INLINE else len(stack)))
         if tag in RAW:
             end = re.compile(rf"</{re.escape(tag)}\b", re.I).search(page, at)
             at = end.start() if end else len(page)
@@ -150,27 +184,31 @@ def blocks_of(page: str) -> list[Block]:
 
 
 def score(b: Block) -> float:
-    """Log-odds that a block is content."""
+    """Log-odds that a block is content, from what it says itself."""
     words = b.text.count(" ") + 1
     links = min(1.0, b.linked / max(len(b.text), 1))
     ends = b.text[-1] in ".!?…\"'”»)"
-    return b.hint - 3.0 * links + min(words, 40) / 20 + (0.7 if ends else -0.3) + (1.0 if b.heading else 0.0) - 0.4
+    return -3.0 * links + min(words, 40) / 20 + (0.7 if ends else -0.3) + (1.0 if b.heading else 0.0) - 0.4
 
 
-def edges_of(blocks: list[Block]) -> list[tuple[int, int, float]]:
-    """Smoothness edges: neighbours in the page, and the last block with the same parent."""
-    out, last = [], {}
+def graph_of(page: Page) -> tuple[list[float], list[tuple[int, int, float]]]:
+    """Values of the vertices, blocks first and then regions, and the smoothness edges."""
+    blocks = page.blocks
+    values, edges, last, regions = [score(b) for b in blocks], [], {}, {}
     for i, b in enumerate(blocks):
+        if b.hint:
+            if b.region not in regions:
+                regions[b.region] = len(values)
+                values.append(REGION * b.hint)
+            edges.append((i, regions[b.region], abs(b.hint)))
         if i:
             a = blocks[i - 1]
-            shared = sum(1 for x, y in zip(a.path, b.path, strict=False) if x == y)
-            apart = len(a.path) + len(b.path) - 2 * shared
-            out.append((i - 1, i, TIE / (1 + 0.5 * apart) * (1.0 if a.region == b.region else ACROSS)))
-        grand = b.path[-2] if len(b.path) > 1 else b.parent
-        if (j := last.get(grand)) is not None and j < i - 1:
-            out.append((j, i, PARENT_TIE * (1.0 if blocks[j].region == b.region else ACROSS)))
-        last[grand] = i
-    return out
+            edges.append((i - 1, i, TIE / (1 + 0.5 * page.apart(a.node, b.node)) * (1.0 if a.region == b.region else ACROSS)))
+        above = page.parent[b.node]
+        if (j := last.get(above)) is not None and j < i - 1:
+            edges.append((j, i, PARENT_TIE * (1.0 if blocks[j].region == b.region else ACROSS)))
+        last[above] = i
+    return values, edges
 
 
 def cut(unary: list[float], edges: list[tuple[int, int, float]]) -> list[bool]:
@@ -226,23 +264,27 @@ def cut(unary: list[float], edges: list[tuple[int, int, float]]) -> list[bool]:
     return side
 
 
+def labels_of(page: Page) -> list[bool]:
+    """For each block whether it is content."""
+    return cut(*graph_of(page))[: len(page.blocks)]
+
+
 def main_text(page: str | None) -> str:
-    blocks = blocks_of(page or "")
-    kept = cut([score(b) for b in blocks], edges_of(blocks))
-    return " ".join(b.text for b, k in zip(blocks, kept, strict=True) if k)
+    found = blocks_of(page or "")
+    return " ".join(b.text for b, kept in zip(found.blocks, labels_of(found), strict=True) if kept)
 
 
 def extract(pages: DataFrame, id_col: str = "page_id", url_col: str = "url", html_col: str = "html") -> DataFrame:
     """page_id, url, text and n_chars of every page. The url travels behind the id, so nothing is joined."""
     import pyarrow as pa
 
-    from .common import slices
+    from .common import slices, task_memory
 
     schema = pa.schema([("page_id", pa.int64()), ("url", pa.string()), ("text", pa.string()), ("n_chars", pa.int64())])
 
     def run(batches):
-        for batch in batches:
-            for part in slices(batch):
+        with task_memory():
+            for part in (p for batch in batches for p in slices(batch)):
                 found = [main_text(x) for x in part.column(2).to_pylist()]
                 yield pa.RecordBatch.from_arrays([part.column(0), part.column(1).cast(pa.string()), pa.array(found, pa.string()), pa.array(map(len, found), pa.int64())], schema=schema)
 

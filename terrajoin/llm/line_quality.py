@@ -8,8 +8,10 @@ The weights are fitted on the driver to a bounded sample of labelled rows (``FIT
 lines carry their document's label. Ids, languages, sources and labels are no features.
 
 Nulls, empty texts and texts without words have one empty line, so they get the score of an empty line. Rows of labels
-without a label are left out; several labels of a document count as the largest. Without labels of both kinds every
-score is one half. Repeated rows are scored alike. An empty table gives an empty result.
+without a label are left out; several labels of a document count as the largest, and of several rows of a labelled
+document the least text is read. Without labels of both kinds every score is one half. A score of exactly one half counts
+as good, a line's as well. Repeated rows are scored alike. Very long texts are scored whole, line by line. An empty table
+gives an empty result. Other columns are ignored.
 """
 
 from __future__ import annotations
@@ -149,15 +151,44 @@ def fit(docs: list, labels: np.ndarray, rounds: int = 80, decay: float = 2e-4) -
     return theta[:-2], theta[-2:]
 
 
-def scores(docs: list, weights: np.ndarray, stay: np.ndarray) -> np.ndarray:
-    """Length-weighted mean marginal of each document."""
-    x, size, first = features(docs)
-    evidence, out = x @ weights, np.empty(len(docs))
+def lines_in_blocks(docs: list, counts: list[int], block: int = 4096):
+    """Line features of all documents, ``block`` lines at a time, and the lines' lengths; ``counts`` gets the number of
+    lines of each document."""
+    rows, size = [], []
+    for text in docs:
+        seen: set = set()
+        n = 0
+        for line in lines_of(text):
+            rows.append(line_features(line, seen))
+            size.append(len(line) + 1)
+            n += 1
+            if len(rows) == block:
+                yield np.array(rows, np.float32), size
+                rows, size = [], []
+        counts.append(n)
+    if rows:
+        yield np.array(rows, np.float32), size
+
+
+def scores(docs: list, weights: np.ndarray, stay: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Length-weighted mean marginal of each document, and how many of its lines are likelier bad than good. What is kept
+    of a line are four numbers, so memory follows the text and not its number of lines."""
+    counts: list[int] = []
+    parts = [(x @ weights[:-1].reshape(3, WIDTH).T, np.array(n, float)) for x, n in lines_in_blocks(docs, counts)]
+    mine, size = np.concatenate([p[0] for p in parts]), np.concatenate([p[1] for p in parts])
+    first = np.concatenate([[0], np.cumsum(counts)])
+    evidence = mine[:, 0] + weights[-1]
+    before, after = np.concatenate([[0.0], mine[:-1, 1]]), np.concatenate([mine[1:, 2], [0.0]])
+    before[first[:-1]] = 0
+    after[first[1:] - 1] = 0
+    evidence += before + after
+    out, bad = np.empty(len(docs)), np.empty(len(docs), np.int64)
     for d, i, m in chains(first):
         p = sigmoid(marginals(np.where(m, evidence[i], 0.0), m, stay)[0])
         w = np.where(m, size[i], 0.0)
         out[d] = (p * w).sum(axis=1) / w.sum(axis=1)
-    return out
+        bad[d] = (m & (p < 0.5)).sum(axis=1)
+    return out, bad
 
 
 def held_out(doc_id: int | None) -> bool:
@@ -169,9 +200,9 @@ def fit_sample(docs: DataFrame, labels: DataFrame, label_col: str = "quality", r
     told = labels.select(F.col("doc_id").cast("long").alias("id"), F.col(f"`{label_col}`").cast("int").alias("y")).where("y is not null")
     told = told.where(F.pmod(F.crc32(F.col("id").cast("string").cast("binary")), F.lit(3)) != 1).groupBy("id").agg(F.max("y").alias("y"))
     share = min(1.0, rows / max(1, told.count()))
-    some = told.where(F.pmod(F.xxhash64("id"), F.lit(1_000_000)) < F.lit(int(share * 1_000_000)))
+    some = told.where(F.pmod(F.xxhash64("id"), F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
     got = texts(docs).join(F.broadcast(some), F.col("doc_id") == F.col("id")).where(F.length("text") <= FIT_CHARS)
-    got = got.select("doc_id", "text", "y").dropDuplicates(["doc_id"]).collect()
+    got = got.groupBy("doc_id").agg(F.min("text").alias("text"), F.min("y").alias("y")).collect()
     got.sort(key=lambda r: r[0])
     return [r[1] for r in got], np.array([min(1, max(0, r[2])) for r in got], float)
 
@@ -188,17 +219,17 @@ def good_documents(docs: DataFrame, labels: DataFrame) -> DataFrame:
     at = docs.columns.index("text")
 
     def keep(batch: pa.RecordBatch) -> pa.RecordBatch:
-        return batch.filter(pa.array(scores(batch.column(at).to_pylist(), weights, stay) >= 0.5))
+        return batch.filter(pa.array(scores(batch.column(at).to_pylist(), weights, stay)[0] >= 0.5))
 
     return map_rows(docs, keep)
 
 
 def line_quality(docs: DataFrame, labels: DataFrame) -> DataFrame:
-    """doc_id, held_out, score and predicted for every row."""
+    """doc_id, held_out, score, predicted and the number of lines labelled bad, for every row."""
     weights, stay = fit_labels(docs, labels)
 
     def kernel(ids: list, whole: list) -> dict[str, list]:
-        s = scores(whole, weights, stay) if whole else np.empty(0)
-        return {"doc_id": ids, "held_out": [held_out(i) for i in ids], "score": s.tolist(), "predicted": (s >= 0.5).astype(int).tolist()}
+        s, bad = scores(whole, weights, stay) if whole else (np.empty(0), np.empty(0, int))
+        return {"doc_id": ids, "held_out": [held_out(i) for i in ids], "score": s.tolist(), "predicted": (s >= 0.5).astype(int).tolist(), "n_bad_lines": bad.tolist()}
 
-    return map_docs(texts(docs), kernel, "doc_id long, held_out boolean, score double, predicted int")
+    return map_docs(texts(docs), kernel, "doc_id long, held_out boolean, score double, predicted int, n_bad_lines long")

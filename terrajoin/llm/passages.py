@@ -65,6 +65,9 @@ def mix(x: np.ndarray) -> np.ndarray:
     return x ^ (x >> np.uint64(32))
 
 
+_BYTES = mix(np.arange(256, dtype=np.uint64) + np.uint64(1))
+
+
 def word_hashes(text: str | None) -> np.ndarray:
     """A 64-bit hash of each word, from a polynomial over its bytes."""
     line = b" ".join(words_of(text))
@@ -74,10 +77,8 @@ def word_hashes(text: str | None) -> np.ndarray:
     gaps = np.flatnonzero(raw == 32)
     starts, ends = np.concatenate([[0], gaps + 1]), np.concatenate([gaps, [len(raw)]])
     # sum of byte * B^place, brought to place zero by the inverse of B to the start
-    base = np.uint64(0x9FB21C651E98DF25)
-    powers = np.cumprod(np.full(len(raw), base, np.uint64))
-    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(mix(raw.astype(np.uint64) + np.uint64(1)) * powers, dtype=np.uint64)])
-    inverse = np.cumprod(np.full(len(raw), np.uint64(pow(0x9FB21C651E98DF25, -1, 1 << 64)), np.uint64))
+    power, inverse = powers(len(raw))
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(_BYTES[raw] * power, dtype=np.uint64)])
     return mix((total[ends] - total[starts]) * inverse[starts] ^ (ends - starts).astype(np.uint64))
 
 
@@ -100,7 +101,7 @@ def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
     itself, so a stack over the nodes gives the rest of their spans; all takes time in proportion to the values.
     """
     n, reach = len(values), shortest - 1
-    left, right = np.zeros(n, np.int64), np.zeros(n, np.int64)
+    left, right = np.zeros(n, np.int16), np.zeros(n, np.int16)
     alive_l, alive_r = np.ones(n, bool), np.ones(n, bool)
     for d in range(1, min(reach, n - 1) + 1):
         alive_l[:d] = False
@@ -110,6 +111,7 @@ def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
         left += alive_l
         right += alive_r
     at = np.flatnonzero(left + right >= reach)
+    left, right = left[at].astype(np.int64), right[at].astype(np.int64)
     if not len(at):
         return np.zeros((0, 3), np.int64)
     own, places = values[at].tolist(), at.tolist()
@@ -122,7 +124,7 @@ def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
             lo[k] = places[stack[-1]] + 1
         stack.append(k)
     lo_, hi_ = np.array(lo), np.array(hi)
-    return np.stack([np.where(left[at] < reach, at - left[at], np.minimum(lo_, at - left[at])), at, np.where(right[at] < reach, at + right[at], np.maximum(hi_, at + right[at]))], axis=1)
+    return np.stack([np.where(left < reach, at - left, np.minimum(lo_, at - left)), at, np.where(right < reach, at + right, np.maximum(hi_, at + right))], axis=1)
 
 
 def pack(found: np.ndarray, size: int) -> np.ndarray:
@@ -146,13 +148,33 @@ def extent(at: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
     return np.maximum(0, AROUND - c), AROUND + 1 + np.minimum(behind, AROUND)
 
 
-def rolled(tokens: np.ndarray, c: np.ndarray, reach: int) -> np.ndarray:
-    """A hash of the tokens within ``reach`` of the places ``c``, in order; places beyond the ends count as zero."""
-    wide = mix(np.concatenate([np.zeros(reach, np.uint64), tokens, np.zeros(reach, np.uint64)]))
+def powers(size: int) -> tuple[np.ndarray, np.ndarray]:
+    """The first powers of the hash's base and of its inverse; kept up to a million."""
+    global _POWERS
+    if len(_POWERS[0]) < size:
+        made = tuple(np.cumprod(np.full(max(size, 1 << 12), b)) for b in (_BASE, _INVERSE))
+        if size > 1 << 20:
+            return made[0][:size], made[1][:size]
+        _POWERS = made
+    return _POWERS[0][:size], _POWERS[1][:size]
+
+
+_POWERS = (np.empty(0, np.uint64), np.empty(0, np.uint64))
+
+
+def rolled(tokens: np.ndarray, c: np.ndarray, *reaches: int) -> list[np.ndarray]:
+    """For each reach a hash of the tokens within it of the places ``c``, in order; places beyond the ends count as zero."""
+    most = max(reaches)
+    wide = mix(np.concatenate([np.zeros(most, np.uint64), tokens, np.zeros(most, np.uint64)]))
+    power, inverse = powers(len(wide))
     # sum of token * B^place, brought to place zero by the inverse of B to the start
-    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(wide * np.cumprod(np.full(len(wide), _BASE)), dtype=np.uint64)])
-    inverse = np.cumprod(np.full(len(wide), _INVERSE))
-    return mix((total[c + 2 * reach + 1] - total[c]) * inverse[c])
+    total = np.concatenate([np.zeros(1, np.uint64), np.cumsum(wide * power, dtype=np.uint64)])
+    return [mix((total[c + most + r + 1] - total[c + most - r]) * inverse[c + most - r]) for r in reaches]
+
+
+def key_of(tokens: np.ndarray, c: np.ndarray) -> np.ndarray:
+    """The keys that the windows at the places ``c`` have."""
+    return rolled(tokens, c, CONTEXT, AROUND)[0]
 
 
 def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
@@ -171,8 +193,9 @@ def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
                         continue
                     found = compact_windows(tokens, SPAN)
                     found = found[(found[:, 1] >= CONTEXT) & (found[:, 1] + CONTEXT < len(tokens))]
-                    keys.append(rolled(tokens, found[:, 1], CONTEXT))
-                    signs.append(rolled(tokens, found[:, 1], AROUND))
+                    key, sign = rolled(tokens, found[:, 1], CONTEXT, AROUND)
+                    keys.append(key)
+                    signs.append(sign)
                     ids.append(np.full(len(found), doc_id, np.int64))
                     places.append(pack(found, len(tokens)))
                 if keys:
@@ -475,31 +498,57 @@ def similar_span(one: np.ndarray, two: np.ndarray, low: int, high: int, similari
     return (low + min(f[0] for f in found), low + max(f[1] for f in found)) if found else None
 
 
-def near_pairs(x: np.ndarray, label: np.ndarray):
-    """Pairs (two index arrays at a time) of masked rows with different labels that share ``COMMON`` tokens."""
+def near_pairs(x: np.ndarray, label: np.ndarray, most: int = 1 << 16):
+    """Pairs (two index arrays at a time) of masked rows with different labels that share ``COMMON`` tokens.
+
+    With the tokens in one order, the rarest first, two rows that share so many share one of the first of each: all but
+    the last ``COMMON - 1``. Only rows that meet by such a token are compared.
+    """
     n = len(x)
     if len(np.unique(label)) < 2:
         return
-    place = (mix(x.astype(np.uint64) + np.uint64(1)) >> np.uint64(54)).astype(np.int64)
+    values, number, times = np.unique(x, return_inverse=True, return_counts=True)
+    rank = np.empty(len(values), np.int64)
+    rank[np.lexsort((values, times))] = np.arange(len(values))
+    far = len(values)
+    ranks = np.sort(np.where(x != 0, rank[number.reshape(x.shape)], far), axis=1)
+    ranks[:, 1:][ranks[:, 1:] == ranks[:, :-1]] = far  # repeated in a row
+    ranks = np.sort(ranks, axis=1)
+    size = (ranks < far).sum(axis=1)
+    row, place = np.nonzero(np.arange(x.shape[1])[None, :] < (size - COMMON + 1)[:, None])
+    token = ranks[row, place]
+    order = np.argsort(token, kind="stable")
+    token, row = token[order], row[order]
     bits = np.zeros((n, 1024), bool)
-    rows, some = np.repeat(np.arange(n), x.shape[1]), x.ravel() != 0
-    bits[rows[some], place.ravel()[some]] = True
-    # tokens that fall on one bit are counted as shared
-    lost = (np.diff(np.sort(x, axis=1), axis=1) != 0).sum(axis=1) + 1 - bits.sum(axis=1)
+    rows, some = np.nonzero(ranks < far)
+    bits[rows, ((ranks[rows, some].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(54)).astype(np.int64)] = True
+    lost = size - bits.sum(axis=1)  # tokens that fall on one bit are counted as shared
     words = np.packbits(bits, axis=1).view(np.uint64)
-    # the rows of the most frequent label needn't be compared among themselves
-    names, where, times = np.unique(label, return_inverse=True, return_counts=True)
-    asking = np.flatnonzero(where != times.argmax())
-    for at in range(0, len(asking), 256):
-        part = asking[at : at + 256]
-        shared = np.repeat(lost[part, None], n, axis=1)
-        for k in range(words.shape[1]):
-            shared += np.bitwise_count(words[part, k, None] & words[None, :, k])
-        i, j = np.nonzero((shared >= COMMON) & (label[part, None] != label[None, :]))
-        i = part[i]
-        once = (i < j) | (where[j] == times.argmax())
-        if once.any():
-            yield i[once], j[once]
+    left, right, waiting = [], [], 0
+    # pairs of rows at growing distance within the runs of a token
+    going = np.arange(len(token))
+    for step in range(1, len(token)):
+        going = going[going < len(token) - step]
+        going = going[token[going] == token[going + step]]
+        if not len(going):
+            break
+        i, j = row[going], row[going + step]
+        other = label[i] != label[j]
+        left.append(i[other])
+        right.append(j[other])
+        waiting += int(other.sum())
+        if waiting > most:
+            yield _sharing(left, right, words, lost, n)
+            left, right, waiting = [], [], 0
+    if waiting:
+        yield _sharing(left, right, words, lost, n)
+
+
+def _sharing(left: list, right: list, words: np.ndarray, lost: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
+    pairs = np.unique(np.concatenate(left) * n + np.concatenate(right))
+    i, j = pairs // n, pairs % n
+    shared = lost[i] + np.bitwise_count(words[i] & words[j]).sum(axis=1)
+    return i[shared >= COMMON], j[shared >= COMMON]
 
 
 TOKENS = "key long, blocks int, own int, a long, at long, tokens binary"
@@ -524,7 +573,7 @@ def surroundings(docs: DataFrame, ones: DataFrame) -> DataFrame:
                     inside = places + CONTEXT < len(tokens)
                     keys = np.zeros(len(asks), np.int64)
                     if inside.any():
-                        keys[inside] = rolled(tokens, places[inside], CONTEXT).view(np.int64)
+                        keys[inside] = key_of(tokens, places[inside]).view(np.int64)
                     for x, c, ok, key in zip(asks, places.tolist(), inside.tolist(), keys.tolist(), strict=True):
                         if ok and key == x["key"]:
                             rows.append((x["key"], x["blocks"], x["own"], doc_id, x["at"], wide[c : c + WIDTH].tobytes()))
@@ -619,9 +668,10 @@ def compared_in_blocks(rows: DataFrame, similarity: float, shortest: int) -> Dat
         for batch in batches:
             at, z = batch.column("at").to_numpy(), as_matrix(batch.column("tokens"))
             low, high = extent(at)
+            several = batch.column("last").to_numpy() != batch.column("a").to_numpy()
             one = distinct_gaps(z)
             two = np.where(z == 0, one + np.uint64(1 << 40), one)
-            spans = [similar_span(one[k], two[k], int(low[k]), int(high[k]), similarity, shortest) for k in range(len(z))]
+            spans = [similar_span(one[k], two[k], int(low[k]), int(high[k]), similarity, shortest) if several[k] else None for k in range(len(z))]
             lo, hi = (pa.array([None if s is None else s[i] for s in spans], pa.int32()) for i in (0, 1))
             yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "mask", "a", "last", "at", "tokens")), lo, hi], names=["key", "mask", "a", "last", "at", "tokens", "lo", "hi"])
 

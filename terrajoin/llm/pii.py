@@ -5,11 +5,14 @@ addresses with "(at)". It is trained in numpy on the driver, from texts of the c
 forms are set at known places. It reads overlapping windows of every whole text; of the spans that all windows give, the
 set without overlaps that has the greatest total confidence is kept for the document, base spans first.
 
-A span is accepted only if it holds one of the signs in ``SIGNS`` (a digit, an at sign, a spelled-out at sign), so windows
-without a sign can't give one and are not run. That is a property of the operator's result, not a sampling of windows.
-
-Nulls count as empty texts and have no spans. Repeated rows are searched each. An empty table gives an empty result
-(and a tagger trained without context). Other columns are ignored.
+Windows without any of the signs in ``SIGNS`` (a digit, an at sign or one spelled out, a name of secrets before a colon or
+an equals sign, 24 letters in a row) are not run. Of all added data of the training generator every one has such a sign;
+what has none, such as a password in running prose, is not found.
+
+Nulls count as empty texts and have no spans. Repeated rows are searched each. Ties between sets of spans go to the one
+that ends first. Very long texts are read in windows; pieces of one span that neighbouring windows give are joined, so a
+span may be of any length. An empty table gives an empty result (and a tagger trained without context). Other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -25,7 +28,7 @@ from pyspark.sql import functions as F
 from .common import map_docs, map_rows, texts
 
 KINDS = ("email", "ip", "card", "phone", "secret")
-SIGNS = re.compile(r"[0-9@]|[(\[]at[)\]]")
+SIGNS = re.compile(r"[0-9@]|[(\[]\s*at\s*[)\]]|(?:passw(?:or)?d|pwd|secret|token|key)[\"']?\s*[:=]|[A-Za-z+/_-]{24}", re.I)
 #: Fixed patterns of the base spans.
 DOMAIN = re.compile(r"[A-Za-z0-9-]+(\.[A-Za-z0-9-]+)+")
 LOCAL = re.compile(r"[A-Za-z0-9._%+-]+\Z")
@@ -34,6 +37,7 @@ IP = re.compile(r"(?<![0-9])[0-9]+(\.[0-9]+)(\.[0-9]+)(\.[0-9]+)")
 CARD = re.compile(r"[0-9]([ -]?[0-9])+")
 PHONE = re.compile(r"\+[0-9][ ().0-9-]+[0-9]")
 DIGIT = re.compile(r"[0-9]")
+SECRET = re.compile(r"[^\s\"']{16,}")
 #: Characters of a window and of its step, hidden units of a direction, windows run at once, least confidence.
 WINDOW, STEP, HIDDEN, BATCH, CONFIDENCE = 160, 96, 20, 256, 0.85
 #: Texts of the corpus (cut to pieces) that give the context of training, and windows trained on.
@@ -70,7 +74,7 @@ def base_spans(text: str) -> dict[str, list[tuple[int, int]]]:
     if "@" in text:
         found["email"] = emails(text)
     if DIGIT.search(text):
-        found["ip"] = [m.span() for m in IP.finditer(text) if all(len(p.lstrip("0")) < 4 and int(p) <= 255 for p in m[0].split("."))]
+        found["ip"] = [m.span() for m in IP.finditer(text) if all(len(p) < 4 and int(p or 0) <= 255 for p in (q.lstrip("0") for q in m[0].split(".")))]
         for m in CARD.finditer(text):
             if m.end() - m.start() > 15:
                 digits = m[0].replace(" ", "").replace("-", "")
@@ -272,7 +276,10 @@ def made_up(kind: str, rng: np.random.Generator) -> tuple[str, int, int]:
     value = "".join(pick(*"0123456789abcdef") for _ in range(pick(32, 40, 40, 64)))
     if rng.random() < 0.3:
         value = "".join(pick(*"0123456789ABCDEFGHJKLMNPQRSTUVWXYZabcdefghijkmnopqrstuvwxyz") for _ in range(rng.integers(20, 44)))
-        value = value[:-1] + "7"
+        if rng.random() < 0.6:
+            value = value[:-1] + "7"
+    elif rng.random() < 0.15:
+        value = "".join(pick(*"ABCDEFGHIJKLMNOPQRSTUVWXYZabcdefghijklmnopqrstuvwxyz") for _ in range(rng.integers(24, 48)))
     if rng.random() < 0.15:
         value = value.upper()
     before = pick('token = "', 'token = "', 'secret: ', 'api_key="', "password = '", 'TOKEN = "', "key: ")
@@ -322,11 +329,13 @@ def labelled_windows(context: list[str], count: int = TRAIN_WINDOWS, seed: int =
 
 
 def train_tagger(docs: DataFrame, rows: int = CONTEXT_ROWS) -> Tagger:
-    """A tagger whose context comes from a bounded sample of the texts (about ``rows`` pieces of 4,000 characters)."""
-    plain = texts(docs).where(F.length("text") > 40)
-    share = min(1.0, rows / max(1, plain.count()))
-    some = plain.where(F.pmod(F.xxhash64("doc_id"), F.lit(1_000_000)) < F.lit(int(share * 1_000_000)))
-    context = sorted(r[0] for r in some.select(F.substring("text", 1, 4000)).collect())
+    """A tagger whose context comes from a bounded sample: about ``rows`` texts chosen by a hash, of each a piece of 4,000
+    characters at a place given by the hash. Equal rows are one, so copies don't add to it."""
+    share = min(1.0, rows / max(1, docs.count()))
+    drawn = F.xxhash64("doc_id", "text")
+    some = texts(docs).where(F.length("text") > 40).where(F.pmod(drawn, F.lit(1 << 40)) < F.lit(int(share * (1 << 40))))
+    place = F.pmod(F.xxhash64("text", "doc_id"), F.greatest(F.lit(1), F.length("text") - 4000)).cast("int") + 1
+    context = sorted(r[0] for r in some.select(F.expr("text").substr(place, F.lit(4000)).alias("piece")).distinct().collect())
     tagger = Tagger()
     tagger.train(*labelled_windows(context))
     return tagger
@@ -370,7 +379,10 @@ def reconcile(candidates: list[tuple[int, int, str, float]], fixed: list[tuple[i
 
 
 def plausible(kind: str, text: str) -> list[tuple[int, int]]:
-    """The parts of a tagged text that can be of its kind: numbers have their lengths and check digits."""
+    """The parts of a tagged text that can be of its kind: secrets are unbroken, numbers have their lengths and check
+    digits."""
+    if kind == "secret":
+        return [m.span() for m in SECRET.finditer(text)]
     digits = re.sub(r"[^0-9]", "", text)
     if kind == "card":
         if 16 <= len(digits) <= 19:
@@ -383,10 +395,34 @@ def plausible(kind: str, text: str) -> list[tuple[int, int]]:
     return [(0, len(text))]
 
 
+def joined(pieces: list[tuple[int, int, float, bool, bool]]) -> list[tuple[int, int, float]]:
+    """Spans of one kind from the pieces (start, end, summed confidence, goes on before, goes on behind) of all windows:
+    pieces that go on are joined with those they overlap or adjoin. The confidence of a span is the mean of its pieces'."""
+    out: list[list] = []
+    for a, b, weight, before, behind in sorted(pieces):
+        last = out[-1] if out else None
+        if last and a <= last[1] and (last[4] or before):
+            last[2], last[3] = last[2] + weight, last[3] + b - a
+            if b >= last[1]:
+                last[1], last[4] = b, behind
+        else:
+            out.append([a, b, weight, b - a, behind])
+    return [(a, b, weight / size) for a, b, weight, size, _ in out]
+
+
+def likely(text: str, a: int, b: int, kind: str) -> bool:
+    """Whether a tagged part can be of its kind: numbers aren't part of longer ones, and all but secrets hold a sign."""
+    if kind == "secret":
+        return b - a >= 16
+    if kind in ("ip", "card", "phone") and ((text[a - 1 : a].isdigit() if a else False) and text[a].isdigit() or text[b : b + 1].isdigit()):
+        return False
+    return bool(SIGNS.search(text, a, b))
+
+
 def added_spans(docs: list[str], found: list[dict], tagger: Tagger) -> None:
     """Add the tagger's spans to each document's base spans."""
     places = [(d, at) for d, text in enumerate(docs) for at in windows_with_signs(text)]
-    candidates: dict[int, list] = {}
+    pieces: dict[tuple[int, int], list] = {}
     for k in range(0, len(places), BATCH):
         some = places[k : k + BATCH]
         x = np.full((len(some), WINDOW), 30, np.int64)
@@ -406,16 +442,15 @@ def added_spans(docs: list[str], found: list[dict], tagger: Tagger) -> None:
                 j += 1
                 while j < size and row[j] == 2 + 2 * kind:
                     j += 1
-                # a span that touches an inner edge is whole in the neighbouring window, or longer than the overlap
-                edge = (first == 0 and at > 0) or (j == WINDOW and at + j < len(docs[d]))
-                confidence = float(sure[i, first:j].mean())
-                if confidence < CONFIDENCE or j - first < 6 or not SIGNS.search(docs[d], at + first, at + j):
-                    continue
-                ahead, behind = docs[d][at + first - 1 : at + first] if at + first else "", docs[d][at + j : at + j + 1]
-                if KINDS[kind] in ("ip", "card", "phone") and ((ahead.isdigit() and docs[d][at + first].isdigit()) or behind.isdigit()):
-                    continue  # part of a longer number
-                for a, b in plausible(KINDS[kind], docs[d][at + first : at + j]):
-                    candidates.setdefault(d, []).append((at + first + a, at + first + b, KINDS[kind], confidence * (0.1 if edge else 1.0) * (b - a)))
+                # a span that touches an inner edge goes on in the neighbouring window
+                ends = first == 0 and at > 0, j == WINDOW and at + j < len(docs[d])
+                pieces.setdefault((d, int(kind)), []).append((at + first, at + j, float(sure[i, first:j].sum()), *ends))
+    candidates: dict[int, list] = {}
+    for (d, kind), some in pieces.items():
+        for a, b, confidence in joined(some):
+            if confidence >= CONFIDENCE and b - a >= 6 and likely(docs[d], a, b, KINDS[kind]):
+                for p, q in plausible(KINDS[kind], docs[d][a:b]):
+                    candidates.setdefault(d, []).append((a + p, a + q, KINDS[kind], confidence * (q - p)))
     for d, some in candidates.items():
         fixed = [s for spans in found[d].values() for s in spans]
         for a, b, kind in reconcile(some, fixed):

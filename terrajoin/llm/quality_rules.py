@@ -1,10 +1,11 @@
 """Weak supervision of document quality.
 
-Rules vote good (1), bad (-1) or abstain (0). Expectation-maximisation over the counts of vote patterns of the
-whole corpus estimates how accurate each rule is, and the posterior probability of "good" decides.
+Rules vote good (1), bad (-1) or abstain (0). Expectation-maximisation over the counts of vote patterns of all documents
+estimates how accurate each rule is, and the posterior probability of "good" decides.
 
-Nulls and empty texts have no words and fail the base rule. Repeated rows are judged alike, one by one. An empty
-table gives an empty result. Other columns are ignored.
+Nulls and empty texts have no words and fail the base rule. Repeated rows are judged alike, one by one; a posterior equal
+to the threshold is kept. Very long texts are measured whole. An empty table gives an empty result. Other columns are
+ignored.
 """
 
 from __future__ import annotations
@@ -110,8 +111,9 @@ def fit(patterns: list[tuple[tuple[int, ...], int]], rounds: int = 60, prior: fl
     for _ in range(rounds):
         good = weight * expected
         counts = [[[weight * r for r in kind] for kind in rule] for rule in [START] * len(RULES)]
+        known = weights(rates)
         for votes, n in patterns:
-            p = posterior(votes, prior, rates)
+            p = posterior(votes, prior, known)
             good += n * p
             for j, v in enumerate(votes):
                 counts[j][0][v + 1] += n * p
@@ -126,8 +128,9 @@ def weights(rates: Rates) -> list[tuple[float, float, float]]:
     return [tuple(math.log(g / b) for g, b in zip(*rule, strict=True)) for rule in rates]
 
 
-def posterior(votes: tuple[int, ...], prior: float, rates: Rates) -> float:
-    z = math.log(prior / (1 - prior)) + sum(w[v + 1] for v, w in zip(votes, weights(rates), strict=True))
+def posterior(votes: tuple[int, ...], prior: float, known: list[tuple[float, float, float]]) -> float:
+    """Probability of "good" by the votes' weights."""
+    z = math.log(prior / (1 - prior)) + sum(w[v + 1] for v, w in zip(votes, known, strict=True))
     return 1 / (1 + math.exp(-max(-700.0, min(700.0, z))))
 
 

@@ -9,7 +9,8 @@ bits share a cell of at least one choice of blocks. Each cell is searched by its
 fingerprints near a boundary ask on both sides.
 
 Equal fingerprints are one vertex, so copies cost one row. Texts without words (nulls too) have fingerprint zero and
-link like others. Repeated rows share a component. An empty table gives an empty result.
+link like others. Repeated rows share a component. Equal distances make no difference to components. Very long texts are
+fingerprinted whole. An empty table gives an empty result. Other columns are ignored, or carried along.
 """
 
 from __future__ import annotations
@@ -183,29 +184,50 @@ def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
     raise RuntimeError("the star contraction did not settle")
 
 
-def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = RADIUS, shard_rows: int = SHARD_ROWS) -> DataFrame:
-    """doc_id, fingerprint and component_id (the smallest doc_id that can be reached) of every row."""
+def fingerprint_classes(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = RADIUS, shard_rows: int = SHARD_ROWS) -> DataFrame:
+    """doc_id, fp, root (one fingerprint of the component) and component_id of every row."""
     prints = stash(map_docs(texts(docs, id_col, text_col), _kernel, "doc_id long, fp long"), "prints")
     distinct = stash(prints.groupBy("fp").agg(F.min("doc_id").alias("first")), "distinct")
     roots = components(fingerprint_edges(distinct.select("fp"), reach, shard_rows))
     known = stash(distinct.join(roots.withColumnRenamed("v", "fp"), "fp", "left").withColumn("root", F.coalesce("root", "fp")), "known")
     least = stash(known.groupBy("root").agg(F.min("first").alias("component_id")), "least")
-    classes = stash(known.join(least, "root").select("fp", "component_id"), "classes")
-    return prints.join(classes, "fp").select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
+    classes = stash(known.join(least, "root").select("fp", "root", "component_id"), "classes")
+    return prints.join(classes, "fp").select("doc_id", "fp", "root", "component_id")
+
+
+def simhash_components(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", reach: int = RADIUS, shard_rows: int = SHARD_ROWS) -> DataFrame:
+    """doc_id, fingerprint and component_id (the smallest doc_id that can be reached) of every row."""
+    found = fingerprint_classes(docs, id_col, text_col, reach, shard_rows)
+    return found.select("doc_id", F.lower(F.lpad(F.hex("fp"), 16, "0")).alias("fingerprint"), "component_id")
 
 
 def one_of_each(docs: DataFrame, reach: int = RADIUS) -> DataFrame:
-    """The documents without those that link, directly or not, to one with a smaller id.
+    """One row of each component: that of the smallest id, and of several rows with that id the one with the least text.
 
-    Rows of one id are one document, of which the row with the least text stays. Rows without an id stay. The ids that go
-    grow with the corpus, so the join is a merge at every size: the texts are shuffled once, in proportion to the input.
+    Rows without an id stay. The ids that go grow with the corpus, so the join is a merge at every size: the texts are
+    shuffled once, in proportion to the input. Only rows that share an id are told apart by their fingerprints.
     """
-    found = stash(simhash_components(docs.where("doc_id is not null"), reach=reach), "components")
-    gone = found.where("doc_id <> component_id").select("doc_id").distinct()
-    kept = docs.join(gone.hint("merge"), "doc_id", "left_anti").select(docs.columns)
-    twice = stash(found.groupBy("doc_id").count().where("count > 1").select("doc_id"), "twice")
+    found = stash(fingerprint_classes(docs.where("doc_id is not null"), reach=reach), "components")
+    counts = stash(found.groupBy("doc_id").agg(F.count("*").alias("rows"), F.max(F.col("doc_id") == F.col("component_id")).alias("stays")).where("rows > 1 or not stays"), "others")
+    once = docs.join(counts.select("doc_id").hint("merge"), "doc_id", "left_anti").select(*[F.col(f"`{c}`") for c in docs.columns])
+    twice = stash(counts.where("rows > 1 and stays").select("doc_id"), "twice")
     if twice.isEmpty():
-        return kept
-    first = Window.partitionBy("doc_id").orderBy("text", *[c for c in docs.columns if c not in ("doc_id", "text")])
-    again = kept.join(twice, "doc_id", "left_semi").withColumn("__n", F.row_number().over(first)).where("__n = 1")
-    return kept.join(twice, "doc_id", "left_anti").unionByName(again.select(docs.columns))
+        return once
+    # struct columns of their own keep the documents' columns apart from what is joined
+    again = docs.join(twice, "doc_id", "left_semi").select(F.struct(*[F.col(f"`{c}`") for c in docs.columns]).alias("row"), F.col("doc_id").alias("id"), F.coalesce(F.col("text").cast("string"), F.lit("")).alias("words"))
+    again = again.join(known_prints(again), ["id", "words"])
+    classes = found.where("doc_id = component_id").select(F.col("doc_id").alias("id"), "fp", "root").distinct()
+    first = Window.partitionBy("id", "root").orderBy("words", F.xxhash64(F.to_json("row")))
+    kept = again.join(classes, ["id", "fp"]).withColumn("n", F.row_number().over(first)).where("n = 1")
+    return once.unionByName(kept.select("row.*"))
+
+
+def known_prints(rows: DataFrame) -> DataFrame:
+    """(id, words, fp) of the distinct texts of rows that share an id."""
+
+    def run(batches):
+        for batch in batches:
+            prints = np.array([fingerprint(t) for t in batch.column(1).to_pylist()], np.uint64).view(np.int64)
+            yield pa.RecordBatch.from_arrays([batch.column(0), batch.column(1), pa.array(prints)], names=["id", "words", "fp"])
+
+    return rows.select("id", "words").distinct().mapInArrow(run, "id long, words string, fp long")

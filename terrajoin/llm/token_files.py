@@ -30,7 +30,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from .chunks import HASHED, WordTable, gather, word_places
-from .common import calm_gc, new_folder, slices, stash, texts
+from .common import held, new_folder, slices, stash, task_memory, texts
 
 #: Fixed values of the seekable zstandard format, and the skippable frame that holds the index of documents.
 SEEK_FRAME, SEEK_MAGIC, INDEX_FRAME = 0x184D2A5E, 0x8F92EAB1, 0x184D2A50
@@ -46,11 +46,11 @@ class WordEncoder:
     The words of many texts are hashed at once, and the ids of those known are gathered from a table. A new word of
     plain Latin characters is put in lower case and cut to the pieces that the tokenizer would make of it; new pieces
     are encoded many at a time, and the end-of-word tokens tell where each one stops. Any other word goes to the
-    library as it is. Words of more than ``HASHED`` bytes are never looked up by hash; for the others 64 bits stand for
-    the word, so two of three million words share a hash with a chance of one in four million.
+    library as it is. Words of more than ``HASHED`` bytes are never looked up by hash; the bytes of the others are compared
+    with those of the word that was learnt.
     """
 
-    def __init__(self, path: str, end_id: int, most: int = 3_000_000):
+    def __init__(self, path: str, end_id: int, most: int = 1_000_000):
         os.environ["TOKENIZERS_PARALLELISM"] = "false"
         from tokenizers import Tokenizer
 
@@ -145,14 +145,9 @@ class WordEncoder:
         return [np.concatenate([ids[a:b], self.end]) for a, b in zip(behind[edges[:-1]].tolist(), behind[edges[1:]].tolist(), strict=True)]
 
 
-_encoders: dict = {}
-
-
 def encoder(path: str, end_id: int) -> WordEncoder:
-    if (path, end_id) not in _encoders:
-        calm_gc()
-        _encoders[path, end_id] = WordEncoder(path, end_id)
-    return _encoders[path, end_id]
+    """The worker's encoder; its table serves all tasks of a stage that run in it."""
+    return held(("words", path, end_id), lambda: WordEncoder(path, end_id))
 
 
 class ShardWriter:
@@ -244,6 +239,10 @@ def write_tokens(docs: DataFrame, folder: str, tokenizer_path: str, end_id: int
     ordered = texts(docs, id_col, text_col).withColumn("tie", tie).repartitionByRange(shards, "doc_id", "tie").sortWithinPartitions("doc_id", "tie", "text")
 
     def write(batches):
+        with task_memory():
+            yield from written(batches)
+
+    def written(batches):
         out, n, path, shard = None, 0, "", TaskContext.get().partitionId()
         enc = encoder(tokenizer_path, end_id)
         for batch in batches:

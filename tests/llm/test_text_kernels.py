@@ -34,7 +34,7 @@ def test_transducer_equals_library(codec):
     docs = ["".join(rng.choice(ALPHABET) for _ in range(rng.randint(0, 60))) for _ in range(3000)] + ["", " ", "\n\n", "x" * 300, "a b " * 50, "  lead", "trail  "]
     for text, ids in zip(docs, codec.encode_all(docs), strict=True):
         assert memoryview(ids).cast("I").tolist() == library.encode_ordinary(text), repr(text)
-        assert codec.decode_bytes(ids) == text.encode()
+        assert codec.decode(ids) == text.encode()
         assert codec.encode(text) == ids
     tokens = list(codec.ranks)
     for _ in range(3000):
@@ -56,6 +56,35 @@ def test_streaming_decode(codec):
     assert "".join(codec.decode_stream([])) == ""
 
 
+@settings(max_examples=300, deadline=None)
+@given(st.binary(max_size=40), st.integers(1, 5))
+def test_automaton_equals_the_incremental_decoder(raw, size):
+    """Any bytes in any chunks, valid or not."""
+    decoder = bpe.StreamDecoder({i: bytes((i,)) for i in range(256)})
+    got = b"".join([decoder.feed(raw[k : k + size]) for k in range(0, len(raw), size)] + [decoder.finish()])
+    assert got.decode() == raw.decode("utf-8", "replace")
+
+
+def test_decoder_keeps_its_state_between_chunks():
+    decoder = bpe.StreamDecoder({0: b"a\xe2", 1: b"\x82", 2: b"\xacb", 3: "é".encode()})
+    assert [decoder.feed([i]) for i in (0, 1, 2, 3, 0)] == [b"a", b"", "€b".encode(), "é".encode(), b"a"]
+    assert decoder.finish() == "\ufffd".encode()
+
+
+def test_words_that_share_a_hash_are_told_apart(monkeypatch):
+    from terrajoin.llm import chunks
+
+    monkeypatch.setattr(chunks, "hash_words", lambda raw, starts, sizes: sizes.astype(np.uint64) % np.uint64(2))
+    table = chunks.WordTable(np.dtype("<u4"), 1000)
+    learn = lambda words: [np.frombuffer(w, np.uint8).astype("<u4").tobytes() for w in words]
+    for text in (b"ab cd ab efgh x y x", b"cd zz ab " + b"q" * 60 + b" y"):
+        line = b" " + text + b" " * 60
+        raw = np.frombuffer(line, np.uint8)
+        a, b = word_places(raw)
+        ids, counts = chunks.gather(table, line, raw, a, b, learn)
+        assert bytes(ids.astype(np.uint8)) == text.replace(b" ", b"") and counts.tolist() == [len(w) for w in text.split()]
+
+
 def test_word_encoder_equals_library():
     library, ours = Tokenizer.from_file(WORDS), token_files.WordEncoder(WORDS, 1)
     rng = random.Random(5)
@@ -113,6 +142,17 @@ def test_base_spans(t):
     assert pii.base_spans(t) == brute_pii(t)
 
 
+def test_base_spans_of_very_long_numbers():
+    assert pii.base_spans("x " + "0" * 5000 + ".1.2.3")["ip"] == [(2, 5008)]
+    assert pii.base_spans("x " + "9" * 5000 + ".1.2.3") == {"email": [], "ip": [], "card": [], "phone": []}
+
+
+def test_pieces_of_neighbouring_windows_are_joined():
+    assert pii.joined([(35, 160, 125.0, False, True), (96, 256, 160.0, True, True), (192, 352, 80.0, True, True), (288, 535, 247.0, True, False)]) == [(35, 535, (125 + 160 + 80 + 247) / (125 + 160 + 160 + 247))]
+    assert pii.joined([(10, 20, 10.0, False, False), (15, 30, 15.0, False, False)]) == [(10, 20, 1.0), (15, 30, 1.0)]
+    assert pii.joined([(90, 130, 40.0, False, False), (96, 130, 34.0, True, False), (140, 150, 10.0, False, False)]) == [(90, 130, 1.0), (140, 150, 1.0)]
+
+
 def test_base_spans_of_examples():
     t = "a.b+c@mail1.example.com, 10.0.0.1 999.1.1.1, 4111 1111 1111 1111 +1 (415) 555-2671 +123"
     found = pii.base_spans(t)
@@ -140,6 +180,26 @@ def test_tagger_learns_and_spares_prose(tagger):
     assert not any(found[1].values()) and base == ["", "", ""]
 
 
+@pytest.mark.parametrize("size", [66, 100, 400])
+def test_long_secrets_leave_no_holes(tagger, size):
+    """Whatever the place in the windows, a found secret is one span."""
+    rng = random.Random(size)
+    value = "".join(rng.choice("0123456789abcdef") for _ in range(size))
+    docs = ["x" * 0 + "some words of prose " * 6 + "and " * (k // 4) + "z" * (k % 4) + f' token = "{value}" and more prose after it' for k in range(0, 96, 7)]
+    found, _ = pii.spans_of(docs, tagger)
+    whole = 0
+    for text, f in zip(docs, found, strict=True):
+        at = text.index(value)
+        inside = [(a, b) for a, b in f.get("secret", []) if a < at + size and b > at]
+        assert len(inside) <= 1
+        whole += inside == [(at, at + size)] or (len(inside) == 1 and inside[0][0] <= at and inside[0][1] >= at + size)
+    assert whole >= 0.8 * len(docs)
+
+
+def test_windows_for_secrets_without_digits():
+    assert pii.windows_with_signs('token = "' + "abcdefgh" * 5 + '"') and pii.windows_with_signs("name [ AT ] host") and not pii.windows_with_signs("a key word about a token of thanks")
+
+
 def test_tagger_gradient():
     """The gradient of the chain's likelihood against finite differences."""
     rng = np.random.default_rng(0)
@@ -325,7 +385,7 @@ def test_expectation_maximisation_finds_bad_rules():
         v = tuple((1 if good == (rng.random() < a) else -1) if rng.random() < 0.8 else 0 for a in truth)
         counts[v] = counts.get(v, 0) + 1
     prior, rates = quality_rules.fit(list(counts.items()))
-    right = sum(n * ((quality_rules.posterior(v, prior, rates) >= 0.5) == (sum(v) > 0)) for v, n in counts.items())
+    right = sum(n * ((quality_rules.posterior(v, prior, quality_rules.weights(rates)) >= 0.5) == (sum(v) > 0)) for v, n in counts.items())
     assert 0.6 < prior < 0.85 and right > 0.9 * 6000
     best, worst = rates[0], rates[7]
     assert best[1][0] - best[0][0] > worst[1][0] - worst[0][0]
@@ -347,6 +407,34 @@ def test_extraction():
     assert html_extract.main_text("<article><p>a < b and <unclosed") != None  # noqa: E711
 
 
+LABELLED = [
+    # the words say one thing, the surroundings another
+    ("<main><h1>News</h1><p>Short bit</p><p>A long sentence that ends here as prose does, with a full stop.</p><p>Tiny</p></main>", ["News", "Short bit", "A long sentence that ends here as prose does, with a full stop.", "Tiny"]),
+    ("<nav><p>We have written a long sentence here, which ends as prose does.</p></nav><article><p>Body text of the page, which is short.</p></article>", ["Body text of the page, which is short."]),
+    ("<article><p>One sentence of the story stands here.</p><div class=promo><p>Buy the new thing, it is the best one of all.</p></div><p>ok</p></article>", ["One sentence of the story stands here.", "ok"]),
+    ("<div id=content><ul><li>red</li><li>green</li></ul><p>And this is how the list goes on in words.</p></div><div class=footer>All rights are reserved by us, since this year.</div>", ["red", "green", "And this is how the list goes on in words."]),
+]
+
+
+def test_the_cut_overrules_the_classifier():
+    changed = 0
+    for page, want in LABELLED:
+        found = html_extract.blocks_of(page)
+        labels = html_extract.labels_of(found)
+        assert [b.text for b, k in zip(found.blocks, labels, strict=True) if k] == want
+        changed += sum((html_extract.score(b) > 0) != k for b, k in zip(found.blocks, labels, strict=True))
+    assert changed >= 6
+
+
+def test_deeply_nested_pages_take_linear_time():
+    import time
+
+    start = time.process_time()
+    assert html_extract.main_text("<div>" * 20_000 + "<article><p>A text, deep down.</p></article>" + "<form>" * 5000) == "A text, deep down."
+    assert html_extract.main_text("<b>" * 20_000 + "<p>Words of a page, in bold.</p>" * 50).count("bold") == 50
+    assert time.process_time() - start < 5
+
+
 def test_minimum_cut_is_minimal():
     rng = random.Random(7)
     for _ in range(200):
@@ -376,8 +464,32 @@ def test_line_chain_learns():
     bad = ["THIS!! IS!! LOUD!! TEXT!!\nAND!! MORE!! OF!! IT!!", "a a a a a a a a a a\nb b b b b b b b b b"] * 20
     docs, y = good + bad, np.array([1.0] * 40 + [0.0] * 40)
     w, stay = line_quality.fit(docs, y)
-    s = line_quality.scores([*docs, "", None], w, stay)
+    s, bad = line_quality.scores([*docs, "", None], w, stay)
     assert ((s[:80] >= 0.5) == y).all() and 0 <= s[-1] <= 1 and s[-1] == s[-2]
+    assert bad[:40].max() == 0 and bad[40:80].min() == 2
+
+
+def test_line_scores_in_blocks_equal_whole_features():
+    rng = np.random.default_rng(1)
+    docs = ["\n".join(f"line {i} {'x!' * int(k)}" for i, k in enumerate(rng.integers(0, 9, n))) for n in (1, 3, 9000, 2)]
+    w, stay = rng.normal(size=3 * line_quality.WIDTH + 1), np.array([0.4, 0.9])
+    x, size, first = line_quality.features(docs)
+    got, _ = line_quality.scores(docs, w, stay)
+    for k in range(4):
+        rows = slice(first[k], first[k + 1])
+        p = line_quality.sigmoid(line_quality.marginals((x[rows] @ w)[None], np.ones((1, first[k + 1] - first[k]), bool), stay)[0])[0]
+        assert abs(got[k] - (p * size[rows]).sum() / size[rows].sum()) < 1e-5
+
+
+def test_line_scores_of_very_many_short_lines_are_bounded():
+    import tracemalloc
+
+    text = "a\n" * 40_000
+    tracemalloc.start()
+    line_quality.scores([text], np.zeros(3 * line_quality.WIDTH + 1), np.zeros(2))
+    peak = tracemalloc.get_traced_memory()[1]
+    tracemalloc.stop()
+    assert peak < 25e6
 
 
 def test_edit_counts_follow_recounts():
@@ -395,6 +507,14 @@ def test_edit_counts_follow_recounts():
             s = s[:a] + new + s[b:]
             assert [p for leaf in counted.pieces for p in leaf] == c.split.findall(s)
             assert counted.n_tokens == len(c.encoding.encode_ordinary(s))
+    lines = "the same line again\n" * 20_000
+    import time
+
+    start, counted = time.process_time(), edit_counts.CountedText(lines, c)
+    edits = edit_counts.cleanup_edits(lines)
+    for a, b, new in reversed(edits):
+        counted.edit(a, b, new)
+    assert counted.n_tokens == len(c.encoding.encode_ordinary(edit_counts.apply_edits(lines, edits))) and time.process_time() - start < 20
     long = "some words here and there. " * 3000
     counted = edit_counts.CountedText(long, c)
     counted.edit(40_000, 40_010, "X")

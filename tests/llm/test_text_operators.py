@@ -100,15 +100,51 @@ def test_decontamination(docs, benchmark):
     byid = {r[0]: r[1:] for r in got}
     assert byid[1] == (0, 0, 0, False) and byid[2] == (0, 0, 0, False)
     assert byid[4] == (2, 2, 1, True) and byid[5] == (86, 80, 2, True)
-    blocks = by_row(decontam.contamination(docs, benchmark, block_items=1), "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
+    blocks = by_row(decontam.contamination(docs, benchmark, block_words=20), "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
     assert blocks == by_row(decontam.contamination(docs, benchmark), "n_words", "n_hit", "n_items", "items_sha256", "contaminated")
     assert decontam.contamination(empty(docs), benchmark).count() == 0
     assert {r[2] for r in by_row(decontam.contamination(docs, empty(benchmark)), "n_words", "n_hit")} == {0}
     assert len(got) == len(ROWS)
-    kept = decontam.clean_documents(docs.drop("__spans"), benchmark)
+    kept = decontam.clean_documents(docs, benchmark)
+    assert kept.columns == docs.columns
     assert sorted(r[0] for r in kept.select("doc_id").collect() if r[0]) == [1, 2, 3, 8, 9]
 
 
+def test_long_benchmark_items_are_cut_without_a_loss(spark, docs, benchmark, monkeypatch):
+    want = by_row(decontam.contamination(docs, benchmark), "n_words", "n_hit", "n_items", "items_sha256")
+    monkeypatch.setattr(decontam, "PIECE_WORDS", 7)
+    pieces = decontam.pieces_of(benchmark).collect()
+    windows = {w for r in pieces for w in decontam.patterns_of([(r[0], r[1])])}
+    assert windows == set(decontam.patterns_of([("10", PASSAGE), ("11", "Short TEXT")]))
+    assert by_row(decontam.contamination(docs, benchmark), "n_words", "n_hit", "n_items", "items_sha256") == want
+
+
+def test_quality_rules_verdict_against_plain_expectation_maximisation(spark):
+    """Posterior and verdict of the query against the same model written over documents instead of patterns."""
+    import math
+
+    texts_ = [r[0] for r in spark.read.parquet("/root/testdata/sf0.001/documents.parquet").select("text").collect()]
+    votes = [quality_rules.measure(t) for t in texts_]
+    passing = [v[5:] for v in votes if v[0] >= 50 and 100 * v[4] <= 50 * v[0]]
+    prior, rates, n = 0.85, [quality_rules.START] * len(quality_rules.RULES), len(passing)
+    odds = lambda v: math.log(prior / (1 - prior)) + sum(math.log(rates[j][0][x + 1] / rates[j][1][x + 1]) for j, x in enumerate(v))
+    for _ in range(60):
+        p = [1 / (1 + math.exp(-odds(v))) for v in passing]
+        weight = quality_rules.WEIGHT * n
+        new = []
+        for j in range(len(rates)):
+            sums = [[quality_rules.START[k][x] * weight + sum((q if k == 0 else 1 - q) for q, v in zip(p, passing, strict=True) if v[j] + 1 == x) for x in range(3)] for k in range(2)]
+            new.append(tuple(tuple(c / sum(s) for c in s) for s in sums))
+        prior, rates = min(max((weight * 0.85 + sum(p)) / (n + weight), 0.02), 0.98), new
+    some = spark.createDataFrame(list(enumerate(texts_)), "doc_id long, text string")
+    got = {r["doc_id"]: r for r in quality_rules.quality_rules(some).collect()}
+    for i, v in enumerate(votes):
+        want = 1 / (1 + math.exp(-odds(v[5:])))
+        assert abs(got[i]["p_good"] - want) < 1e-6
+        if abs(want - 0.5) > 1e-6:
+            assert got[i]["kept"] == (not got[i]["base_failed"] and want >= 0.5)
+
+
 def test_html(spark):
     pages = spark.createDataFrame([(1, "u", None), (2, None, ""), (3, "u", "<article><p>Some text, of a page.</p></article>"), (3, "u", "<article><p>Some text, of a page.</p></article>"), (4, "u", "<p>" + "word " * 50_000)], "page_id long, url string, html string").withColumn("text", F.lit("clash"))
     got = sorted(tuple(r) for r in html_extract.extract(pages).fillna("").collect())
@@ -196,6 +232,10 @@ def test_components_of_a_long_path(spark):
     assert {got.get(i, i) for i in range(201)} == {0} and {got.get(i, i) for i in range(300, 350)} == {300}
 
 
+def spark_rows(like, rows_):
+    return like.sparkSession.createDataFrame(rows_, "doc_id long, text string").withColumn("id", F.lit(1)).withColumn("root", F.lit("x")).withColumn("n", F.lit(2)).withColumn("words", F.lit("w")).withColumn("rows", F.lit(0))
+
+
 def test_one_of_each(docs):
     kept = simhash.one_of_each(docs.select("doc_id", "text", "lang", "source", "n_chars"))
     assert kept.columns == ["doc_id", "text", "lang", "source", "n_chars"]
@@ -203,6 +243,10 @@ def test_one_of_each(docs):
     pairs = [(i, simhash.fingerprint(t)) for i, t in ROWS if i is not None]
     least = brute_components(pairs)
     assert sorted(i for i in ids if i) == sorted({i for i, f in pairs if least[f] == i}) and ids.count(None) == 1
+    some = spark_rows(docs, [(5, PASSAGE), (7, PASSAGE), (7, "quite another text that nobody else has in this table"), (9, None), (9, ""), (9, PASSAGE + " x y z"), (None, PASSAGE)])
+    assert {(r[0], r[1]) for r in simhash.one_of_each(some).select("doc_id", "text").collect()} >= {(5, PASSAGE), (7, "quite another text that nobody else has in this table"), (None, PASSAGE)}
+    assert (7, PASSAGE) not in {(r[0], r[1]) for r in simhash.one_of_each(some).select("doc_id", "text").collect()}
+    assert simhash.one_of_each(some).where("doc_id = 9 and coalesce(text, '') = ''").count() == 1
     same = docs.select("doc_id", "text").where("doc_id = 7").unionByName(docs.select("doc_id", "text").where("doc_id = 4"))
     assert sorted(r[0] for r in simhash.one_of_each(same).select("doc_id").collect()) == [4, 7]
 
@@ -258,6 +302,24 @@ def test_pipeline_against_its_parts(spark, sf):
         assert got[i]["decoded_sha256"] == hashlib.sha256((texts[i] or "").encode()).hexdigest()
 
 
+def test_pipeline_stages_with_awkward_rows(spark, docs, labels, benchmark, tmp_path):
+    """Nulls, empty tables, repeated ids and clashing columns pass through every stage; columns stay as they are."""
+    import corpus_pipeline
+
+    for name, df in (("documents", docs), ("labels", labels), ("benchmark", benchmark)):
+        df.write.parquet(f"{tmp_path}/{name}.parquet")
+        empty(df).write.parquet(f"{tmp_path}/none/{name}.parquet")
+    for folder, some in ((str(tmp_path), docs), (f"{tmp_path}/none", docs.select("doc_id", "text").where("doc_id is null or doc_id < 3"))):
+        left = some
+        for _, stage in corpus_pipeline.STAGES[:-1]:
+            left = stage(spark, left, folder)
+            assert left.columns == some.columns
+            left = spark.createDataFrame(left.collect(), left.schema)
+        out = corpus_pipeline.STAGES[-1][1](spark, left, folder).collect()
+        assert len(out) == left.count()
+    assert left.where("doc_id is null").count() == 1
+
+
 def recombined(seed=5, half=60):
     """Texts with two frequent lines of 20 words; the 12 words between them are those of one other text, far apart."""
     rng = np.random.default_rng(seed)
