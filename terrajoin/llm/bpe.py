@@ -64,7 +64,7 @@ class State:
 class Transducer:
     """Encoder of pieces by ``ranks``; at most ``max_states`` states and ``max_pieces`` whole pieces are remembered."""
 
-    def __init__(self, ranks: dict[bytes, int], max_states: int = 25_000, max_pieces: int = 50_000):
+    def __init__(self, ranks: dict[bytes, int], max_states: int = 40_000, max_pieces: int = 150_000):
         self.ranks, self.max_states, self.max_pieces = ranks, max_states, max_pieces
         self.prefixes = {t[:i] for t in ranks for i in range(1, len(t))}
         self.pairs: dict[tuple[bytes, bytes], bool] = {}
@@ -81,7 +81,7 @@ class Transducer:
                 ok = self.alone[right] = merge_bytes(right, self.ranks) == [right]
             return ok
         if (ok := self.pairs.get((left, right))) is None:
-            if len(self.pairs) > 150_000:
+            if len(self.pairs) > 400_000:
                 self.pairs.clear()
             ok = self.pairs[left, right] = self._apart(left, right)
         return ok
@@ -223,6 +223,7 @@ class Codec:
         self.split = regex.compile(pattern).findall
         self.fst = Transducer(self.ranks)
         self.table = {i: t for t, i in self.ranks.items()}
+        self.whole = whole_tokens(self.table)
         self.known = WordTable(np.dtype("<u4"), most)
         self.in_chunks = pattern == CHUNKED
 
@@ -275,15 +276,15 @@ class Codec:
 
     def decode(self, ids: bytes) -> bytes:
         """Bytes of packed ids, read through the automaton in chunks as a stream would."""
-        decoder = StreamDecoder(self.table)
-        numbers = memoryview(ids).cast("I")
-        return b"".join([decoder.feed(numbers[k : k + 4096]) for k in range(0, len(numbers), 4096)] + [decoder.finish()])
+        decoder = StreamDecoder(self.table, self.whole)
+        numbers = np.frombuffer(ids, "<u4")
+        return b"".join([decoder.feed(numbers[k : k + 65_536]) for k in range(0, len(numbers), 65_536)] + [decoder.finish()])
 
     def decode_stream(self, chunks: Iterable[Iterable[int]]) -> Iterator[str]:
         """Text of chunks of ids as they come; a character is given out with its last byte."""
-        decoder = StreamDecoder(self.table)
+        decoder = StreamDecoder(self.table, self.whole)
         for chunk in chunks:
-            yield decoder.feed(chunk).decode()
+            yield decoder.feed(np.fromiter(chunk, np.int64)).decode()
         yield decoder.finish().decode()
 
 
@@ -313,39 +314,45 @@ def utf8_table() -> tuple[list[bytes], int]:
 UTF8, UTF8_ERROR = utf8_table()
 
 
+def whole_tokens(table: dict[int, bytes]) -> np.ndarray:
+    """For each id whether its bytes lead the automaton from between two characters to between two characters."""
+    out = np.zeros(max(table, default=0) + 1, bool)
+    for i, token in table.items():
+        state = 0
+        for byte in token:
+            state = UTF8[state][byte]
+            if state == UTF8_ERROR:
+                break
+        out[i] = state == 0
+    return out
+
+
 class StreamDecoder:
     """Ids to bytes that end between characters, as they come. The state of the automaton, and the bytes of the character
     it is in, go from chunk to chunk. Bytes that can't be UTF-8 become U+FFFD.
 
-    Most tokens are whole characters on their own; from state 0 to state 0 they pass without a step for each byte.
+    Between characters, runs of tokens that are whole (``whole`` by id) pass at once; the others go byte by byte until
+    the automaton is between characters again.
     """
 
     REPLACEMENT = "\ufffd".encode()
 
-    def __init__(self, table: dict[int, bytes]):
-        self.table, self.state, self.begun = table, 0, b""
-        self.whole: dict[int, bytes] = {}
-
-    def _passes(self, token: bytes) -> bool:
-        state = 0
-        for byte in token:
-            state = UTF8[state][byte]
-            if state == UTF8_ERROR:
-                return False
-        return state == 0
-
-    def feed(self, ids: Iterable[int]) -> bytes:
-        table, whole, out = self.table, self.whole, []
-        for i in ids:
-            if not self.state:
-                known = whole.get(i)
-                if known is None:
-                    token = table[i]
-                    known = whole[i] = token if self._passes(token) else b""
-                if known:
-                    out.append(known)
-                    continue
-            out.append(self._step(table[i]))
+    def __init__(self, table: dict[int, bytes], whole: np.ndarray):
+        self.table, self.whole, self.state, self.begun = table, whole, 0, b""
+
+    def feed(self, ids: np.ndarray) -> bytes:
+        get, out, at = self.table.__getitem__, [], 0
+        numbers = ids.tolist()
+        for stop in [*np.flatnonzero(~self.whole[ids]).tolist(), len(numbers)]:
+            while self.state and at < min(stop, len(numbers)):
+                out.append(self._step(get(numbers[at])))
+                at += 1
+            if at < stop:
+                out += map(get, numbers[at:stop])
+                at = stop
+            if at == stop and at < len(numbers):
+                out.append(self._step(get(numbers[at])))
+                at += 1
         return b"".join(out)
 
     def _step(self, token: bytes) -> bytes:

@@ -60,14 +60,17 @@ def test_streaming_decode(codec):
 @given(st.binary(max_size=40), st.integers(1, 5))
 def test_automaton_equals_the_incremental_decoder(raw, size):
     """Any bytes in any chunks, valid or not."""
-    decoder = bpe.StreamDecoder({i: bytes((i,)) for i in range(256)})
-    got = b"".join([decoder.feed(raw[k : k + size]) for k in range(0, len(raw), size)] + [decoder.finish()])
+    table = {i: bytes((i,)) for i in range(256)}
+    decoder = bpe.StreamDecoder(table, bpe.whole_tokens(table))
+    got = b"".join([decoder.feed(np.frombuffer(raw[k : k + size], np.uint8)) for k in range(0, len(raw), size)] + [decoder.finish()])
     assert got.decode() == raw.decode("utf-8", "replace")
 
 
 def test_decoder_keeps_its_state_between_chunks():
-    decoder = bpe.StreamDecoder({0: b"a\xe2", 1: b"\x82", 2: b"\xacb", 3: "é".encode()})
-    assert [decoder.feed([i]) for i in (0, 1, 2, 3, 0)] == [b"a", b"", "€b".encode(), "é".encode(), b"a"]
+    table = {0: b"a\xe2", 1: b"\x82", 2: b"\xacb", 3: "é".encode()}
+    decoder = bpe.StreamDecoder(table, bpe.whole_tokens(table))
+    assert bpe.whole_tokens(table).tolist() == [False, False, False, True]
+    assert [decoder.feed(np.array([i])) for i in (0, 1, 2, 3, 0)] == [b"a", b"", "€b".encode(), "é".encode(), b"a"]
     assert decoder.finish() == "\ufffd".encode()
 
 
