@@ -93,24 +93,66 @@ def conditional_filter(poly: np.ndarray, size: np.ndarray, sites: np.ndarray, wi
     return out
 
 
+#: Other candidates that cut a part first, the nearest ones; few parts need more.
+FIRST_CUTS = 16
+
+
+def nearest_first(sites: np.ndarray, candidates: list[np.ndarray], most: int | None) -> np.ndarray:
+    """For each candidate of each polygon the other candidates by distance, ``most`` at most (-1: none left)."""
+    rows = []
+    for c in candidates:
+        width = len(c) - 1 if most is None else min(most, len(c) - 1)
+        for at in range(0, len(c), 256):
+            d = ((sites[c[at : at + 256], None] - sites[None, c]) ** 2).sum(axis=2)
+            d[np.arange(len(d)), at + np.arange(len(d))] = np.inf
+            k = np.argpartition(d, width - 1, axis=1)[:, :width] if 0 < width < len(c) - 1 else np.broadcast_to(np.arange(len(c)), d.shape)
+            order = np.take_along_axis(k, np.argsort(np.take_along_axis(d, k, 1), axis=1, kind="stable"), 1)[:, :width]
+            rows.append(c[order])
+    size = max((r.shape[1] for r in rows), default=0)
+    return np.concatenate([np.pad(r, ((0, 0), (0, size - r.shape[1])), constant_values=-1) for r in rows]) if rows else np.zeros((0, 0), np.int64)
+
+
+def cut_by_others(p, s, sites, own, others):
+    """Polygons cut by the bisectors between their own site and others, the nearest first. Once the next one's bisector
+    lies beyond all corners, no later one can cut. Also tells which rows have come to that point."""
+    done = np.zeros(len(p), bool)
+    for k in range(others.shape[1]):
+        row = np.flatnonzero((others[:, k] >= 0) & (s > 0) & ~done)
+        if not len(row):
+            break
+        v = np.arange(p.shape[1])[None, :] < s[row][:, None]
+        reach = np.where(v, ((p[row] - sites[own[row]][:, None]) ** 2).sum(axis=2), 0.0).max(axis=1)
+        gap = ((sites[own[row]] - sites[others[row, k]]) ** 2).sum(axis=1)
+        over = gap > 4 * reach * (1 + 1e-9)
+        done[row[over]] = True
+        row = row[~over]
+        if not len(row):
+            continue
+        cp, cs = K.clip(p[row], s[row], *K.bisector(sites[own[row]], sites[others[row, k]]))
+        if cp.shape[1] > p.shape[1]:
+            p = np.concatenate([p, np.zeros((len(p), cp.shape[1] - p.shape[1], 2))], axis=1)
+        p[row, : cp.shape[1]], s[row] = cp, cs
+    return p, s, done | (s == 0)
+
+
 def refine_by_clipping(poly, size, sites, candidates):
     """(polygon, site, region, corners) of the parts of each polygon in which a candidate is nearest. Within a polygon
     only candidates can be nearest, so cutting by their bisectors gives the exact part of the exact cell."""
     owner = np.repeat(np.arange(len(poly)), [len(c) for c in candidates])
     mine = np.concatenate(candidates) if len(owner) else np.zeros(0, np.int64)
-    p, s = poly[owner].copy(), size[owner].copy()
-    first = np.concatenate([[0], np.cumsum([len(c) for c in candidates])])
-    most = max((len(c) for c in candidates), default=0)
-    for k in range(most):
-        row = np.flatnonzero((k < first[owner + 1] - first[owner]) & (s > 0))
-        other = mine[first[owner[row]] + k]
-        row, other = row[other != mine[row]], other[other != mine[row]]
-        if not len(row):
-            continue
-        cp, cs = K.clip(p[row], s[row], *K.bisector(sites[mine[row]], sites[other]))
+    others = nearest_first(sites, candidates, FIRST_CUTS)
+    p, s, done = cut_by_others(poly[owner].copy(), size[owner].copy(), sites, mine, others)
+    count = np.array([len(c) for c in candidates], np.int64)
+    left = np.flatnonzero(~done & (count[owner] - 1 > FIRST_CUTS))
+    for k in np.unique(owner[left]):
+        rows = left[owner[left] == k]
+        rest = mine[owner == k]
+        d = ((sites[mine[rows], None] - sites[None, rest]) ** 2).sum(axis=2)
+        order = np.argsort(d, axis=1, kind="stable")[:, 1 + FIRST_CUTS :]
+        cp, cs, _ = cut_by_others(p[rows], s[rows], sites, mine[rows], rest[order])
         if cp.shape[1] > p.shape[1]:
             p = np.concatenate([p, np.zeros((len(p), cp.shape[1] - p.shape[1], 2))], axis=1)
-        p[row], s[row] = cp, cs
+        p[rows, : cp.shape[1]], s[rows] = cp, cs
     return owner, mine, p, s
 
 
@@ -246,8 +288,27 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
     late = first.where("t is not null").select("q_id", "t", "wx", "wy").mapInArrow(ask, "tile long, q_id long, t array<double>, wx double, wy double")
     homes = sites_p.select("id", "x", "y").mapInArrow(at_home, "tile long, id long, x double, y double")
     got = late.groupBy("tile").cogroup(homes.groupBy("tile")).applyInArrow(fetch, "q_id long, t array<double>, sites array<double>, ids array<long>")
-    whole = got.groupBy("q_id").agg(F.first("t").alias("t"), F.flatten(F.collect_list("sites")).alias("sites"), F.flatten(F.collect_list("ids")).alias("ids"))
-    return done.unionByName(whole.mapInArrow(finish, OUT[what]))
+    whole = got.groupBy("q_id", "t").agg(F.flatten(F.collect_list("sites")).alias("sites"), F.flatten(F.collect_list("ids")).alias("ids"))
+    return done.unionByName(whole.select("q_id", "t", "sites", "ids").mapInArrow(finish, OUT[what]))
+
+
+def in_tiles(cells: DataFrame, tiles: Tiles) -> DataFrame:
+    """(id, poly): the cells in pieces, one for each tile. A piece needs no more sites than lie about its tile, however
+    many the whole cell covers."""
+
+    def run(batches):
+        for batch in batches:
+            poly, size = polygons(batch.column("poly"))
+            row, tile = tiles.route(K.bounds(poly, size))
+            p, s = poly[row], size[row]
+            sides = np.array([tiles.tile_box(int(t)) for t in tile.tolist()]).reshape(-1, 4)
+            one, none = np.ones(len(row)), np.zeros(len(row))
+            for a, b, c in ((-one, none, -sides[:, 0]), (none, -one, -sides[:, 1]), (one, none, sides[:, 2]), (none, one, sides[:, 3])):
+                p, s = K.clip(p, s, a, b, c)
+            ok = s > 2
+            yield pa.RecordBatch.from_arrays([batch.column("id").take(pa.array(row[ok])), lists(p[ok], s[ok])], names=["id", "poly"])
+
+    return cells.select("id", "poly").where(F.size("poly") > 5).mapInArrow(run, "id long, poly array<double>")
 
 
 # --- brute -----------------------------------------------------------------------------------------------------
@@ -311,7 +372,10 @@ def overlap_join(
         cq = cells_q if cells_q is not None else diagram(sites_q, targets=only, tile_points=tile_points, box=box)
         if refine == "cell":
             cq = materialise(cq)
-        out = lazy_join(sites_p, cq, tiles, what if refine == "clip" else "pairs", sites_q=sites_q, most=8 * tile_points)
+        # a set of fewer cells than P has tiles is probed in pieces; a pair may be met in several
+        few = (what == "pairs" or refine == "cell") and sites_q.count() <= tiles.leaves
+        out = lazy_join(sites_p, in_tiles(cq, tiles) if few else cq, tiles, what if refine == "clip" else "pairs", sites_q=sites_q, most=8 * tile_points)
+        out = out.distinct() if few else out
         if refine == "cell":
             wanted = out.select(F.col("p_id").alias("id")).distinct()
             cp = diagram(sites_p, targets=wanted, tiles=tiles)

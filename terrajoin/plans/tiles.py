@@ -72,6 +72,11 @@ class Tiles:
             open_ = open_[is_split]
         return out
 
+    @property
+    def leaves(self) -> int:
+        """Number of tiles: each split node puts four in the place of one."""
+        return 3 * len(self.split) + 1
+
     def tile_box(self, tile: int, margin: float = 0.0) -> tuple[float, float, float, float]:
         level, ix, iy = decode(tile)
         x0, y0, x1, y1 = self.node_box(level, np.array(ix), np.array(iy))

@@ -184,3 +184,17 @@ def test_streamed_windows_equal_the_batch(spark, sf, tmp_path):
     assert got.exceptAll(want).count() == 0
     last = want.agg(F.max("window_start")).first()[0]
     assert want.where(F.col("window_start") < last).exceptAll(got).count() == 0
+
+
+@pytest.mark.parametrize("tile_points", [20, 100])
+def test_lazy_join_of_few_large_cells(spark, tile_points):
+    """Cells that cover many tiles are probed in pieces, which gives the same pairs as brute force."""
+    import random
+
+    rng = random.Random(3)
+    p = PointSet(spark.createDataFrame([(i, float(rng.randrange(1000003)), float(rng.randrange(1000003))) for i in range(400)], "id long, x double, y double"))
+    q = PointSet(spark.createDataFrame([(i, float(rng.randrange(1000003)), float(rng.randrange(1000003))) for i in range(5)], "id long, x double, y double"))
+    want = {tuple(r) for r in overlap_join(p, q, "brute").collect()}
+    got = [tuple(r) for r in overlap_join(p, q, "lazy", tile_points=tile_points).collect()]
+    assert len(got) == len(set(got)) and set(got) == want
+    assert {tuple(r) for r in overlap_join(q, p, "lazy", tile_points=tile_points).collect()} == {(b, a) for a, b in want}
