@@ -37,6 +37,7 @@ def main() -> None:
     orders = points(spark, sf_dir, "U-ord").df
     p, q = PointSet(orders.where("id % 2 = 0")), PointSet(orders.where("id % 2 = 1"))
     one = lambda c: points(spark, sf_dir, c)
+    part = lambda k, rest: PointSet(orders.where(f"id % {k} {rest} 0"))
     kw = {"distinct_places": True}
     queries = {
         "join_lazy_halves": lambda: overlap_join(p, q, "lazy", **kw),
@@ -44,6 +45,10 @@ def main() -> None:
         "join_full_halves": lambda: overlap_join(p, q, "full", **kw),
         "regions_lazy_halves": lambda: overlap_join(p, q, "lazy", what="regions", **kw),
         "join_lazy_purchase_signup": lambda: overlap_join(one("E-signup"), one("E-purchase"), **kw),
+        "join_lazy_1_to_4": lambda: overlap_join(part(5, "<>"), part(5, "="), "lazy", **kw),
+        "join_lazy_4_to_1": lambda: overlap_join(part(5, "="), part(5, "<>"), "lazy", **kw),
+        "join_lazy_1_to_100": lambda: overlap_join(part(101, "<>"), part(101, "="), "lazy", **kw),
+        "join_full_1_to_100": lambda: overlap_join(part(101, "<>"), part(101, "="), "full", **kw),
         "diagram_orders": lambda: diagram(one("U-ord")),
         "all_nn_orders_suppliers": lambda: all_nn(one("U-ord"), one("U-supp")),
         "grouped_nn_orders": lambda: grouped_nn(one("U-ord"), one("U-supp"), one("U-cust")),

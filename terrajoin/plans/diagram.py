@@ -27,9 +27,16 @@ CELL_DDL = "id long, x double, y double, poly array<double>, exact boolean"
 
 
 def shared_dir(spark) -> str:
+    """The session's checkpoint folder. Where none is set a new one of this machine serves, if all tasks run on it; on a
+    cluster that is an error."""
     sc = spark.sparkContext
     if sc.getCheckpointDir() is None:
-        sc.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or tempfile.mkdtemp(prefix="shared-"))
+        folder = spark.conf.get("spark.checkpoint.dir", None)
+        if folder is None:
+            if not sc.master.startswith("local") or sc.master.startswith("local-cluster"):
+                raise ValueError("spark.checkpoint.dir must name a folder that driver and executors share")
+            folder = tempfile.mkdtemp(prefix="shared-")
+        sc.setCheckpointDir(folder)
     return sc.getCheckpointDir()
 
 

@@ -3,7 +3,6 @@ windows, sets, functions and user functions, on the given tables."""
 
 from __future__ import annotations
 
-import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, Window
@@ -292,7 +291,7 @@ def drained(df: DataFrame, mode: str = "append") -> DataFrame:
         df.writeStream.format("parquet").option("path", path).option("checkpointLocation", place).trigger(availableNow=True).start().awaitTermination()
         return spark.read.schema(df.schema).parquet(path)
     name = f"t{uuid.uuid4().hex}"
-    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", tempfile.mkdtemp()).trigger(availableNow=True).start().awaitTermination()
+    df.writeStream.format("memory").queryName(name).outputMode(mode).option("checkpointLocation", place).trigger(availableNow=True).start().awaitTermination()
     return spark.table(name)
 
 
