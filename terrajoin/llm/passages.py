@@ -97,23 +97,22 @@ def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
     """Rows (l, c, r), ends included, of all windows that hold a run of ``shortest`` tokens: the upper part of the
     Cartesian tree, equal values with the leftmost on top.
 
-    The nodes are found by comparing each value with its near neighbours. The next smaller value beyond them is a node
-    itself, so a stack over the nodes gives the rest of their spans; all takes time in proportion to the values.
+    The nodes are the places of the smallest values of all runs of ``shortest``, which doubling finds. Only they are
+    compared with their near neighbours. The next smaller value beyond them is a node itself, so a stack over the nodes
+    gives the rest of their spans; all takes time in proportion to the values.
     """
     n, reach = len(values), shortest - 1
-    left, right = np.zeros(n, np.int16), np.zeros(n, np.int16)
-    alive_l, alive_r = np.ones(n, bool), np.ones(n, bool)
-    for d in range(1, min(reach, n - 1) + 1):
-        alive_l[:d] = False
-        alive_l[d:] &= values[:-d] > values[d:]
-        alive_r[n - d :] = False
-        alive_r[: n - d] &= values[d:] >= values[:-d]
+    if n < shortest:
+        return np.zeros((0, 3), np.int64)
+    at = smallest_of_runs(values, shortest)
+    at = at[np.concatenate([[True], at[1:] != at[:-1]])]
+    left, right = np.zeros(len(at), np.int64), np.zeros(len(at), np.int64)
+    mine, alive_l, alive_r = values[at], np.ones(len(at), bool), np.ones(len(at), bool)
+    for d in range(1, reach + 1):
+        alive_l &= (at >= d) & (values[np.maximum(at - d, 0)] > mine)
+        alive_r &= (at + d < n) & (values[np.minimum(at + d, n - 1)] >= mine)
         left += alive_l
         right += alive_r
-    at = np.flatnonzero(left + right >= reach)
-    left, right = left[at].astype(np.int64), right[at].astype(np.int64)
-    if not len(at):
-        return np.zeros((0, 3), np.int64)
     own, places = values[at].tolist(), at.tolist()
     lo, hi = [0] * len(at), [n - 1] * len(at)
     stack: list[int] = []
@@ -127,6 +126,17 @@ def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
     return np.stack([np.where(left < reach, at - left, np.minimum(lo_, at - left)), at, np.where(right < reach, at + right, np.maximum(hi_, at + right))], axis=1)
 
 
+def smallest_of_runs(values: np.ndarray, length: int) -> np.ndarray:
+    """The place of the smallest value of every run of ``length``, the leftmost of equal ones."""
+    at, covered = np.arange(len(values)), 1
+    while covered < length:
+        step = min(covered, length - covered)
+        one, two = at[:-step], at[step:]
+        at = np.where(values[two] < values[one], two, one)
+        covered += step
+    return at
+
+
 def pack(found: np.ndarray, size: int) -> np.ndarray:
     """A window's place, its reach to either side and the number of tokens behind it, in one integer."""
     most = (1 << REACH_BITS) - 1
@@ -458,6 +468,7 @@ def compare_large(doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: fl
     # hashes of all intervals: a sum of token * B^place, brought to place zero
     total = np.concatenate([np.zeros((len(r), 1), np.uint64), np.cumsum(mix(r.astype(np.uint64) + np.uint64(1)) * np.cumprod(np.full(WIDTH, _BASE)), axis=1, dtype=np.uint64)], axis=1)
     inverse = np.cumprod(np.full(WIDTH, _INVERSE))
+    met = [np.zeros(0, np.int64)]
     for o in range(WIDTH - shortest + 1):
         whole = np.flatnonzero(gap[:, o + shortest] == gap[:, o])
         if len(whole) < 2:
@@ -469,8 +480,11 @@ def compare_large(doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: fl
         hit = np.union1d(a, b)
         cover[hit, o] += 1
         cover[hit, o + shortest] -= 1
-        for i, j in zip(heads[a].tolist(), heads[b].tolist(), strict=True):
-            links.join(i, j)
+        met.append(a * len(r) + b)
+    pairs, first = np.unique(np.concatenate(met), return_index=True)
+    pairs = pairs[np.argsort(first)]  # in the order they were met
+    for i, j in zip(heads[pairs // max(1, len(r))].tolist(), heads[pairs % max(1, len(r))].tolist(), strict=True):
+        links.join(i, j)
     inside = np.cumsum(cover, axis=1)[:, :-1] > 0
     for k in np.flatnonzero(inside.any(axis=1)).tolist():
         flips = np.flatnonzero(np.diff(np.concatenate([[0], inside[k].astype(np.int8), [0]])))
@@ -733,28 +747,32 @@ class Ranges:
     that is a power of two."""
 
     def __init__(self, left: np.ndarray, right: np.ndarray):
-        _, number = np.unique(np.concatenate([left, right]), return_inverse=True)
-        bits = [1 << k for k in number.tolist()]
-        self.sides = [self._levels(bits[: len(left)]), self._levels(bits[len(left) :])]
-
-    @staticmethod
-    def _levels(level: list[int]) -> list[list[int]]:
-        out, width = [level], 1
-        while 2 * width <= len(level):
-            out.append([a | b for a, b in zip(out[-1], out[-1][width:], strict=False)])
-            width *= 2
-        return out
+        self.both = left, right
+        self.sides: list[list[list[int]]] = []
+
+    def _number(self) -> None:
+        tokens = [*self.both[0].tolist(), *self.both[1].tolist()]
+        bit = {token: 1 << k for k, token in enumerate(dict.fromkeys(tokens))}
+        bits, size = [bit[token] for token in tokens], len(self.both[0])
+        self.sides = [[bits[:size]], [bits[size:]]]
 
     def tokens(self, side: int, lo: int, hi: int) -> int:
-        k = (hi - lo).bit_length() - 1
-        level = self.sides[side][k]
-        return level[lo] | level[hi - (1 << k)]
+        if not self.sides:
+            self._number()
+        k, levels = (hi - lo).bit_length() - 1, self.sides[side]
+        while len(levels) <= k:
+            levels.append([a | b for a, b in zip(levels[-1], levels[-1][1 << len(levels) - 1 :], strict=False)])
+        return levels[k][lo] | levels[k][hi - (1 << k)]
 
     def similar(self, x: tuple[int, int], y: tuple[int, int], similarity: float) -> bool:
         a, b = self.tokens(0, *x), self.tokens(1, *y)
         return (a & b).bit_count() >= similarity * (a | b).bit_count()
 
 
+def has_repeats(tokens: np.ndarray) -> bool:
+    return len(set(tokens.tolist())) < len(tokens)
+
+
 def widened(lo: int, hi: int, size: int, shortest: int) -> set[tuple[int, int]]:
     """The range, or where it is too short those of the shortest length that hold it at either end."""
     if hi - lo >= shortest:
@@ -778,6 +796,7 @@ def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int
     begin, end = np.concatenate([[0], cut]), np.concatenate([cut, [len(hits)]])
     la, ra, size = hits[begin].tolist(), at[begin].tolist(), (end - begin).tolist()
     n, out, ranges = len(la), [], Ranges(left, right)
+    repeats = has_repeats(left) or has_repeats(right)
     least, left_over = 2 * similarity * shortest / (1 + similarity), len(hits)
     behind = [left_over := left_over - x for x in [0, *size]]  # hits from a run on
     for strict in (True, False):
@@ -792,8 +811,9 @@ def verify(left: np.ndarray, right: np.ndarray, similarity: float, shortest: int
                 common, k, m = common + size[e], min(k, ra[e]), max(m, ra[e] + size[e])
                 if common >= similarity * (max(reach, shortest) + max(m - k, shortest) - common):
                     tries.append((e, k, m))
-            # with repeated shingles the distinct ones decide, which the widest range is tried for as well
-            if s == 0 and (not tries or tries[-1][0] < n - 1):
+            # with repeated shingles the distinct ones decide, and runs left out may lie within the rest: the widest range is
+            # tried for as well
+            if s == 0 and (repeats or skipped) and (not tries or tries[-1][0] < n - 1):
                 tries.append((n - 1, k, m))
             found = next(((*x, *y, e) for e, k, m in reversed(tries) for x in sorted(widened(la[s], la[e] + size[e], len(left), shortest)) for y in sorted(widened(k, m, len(right), shortest)) if ranges.similar(x, y, similarity)), None)
             if found:
