@@ -43,7 +43,7 @@ MIN_WORDS = 50
 SIMILARITY = 0.8
 #: Tokens of the shortest run that has a window, tokens to either side of its smallest that make the key, and tokens to
 #: either side that make its surroundings.
-SPAN, CONTEXT, AROUND = 11, 5, 45
+SPAN, CONTEXT, AROUND = 15, 3, 45
 WIDTH = 2 * AROUND + 1
 #: Rows of a group that are compared pair by pair as they are, and rows that a task compares at once.
 GROUP, BLOCK = 48, 16_384
