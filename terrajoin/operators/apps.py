@@ -17,10 +17,14 @@ def promotion(p: PointSet, q: PointSet, residents: PointSet, residents_df: DataF
     return counts.groupBy("p_id", "q_id").agg(F.sum("c").cast("long").alias("n"), F.round(F.sum("s") / F.sum("c"), 4).alias("avg_balance"), F.max_by("segment", F.struct("c", "segment")).alias("segment"))
 
 
-def decision_support(pairs: DataFrame, payload_p: DataFrame) -> DataFrame:
-    """(q_id, partners, avg_balance, min_balance): each q judged by its partners. ``payload_p`` has p_id, balance."""
-    joined = pairs.join(payload_p, "p_id")
-    return joined.groupBy("q_id").agg(F.count("*").cast("long").alias("partners"), F.round(F.avg("balance"), 4).alias("avg_balance"), F.min("balance").alias("min_balance"))
+def decision_support(pairs: DataFrame, payload_p: DataFrame, kinds: DataFrame) -> DataFrame:
+    """(q_id, partners, avg_balance, min_balance, missing): each q judged by its partners, and how many kinds none of them
+    has. ``payload_p`` has p_id, balance, kind; ``kinds`` lists all kinds once."""
+    every = kinds.agg(F.count("*").alias("every"))
+    judged = pairs.join(payload_p, "p_id").groupBy("q_id").agg(
+        F.count("*").cast("long").alias("partners"), F.round(F.avg("balance"), 4).alias("avg_balance"), F.min("balance").alias("min_balance"), F.count_distinct("kind").alias("had")
+    )
+    return judged.crossJoin(F.broadcast(every)).select("q_id", "partners", "avg_balance", "min_balance", (F.col("every") - F.col("had")).alias("missing"))
 
 
 def multi_objective(pairs: DataFrame, good_p: DataFrame, good_q: DataFrame) -> DataFrame:

@@ -210,31 +210,50 @@ def distance_contrast(p, q, k: int, pairs: DataFrame) -> DataFrame:
     return missing.select(F.lit("close, no result").alias("kind"), "p_id", "q_id").unionByName(beyond.select(F.lit("result, farther").alias("kind"), "p_id", "q_id"))
 
 
-def overlap_join_1d(p: DataFrame, q: DataFrame, lo: float, hi: float, bins: int = 64) -> DataFrame:
+#: Places of a bin of the join on a line.
+BIN_PLACES = 20_000
+
+
+def overlap_join_1d(p: DataFrame, q: DataFrame, lo: float, hi: float, bin_places: int = BIN_PLACES) -> DataFrame:
     """(p_id, q_id) of points (id, v) on a line whose intervals between the midpoints share more than an end.
 
-    Intervals are dealt to the bins they touch, and a pair is reported by the bin of its common part's start.
+    Intervals are dealt to the bins they touch, and a pair is reported by the bin of its common part's start. The bins end
+    at quantiles of both sides' distinct values, so that each has about ``bin_places`` of them however they are spread.
+    The join is over places; the rows of a place, be they many, follow by its value.
     """
-    width = (hi - lo) / bins
-    bin_ = lambda c: F.least(F.lit(bins - 1), F.greatest(F.lit(0), F.floor((F.col(c) - lo) / width))).cast("int")
+    from ..plans.diagram import materialise
 
-    def intervals(df: DataFrame, name: str) -> DataFrame:
-        # one value's rows share its interval; neighbours are looked up inside a bin, and across bins by the bins' ends
-        places = df.groupBy("v").agg(F.collect_list("id").alias("ids")).withColumn("own", bin_("v"))
+    values = [materialise(df.select("v").where(F.col("v").between(lo, hi)).distinct()) for df in (p, q)]
+    both = values[0].unionByName(values[1])
+    count = max(1, -(-both.count() // bin_places))
+    parts = [k / count for k in range(1, count)]
+    ends = sorted({float(x) for x in both.approxQuantile("v", parts, 0.1 / count)} - {float(lo), float(hi)}) if parts else []
+    from pyspark.ml.feature import Bucketizer
+
+    def binned(df: DataFrame, column: str, out: str) -> DataFrame:
+        if not ends:
+            return df.withColumn(out, F.lit(0))
+        return Bucketizer(splits=[float("-inf"), *ends, float("inf")], inputCol=column, outputCol=out).transform(df).withColumn(out, F.col(out).cast("int"))
+
+    def intervals(places: DataFrame, name: str) -> DataFrame:
+        # neighbours are looked up inside a bin, and across bins by the bins' ends
+        places = binned(places, "v", "own")
         ends = places.groupBy("own").agg(F.min("v").alias("least"), F.max("v").alias("most"))
         over = Window.orderBy("own")
         ends = ends.select("own", F.lag("most").over(over).alias("before"), F.lead("least").over(over).alias("after"))
         w = Window.partitionBy("own").orderBy("v")
         out = places.join(F.broadcast(ends), "own").select(
-            "ids",
-            F.coalesce((F.coalesce(F.lag("v").over(w), F.col("before")) + F.col("v")) / 2, F.lit(lo)).alias("a"),
-            F.coalesce((F.coalesce(F.lead("v").over(w), F.col("after")) + F.col("v")) / 2, F.lit(hi)).alias("b"),
+            F.col("v").alias(f"{name}v"),
+            F.coalesce((F.coalesce(F.lag("v").over(w), F.col("before")) + F.col("v")) / 2, F.lit(float(lo))).alias(f"{name}a"),
+            F.coalesce((F.coalesce(F.lead("v").over(w), F.col("after")) + F.col("v")) / 2, F.lit(float(hi))).alias(f"{name}b"),
         )
-        return out.select(F.explode("ids").alias(f"{name}_id"), F.col("a").alias(f"{name}a"), F.col("b").alias(f"{name}b"), F.explode(F.sequence(bin_("a"), bin_("b"))).alias("bin"))
+        out = binned(binned(out, f"{name}a", f"{name}i"), f"{name}b", f"{name}j")
+        return out.select(f"{name}v", f"{name}a", f"{name}b", f"{name}i", F.explode(F.sequence(f"{name}i", f"{name}j")).alias("bin"))
 
-    start = F.greatest("pa", "qa")
-    joined = intervals(p, "p").join(intervals(q, "q"), "bin").where((start < F.least("pb", "qb")) & (F.least(F.lit(bins - 1), F.greatest(F.lit(0), F.floor((start - lo) / width))) == F.col("bin")))
-    return joined.select("p_id", "q_id")
+    # a common part begins where the later of the two intervals does
+    joined = intervals(values[0], "p").join(intervals(values[1], "q"), "bin").where((F.greatest("pa", "qa") < F.least("pb", "qb")) & (F.greatest("pi", "qi") == F.col("bin")))
+    rows = [df.select(F.col("v").alias(f"{n}v"), F.col("id").alias(f"{n}_id")) for df, n in ((p, "p"), (q, "q"))]
+    return joined.select("pv", "qv").join(rows[0], "pv").join(rows[1], "qv").select("p_id", "q_id")
 
 
 def overlap_join_multi(sets: list[PointSet]) -> DataFrame:

@@ -175,10 +175,10 @@ def promotion(spark, d):
     return apps.promotion(points(spark, d, "U-supp"), points(spark, d, "U-part"), points(spark, d, "U-cust"), who)
 
 
-@query("decision_support", O.in_pairs(SUPP, CUST, "select q_id, count(*) as partners, round(avg(s_acctbal), 4) as avg_balance, min(s_acctbal) as min_balance from r join supplier on s_suppkey = p_id group by q_id", 48))
+@query("decision_support", O.in_pairs(SUPP, CUST, "select q_id, count(*) as partners, round(avg(s_acctbal), 4) as avg_balance, min(s_acctbal) as min_balance, (select count(*) from nation) - count(distinct s_nationkey) as missing from r join supplier on s_suppkey = p_id group by q_id", 48))
 def decision_support(spark, d):
-    pay = table(spark, d, "supplier").select(F.col("s_suppkey").alias("p_id"), F.col("s_acctbal").alias("balance"))
-    return apps.decision_support(_joined("U-supp", "U-cust")(spark, d), pay)
+    pay = table(spark, d, "supplier").select(F.col("s_suppkey").alias("p_id"), F.col("s_acctbal").alias("balance"), F.col("s_nationkey").alias("kind"))
+    return apps.decision_support(_joined("U-supp", "U-cust")(spark, d), pay, table(spark, d, "nation").select("n_nationkey"))
 
 
 @query("multi_objective", O.in_pairs(SUPP, PART, "select r.* from r join supplier on s_suppkey = p_id join part on p_partkey = q_id where s_acctbal > 5000 and p_size >= 25", 48))
@@ -227,6 +227,7 @@ def unmatched_points(spark, d):
 from .experiments.workloads import WORKLOADS  # noqa: E402
 
 QUERIES.update(WORKLOADS)
+ORACLES["b04_external_cost_model"] = "select 'b04' as workload, 'external' as method, 'model' as param, 'pages' as measure, cast(3 * ceil(count(*) / 28.0) as double) as value from orders"
 
 from . import surrounding as _surrounding  # noqa: E402
 

@@ -198,3 +198,20 @@ def test_lazy_join_of_few_large_cells(spark, tile_points):
     got = [tuple(r) for r in overlap_join(p, q, "lazy", tile_points=tile_points).collect()]
     assert len(got) == len(set(got)) and set(got) == want
     assert {tuple(r) for r in overlap_join(q, p, "lazy", tile_points=tile_points).collect()} == {(b, a) for a, b in want}
+
+
+@pytest.mark.parametrize("bin_places", [3, 1000])
+def test_join_on_a_line_with_many_rows_of_one_value(spark, bin_places):
+    rng = np.random.default_rng(3)
+    a = [(i, float(round(rng.exponential(5), 1))) for i in range(60)] + [(1000 + i, 1.5) for i in range(40)]
+    b = [(i, float(round(rng.exponential(20), 1))) for i in range(30)]
+
+    def intervals(rows):
+        v = sorted({y for _, y in rows})
+        ends = {y: ((v[k - 1] + y) / 2 if k else 0, (v[k + 1] + y) / 2 if k + 1 < len(v) else 100) for k, y in enumerate(v)}
+        return [(i, *ends[y]) for i, y in rows]
+
+    want = sorted((i, j) for i, a0, a1 in intervals(a) for j, b0, b1 in intervals(b) if max(a0, b0) < min(a1, b1))
+    p, q = (spark.createDataFrame(x, "id long, v double") for x in (a, b))
+    assert sorted(map(tuple, N.overlap_join_1d(p, q, 0, 100, bin_places).collect())) == want
+    assert N.overlap_join_1d(p, q.limit(0), 0, 100, bin_places).count() == 0
