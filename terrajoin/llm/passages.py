@@ -653,7 +653,8 @@ def compared_in_blocks(rows: DataFrame, similarity: float, shortest: int) -> Dat
             yield pa.RecordBatch.from_arrays([batch.column("key").take(pa.array(row)), pa.array(np.sort(x, axis=1)[own].astype(np.int64))], names=["key", "token"])
 
     many = stash(rows, "many")
-    shared = many.select("key", "tokens").mapInArrow(tokens_of, "key long, token long").groupBy("key", "token").count().where("count > 1 and token <> 0").select("key", "token")
+    # written first, so that both sides of the join below are plain shuffles, whose hot (key, token) Spark splits
+    shared = stash(many.select("key", "tokens").mapInArrow(tokens_of, "key long, token long").groupBy("key", "token").count().where("count > 1 and token <> 0").select("key", "token"), "shared")
 
     def places_of(batches):
         for batch in batches:
