@@ -93,6 +93,8 @@ def conditional_filter(poly: np.ndarray, size: np.ndarray, sites: np.ndarray, wi
     return out
 
 
+#: Polygons that a task answers at once.
+PROBES = 512
 #: Other candidates that cut a part first, the nearest ones; few parts need more.
 FIRST_CUTS = 16
 
@@ -174,6 +176,17 @@ def crowded(sites_q: DataFrame, tiles: Tiles, most: int) -> dict[int, int]:
     return {r[0]: -(-r[1] // most) for r in counts.collect()}
 
 
+def middles(cells: DataFrame) -> DataFrame:
+    """(x, y): the places by which polygons go to tiles."""
+
+    def run(batches):
+        for batch in batches:
+            at = K.centroid(*polygons(batch.column("poly")))
+            yield pa.RecordBatch.from_arrays([pa.array(at[:, 0]), pa.array(at[:, 1])], names=["x", "y"])
+
+    return cells.select("poly").where(F.size("poly") > 5).mapInArrow(run, "x double, y double")
+
+
 def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str = "pairs", margin: float = MARGIN, sites_q: DataFrame | None = None, most: int = 8 * TILE_POINTS) -> DataFrame:
     """Q cells probe P's sites. A Q cell goes to the tile of its middle; where the sites that could matter lie in the
     widened tile, it is answered there, the few others fetch the sites of all tiles that their discs touch. Where Q is
@@ -201,6 +214,11 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
         ok = _real(p, s, tiny) if len(owner) else np.zeros(0, bool)
         return site_ids[mine[ok]], ids[owner[ok]], p[ok], s[ok]
 
+    def answers(poly, size, ids, sites, site_ids, witness):
+        for at in range(0, len(poly), PROBES):
+            some = slice(at, at + PROBES)
+            yield table(*answer(poly[some], size[some], ids[some], sites, site_ids, witness[some]))
+
     ddl = OUT[what] + ", t array<double>, wx double, wy double"
 
     def table(p_ids, q_ids, poly, size, t=None, w=None):
@@ -227,10 +245,10 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
                 ok &= np.where(v, poly[:, :, axis] - r, np.inf).min(axis=1) >= area[axis]
             if area[axis + 2] < box[axis + 2]:
                 ok &= np.where(v, poly[:, :, axis] + r, -np.inf).max(axis=1) <= area[axis + 2]
-        done = table(*answer(poly[ok], size[ok], ids[ok], sites, left.column("id").to_numpy(), sites[w][ok]))
+        done = answers(poly[ok], size[ok], ids[ok], sites, left.column("id").to_numpy(), sites[w][ok])
         late = ~ok
         rest = table([None] * int(late.sum()), ids[late], np.zeros((int(late.sum()), 12, 2)), np.zeros(int(late.sum()), np.int64), lists(poly[late], size[late]), sites[w][late])
-        return pa.concat_tables([done, rest.cast(done.schema)])
+        return pa.concat_tables([*(d.cast(rest.schema) for d in done), rest])
 
     near = spread(sites_p, tiles, margin).select("tile", "id", "x", "y").mapInArrow(deal, "part long, tile long, id long, x double, y double")
     asked = cells_q.select("id", "poly").where(F.size("poly") > 5).mapInArrow(probe, "tile long, part long, id long, poly array<double>")

@@ -258,14 +258,14 @@ def overlap_join_1d(p: DataFrame, q: DataFrame, lo: float, hi: float, bin_places
 
 def overlap_join_multi(sets: list[PointSet]) -> DataFrame:
     """(id_0, id_1, ..., area): tuples of points, one of each set, whose territories share a place. A fold: the regions
-    found so far take the place of Q's cells in the next lazy join."""
+    found so far take the place of Q's cells in the next lazy join, where a tile's regions are dealt to several tasks."""
     from ..plans.diagram import materialise
-    from .join import lazy_join, overlap_join
+    from .join import lazy_join, middles, overlap_join
 
     done = overlap_join(sets[0], sets[1], "lazy", what="regions", distinct_places=True).select(F.col("p_id").alias("id_0"), F.col("q_id").alias("id_1"), "poly", "area")
     for k, s in enumerate(sets[2:], 2):
         done = materialise(done.withColumn("id", F.monotonically_increasing_id()))
         tiles = plan(s.sites, s.box)
-        more = lazy_join(s.sites, done.select("id", "poly"), tiles, "regions")
+        more = lazy_join(s.sites, done.select("id", "poly"), tiles, "regions", sites_q=middles(done))
         done = done.drop("poly", "area").join(more.select(F.col("q_id").alias("id"), F.col("p_id").alias(f"id_{k}"), "poly", "area"), "id").drop("id")
     return done.drop("poly")
