@@ -119,13 +119,87 @@ def nearest(sites, x: float, y: float, k: int = 1) -> DataFrame:
     return _sites(sites).select(F.col("id").alias("p_id"), d2.alias("d2")).orderBy("d2", "p_id").limit(k)
 
 
-def nearest_k(places, sites, k: int) -> DataFrame:
-    """(l_id, rank, p_id) of each place's k nearest sites: a lateral join with a limit per row. For few sites."""
-    l, s = _sites(places).alias("l"), _sites(sites).alias("s")
-    top = s.select(F.col("s.id").alias("p_id"), _d2(F.col("s.x"), F.col("s.y"), F.col("l.x").outer(), F.col("l.y").outer()).alias("d2")).orderBy("d2", "p_id").limit(k)
-    joined = l.lateralJoin(top)
+def nearest_k(places, sites, k: int, tile_points: int = TILE_POINTS, margin: float = 0.25) -> DataFrame:
+    """(l_id, rank, p_id) of each place's k nearest sites, ties by the smaller id, as a lateral join with a limit per row
+    gives them.
+
+    A place is answered in its tile if the k-th nearest site there is nearer than the widened tile's side. The others ask
+    all tiles that a circle touches which holds k sites: that of the k-th one met, or else of the whole box. Tiles in
+    which places crowd are dealt to several tasks.
+    """
+    from ..plans.diagram import materialise, spread
+    from .join import crowded
+
+    s, l = _sites(sites), _sites(places)
+    box = sites.box
+    tiles = plan(s, box, max(tile_points, 4 * k))
+    parts = crowded(l, tiles, 8 * tile_points)
+    whole = 4 * ((box[2] - box[0]) ** 2 + (box[3] - box[1]) ** 2)
+
+    def dealt(row, tile, batch, names):
+        n = np.array([parts.get(t, 1) for t in tile.tolist()], np.int64)
+        part = batch.column(names[0]).to_numpy()[row] % n
+        return pa.RecordBatch.from_arrays([pa.array(tile), pa.array(part), *(batch.column(c).take(pa.array(row)) for c in names)], names=["tile", "part", "id", "x", "y"])
+
+    def home(batches):
+        for batch in batches:
+            yield dealt(np.arange(batch.num_rows), tiles.home(points_of(batch)), batch, ["id", "x", "y"])
+
+    def ask(batches):
+        for batch in batches:
+            at, r = points_of(batch), np.sqrt(batch.column("d2").to_numpy())[:, None] * (1 + 1e-12)
+            yield dealt(*tiles.route(np.hstack([at - r, at + r])), batch, ["l_id", "x", "y"])
+
+    def repeated(batches):
+        for batch in batches:
+            n = np.array([parts.get(t, 1) for t in batch.column("tile").to_pylist()], np.int64)
+            row = np.repeat(np.arange(len(n)), n)
+            part = np.arange(len(row)) - np.repeat(np.cumsum(n) - n, n)
+            yield pa.RecordBatch.from_arrays([pa.array(part), *(batch.column(c).take(pa.array(row)) for c in ("tile", "id", "x", "y"))], names=["part", "tile", "id", "x", "y"])
+
+    names = ["l_id", "p_id", "d2", "x", "y", "sure"]
+    ddl = NEAR + ", x double, y double, sure boolean"
+
+    def run(key, left, right):
+        at = np.stack([right.column("x").to_numpy(), right.column("y").to_numpy()], axis=1)
+        xy = np.stack([left.column("x").to_numpy(), left.column("y").to_numpy()], axis=1)
+        own = left.column("id").to_numpy()
+        order = np.argsort(own, kind="stable")
+        xy, own = xy[order], own[order]
+        m, n = min(k, len(own)), len(at)
+        best, d = np.empty((n, m), np.int64), np.empty((n, m))
+        for a in range(0, n, 256):
+            dd = ((at[a : a + 256, None] - xy[None]) ** 2).sum(axis=2)
+            # all that are as near as the k-th take part, so that ties go by id
+            last = np.partition(dd, m - 1, axis=1)[:, m - 1 : m] if m else dd[:, :0]
+            near = np.argsort(np.where(dd <= last, dd, np.inf), axis=1, kind="stable")[:, :m] if m else np.empty((len(dd), 0), np.int64)
+            best[a : a + 256], d[a : a + 256] = own[near], np.take_along_axis(dd, near, axis=1)
+        sure = np.full(n, m == k)
+        if m == k:
+            x0, y0, x1, y1 = tiles.tile_box(int(key[0].as_py()), margin)
+            r = np.sqrt(d[:, -1])
+            for low, high, lo, hi, c in ((x0, x1, box[0], box[2], 0), (y0, y1, box[1], box[3], 1)):
+                sure &= ((at[:, c] - r > low) | (low <= lo)) & ((at[:, c] + r < high) | (high >= hi))
+        elif not m and n:  # a row for each place, so that it asks elsewhere
+            best, d, m = np.full((n, 1), -1), np.full((n, 1), float(whole)), 1
+        row = np.repeat(np.arange(n), m)
+        return pa.table([right.column("id").take(pa.array(row)), pa.array(best.ravel()), pa.array(d.ravel()), pa.array(at[row, 0]), pa.array(at[row, 1]), pa.array(sure[row])], names=names)
+
+    tiled = "tile long, part long, id long, x double, y double"
+    near = spread(s, tiles, margin).select("tile", "id", "x", "y").mapInArrow(repeated, "part long, tile long, id long, x double, y double")
+    first = materialise(near.groupBy("tile", "part").cogroup(l.select("id", "x", "y").mapInArrow(home, tiled).groupBy("tile", "part")).applyInArrow(run, ddl))
+    reach = F.when(F.count_if(F.col("p_id") >= 0) == k, F.max("d2")).otherwise(F.lit(float(whole)))
+    late = first.where("not sure").groupBy("l_id", "x", "y").agg(reach.alias("d2")).mapInArrow(ask, tiled)
+    own = s.select("id", "x", "y").mapInArrow(lambda b: _homes(b, tiles), "tile long, id long, x double, y double").mapInArrow(repeated, "part long, tile long, id long, x double, y double")
+    again = own.groupBy("tile", "part").cogroup(late.groupBy("tile", "part")).applyInArrow(run, ddl).where("p_id >= 0")
     w = Window.partitionBy("l_id").orderBy("d2", "p_id")
-    return joined.select(F.col("l.id").alias("l_id"), "p_id", "d2").select("l_id", F.row_number().over(w).cast("long").alias("rank"), "p_id")
+    ranked = first.where("sure").select("l_id", "p_id", "d2").unionByName(again.select("l_id", "p_id", "d2")).select("l_id", F.row_number().over(w).cast("long").alias("rank"), "p_id")
+    return ranked.where(F.col("rank") <= k)
+
+
+def _homes(batches, tiles: Tiles):
+    for batch in batches:
+        yield pa.RecordBatch.from_arrays([pa.array(tiles.home(points_of(batch))), *(batch.column(c) for c in ("id", "x", "y"))], names=["tile", "id", "x", "y"])
 
 
 def reverse_nn(p, q, **kw) -> DataFrame:
