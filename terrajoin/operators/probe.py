@@ -4,15 +4,16 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 from pyspark.sql.streaming import StreamingQueryListener
 
 from ..functions import columns as C
-from ..plans.diagram import MARGIN, coarse_sample, diagram, seeded, spread
+from ..plans.diagram import MARGIN, coarse_sample, diagram, materialise, points_of, seeded, spread
 from ..plans.tiles import Tiles, plan
 from ..points import PointSet
-from .join import lazy_join, overlap_join
+from .join import cover, lazy_join, overlap_join
 
 
 def probe(polygons: DataFrame, p: PointSet, tiles: Tiles | None = None) -> DataFrame:
@@ -30,10 +31,15 @@ def classify(candidates: DataFrame, shortcut_inside: bool = True) -> DataFrame:
 
 def classified_pairs(p: PointSet, q: PointSet, reach: float) -> DataFrame:
     """(p_id, q_id, case) for the points of P within ``reach`` of each Q cell's site, the nearest of them as witness."""
-    from .neighbours import all_nn, distance_join
+    from .neighbours import distance_join
 
-    cells = diagram(q).select(F.col("id").alias("q_id"), C.structs("poly").alias("t"))
-    near = distance_join(p, q, reach).select("p_id", "q_id")
+    return _classified(p, q, distance_join(p, q, reach).select("p_id", "q_id"), diagram(q))
+
+
+def _classified(p: PointSet, q: PointSet, near: DataFrame, cells: DataFrame) -> DataFrame:
+    from .neighbours import all_nn
+
+    cells = cells.select(F.col("id").alias("q_id"), C.structs("poly").alias("t"))
     best = all_nn(q, p).select(F.col("l_id").alias("q_id"), F.col("p_id").alias("w_id"))
     at = p.sites
     site = at.select(F.col("id").alias("p_id"), F.col("x").alias("px"), F.col("y").alias("py"))
@@ -42,6 +48,37 @@ def classified_pairs(p: PointSet, q: PointSet, reach: float) -> DataFrame:
     return classify(rows).select("p_id", "q_id", "case")
 
 
+#: Points of P of a tile in which cells of Q look for the points inside them.
+FEW = 16
+
+
+def inside_pairs(p: PointSet, cells: DataFrame) -> DataFrame:
+    """(p_id, q_id): the points of P in or on each cell."""
+    tiles = plan(p.sites, p.box, FEW)
+
+    def home(batches):
+        for batch in batches:
+            yield pa.RecordBatch.from_arrays([pa.array(tiles.home(points_of(batch))), *(batch.column(c) for c in ("id", "x", "y"))], names=["tile", "p_id", "px", "py"])
+
+    at = p.sites.select("id", "x", "y").mapInArrow(home, "tile long, p_id long, px double, py double")
+    asked = cover(cells, tiles).select("tile", F.col("id").alias("q_id"), C.structs("poly").alias("t"))
+    return at.join(asked, "tile").where(C.contains("t", "px", "py")).select("p_id", "q_id")
+
+
+def case_counts(p: PointSet, q: PointSet, reach: float, pairs: DataFrame) -> DataFrame:
+    """(case, hit, n) of the pairs within ``reach`` that lie inside a cell or are results (``pairs``), and of all others
+    only where these leave none undecided. A pair that is neither inside nor a result can't contradict what the cases say,
+    so that the far more numerous pairs within ``reach`` needn't be made."""
+    cells = materialise(diagram(q))
+    a, b = (s.sites.select(F.col("id").alias(f"{n}_id"), F.col("x").alias(f"{n}x"), F.col("y").alias(f"{n}y")) for s, n in ((p, "p"), (q, "q")))
+    some = pairs.select("p_id", "q_id").unionByName(inside_pairs(p, cells)).distinct().join(a, "p_id").join(b, "q_id")
+    some = some.where(F.expr(f"(px - qx) * (px - qx) + (py - qy) * (py - qy) <= {float(reach) * float(reach)!r}D")).select("p_id", "q_id")
+    hits = pairs.select("p_id", "q_id", F.lit(True).alias("hit"))
+    count = lambda cases: materialise(cases.join(hits, ["p_id", "q_id"], "left").groupBy("case", F.coalesce("hit", F.lit(False)).alias("hit")).agg(F.count("*").alias("n")))
+    found = count(_classified(p, q, some, cells))
+    return found if not found.where("case = 'undecided'").isEmpty() else count(classified_pairs(p, q, reach))
+
+
 def ordered(p: PointSet, curve: str = "hilbert", bits: int = 16, partitions: int | None = None) -> DataFrame:
     """Sites dealt and sorted along a curve, so that neighbours come soon after each other: "hilbert", "morton" or by
     "leaf" (the tiles' codes)."""
