@@ -70,7 +70,11 @@ _BYTES = mix(np.arange(256, dtype=np.uint64) + np.uint64(1))
 
 def word_hashes(text: str | None) -> np.ndarray:
     """A 64-bit hash of each word, from a polynomial over its bytes."""
-    line = b" ".join(words_of(text))
+    return hashes_of(words_of(text))
+
+
+def hashes_of(words: list[bytes]) -> np.ndarray:
+    line = b" ".join(words)
     if not line:
         return np.empty(0, np.uint64)
     raw = np.frombuffer(line, np.uint8)
@@ -83,14 +87,55 @@ def word_hashes(text: str | None) -> np.ndarray:
 
 
 def shingle_hashes(text: str | None) -> np.ndarray:
-    w = word_hashes(text)
+    return tokens_of([text])[0]
+
+
+def tokens_of(texts: list[str | None]) -> tuple[np.ndarray, np.ndarray]:
+    """The shingles of some texts one after another, and the number of each text's."""
+    words: list[bytes] = []
+    ends = np.array([0, *(words.extend(words_of(t)) or len(words) for t in texts)])
+    w, n = hashes_of(words), np.diff(ends)
     if len(w) < SHINGLE:
-        return np.empty(0, np.uint64)
+        return np.empty(0, np.uint64), np.zeros(len(n), np.int64)
     out = np.zeros(len(w) - SHINGLE + 1, np.uint64)
     for k in range(SHINGLE):
         out = (out ^ w[k : len(w) - SHINGLE + 1 + k]) * _ODD[k]
         out ^= out >> np.uint64(29)
-    return out
+    return out[np.arange(len(out)) + SHINGLE <= np.repeat(ends[1:], n)[: len(out)]], np.maximum(0, n - SHINGLE + 1)
+
+
+def spaced(tokens: np.ndarray, size: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The tokens of some texts with ``AROUND`` zeros around each text's, and where each text's begin."""
+    begin = np.cumsum(size) - size + AROUND * np.arange(1, len(size) + 1)
+    out = np.zeros(len(tokens) + AROUND * (len(size) + 1), tokens.dtype)
+    out[np.arange(len(tokens)) + AROUND * (1 + np.repeat(np.arange(len(size)), size))] = tokens
+    return out, begin
+
+
+def short_windows(values: np.ndarray, size: np.ndarray, shortest: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """compact_windows() of many texts' values one after another: their text, their place in it, and rows (l, c, r) with
+    the reach to either side as far as it is kept."""
+    most = (1 << REACH_BITS) - 1
+    if len(values) < shortest:
+        return np.empty(0, np.int64), np.empty(0, np.int64), np.zeros((0, 3), np.int64)
+    end = np.cumsum(size)
+    text = np.repeat(np.arange(len(size)), size)
+    at = smallest_of_runs(values, shortest)
+    at = at[np.arange(len(at)) + shortest <= end[text[: len(at)]]]
+    at = at[np.concatenate([[True], at[1:] != at[:-1]])] if len(at) else at
+    own, mine = text[at], values[at]
+    low, high = end[own] - size[own], end[own]
+    left, right = np.zeros(len(at), np.int64), np.zeros(len(at), np.int64)
+    on_l = on_r = np.arange(len(at))
+    for d in range(1, most + 1):
+        on_l = on_l[at[on_l] - d >= low[on_l]]
+        on_l = on_l[values[at[on_l] - d] > mine[on_l]]
+        on_r = on_r[at[on_r] + d < high[on_r]]
+        on_r = on_r[values[at[on_r] + d] >= mine[on_r]]
+        left[on_l] = d
+        right[on_r] = d
+    c = at - low
+    return own, c, np.stack([c - left, c, c + right], axis=1)
 
 
 def compact_windows(values: np.ndarray, shortest: int) -> np.ndarray:
@@ -137,7 +182,7 @@ def smallest_of_runs(values: np.ndarray, length: int) -> np.ndarray:
     return at
 
 
-def pack(found: np.ndarray, size: int) -> np.ndarray:
+def pack(found: np.ndarray, size: int | np.ndarray) -> np.ndarray:
     """A window's place, its reach to either side and the number of tokens behind it, in one integer."""
     most = (1 << REACH_BITS) - 1
     l, c, r = (found[:, i].astype(np.int64) for i in range(3))
@@ -195,21 +240,17 @@ def windows_of(docs: DataFrame, min_words: int = MIN_WORDS) -> DataFrame:
 
     def run(batches):
         for batch in batches:
-            for part in slices(batch, 2 << 20):
-                keys, signs, ids, places = [], [], [], []
-                for doc_id, text in zip(part.column(0).to_pylist(), part.column(1).to_pylist(), strict=True):
-                    tokens = shingle_hashes(text)
-                    if len(tokens) < shortest:
-                        continue
-                    found = compact_windows(tokens, SPAN)
-                    found = found[(found[:, 1] >= CONTEXT) & (found[:, 1] + CONTEXT < len(tokens))]
-                    key, sign = rolled(tokens, found[:, 1], CONTEXT, AROUND)
-                    keys.append(key)
-                    signs.append(sign)
-                    ids.append(np.full(len(found), doc_id, np.int64))
-                    places.append(pack(found, len(tokens)))
-                if keys:
-                    arrays = [pa.array(np.concatenate(keys).view(np.int64)), pa.array(np.concatenate(signs).view(np.int64)), pa.array(np.concatenate(ids)), pa.array(np.concatenate(places))]
+            for part in slices(batch, 1 << 19):
+                tokens, size = tokens_of(part.column(1).to_pylist())
+                long = size >= shortest
+                tokens, size, ids = tokens[np.repeat(long, size)], size[long], part.column(0).to_numpy()[long]
+                own, c, found = short_windows(tokens, size, SPAN)
+                some = (c >= CONTEXT) & (c + CONTEXT < size[own])
+                own, c, found = own[some], c[some], found[some]
+                if len(own):
+                    wide, begin = spaced(tokens, size)
+                    key, sign = rolled(wide, begin[own] + c, CONTEXT, AROUND)
+                    arrays = [pa.array(key.view(np.int64)), pa.array(sign.view(np.int64)), pa.array(ids[own]), pa.array(pack(found, size[own]))]
                     yield pa.RecordBatch.from_arrays(arrays, schema=schema)
 
     return docs.mapInArrow(run, "key long, sign long, doc_id long, at long")
@@ -486,10 +527,12 @@ def compare_large(doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: fl
     for i, j in zip(heads[pairs // max(1, len(r))].tolist(), heads[pairs % max(1, len(r))].tolist(), strict=True):
         links.join(i, j)
     inside = np.cumsum(cover, axis=1)[:, :-1] > 0
-    for k in np.flatnonzero(inside.any(axis=1)).tolist():
-        flips = np.flatnonzero(np.diff(np.concatenate([[0], inside[k].astype(np.int8), [0]])))
-        for lo, hi in zip(flips[::2].tolist(), flips[1::2].tolist(), strict=True):
-            links.place(groups[int(heads[k])], lo, hi)
+    edge = np.diff(np.pad(inside.view(np.int8), ((0, 0), (1, 1))), axis=1)
+    (k, lo), (_, hi) = np.nonzero(edge == 1), np.nonzero(edge == -1)
+    if len(k):
+        rows = [groups[h] for h in heads[k].tolist()]
+        times = [len(x) for x in rows]
+        links.place(np.concatenate(rows), np.repeat(lo, times), np.repeat(hi, times))
     for a, b in near_pairs(r, np.array([links.find(int(k)) for k in heads])):
         for i, j in compare(links, at, x, heads[a], heads[b], similarity, shortest):
             # rows with a mask that aren't similar among themselves are all similar to what their head is similar to
@@ -578,21 +621,21 @@ def surroundings(docs: DataFrame, ones: DataFrame) -> DataFrame:
     def cut(batches):
         for batch in batches:
             for part in slices(batch, 2 << 20):
-                rows = []
-                for doc_id, text, asks in zip(*(part.column(i).to_pylist() for i in range(3)), strict=True):
-                    # a row that shares its id may have another text: the surroundings are only right where the key is
-                    tokens = shingle_hashes(text)
-                    wide = np.concatenate([np.zeros(AROUND, "<u4"), short_tokens(tokens), np.zeros(AROUND, "<u4")])
-                    places = unpack(np.array([x["at"] for x in asks]))[1]
-                    inside = places + CONTEXT < len(tokens)
-                    keys = np.zeros(len(asks), np.int64)
-                    if inside.any():
-                        keys[inside] = key_of(tokens, places[inside]).view(np.int64)
-                    for x, c, ok, key in zip(asks, places.tolist(), inside.tolist(), keys.tolist(), strict=True):
-                        if ok and key == x["key"]:
-                            rows.append((x["key"], x["blocks"], x["own"], doc_id, x["at"], wide[c : c + WIDTH].tobytes()))
-                columns = list(zip(*rows, strict=True)) or [()] * 6
-                yield pa.RecordBatch.from_arrays([pa.array(c, f.type) for c, f in zip(columns, schema, strict=True)], schema=schema)
+                # a row that shares its id may have another text: the surroundings are only right where the key is
+                tokens, size = tokens_of(part.column(1).to_pylist())
+                asks = part.column(2)
+                own, asked = np.repeat(np.arange(len(size)), asks.value_lengths().to_numpy()), asks.flatten()
+                key, blocks, block, at = (asked.field(c).to_numpy() for c in ("key", "blocks", "own", "at"))
+                c = unpack(at)[1]
+                ok = np.flatnonzero(c + CONTEXT < size[own])
+                wide, begin = spaced(tokens, size)
+                place = begin[own[ok]] + c[ok]
+                right = rolled(wide, place, CONTEXT, AROUND)[0].view(np.int64) == key[ok]
+                ok, place = ok[right], place[right]
+                wide = np.where(wide == 0, 0, short_tokens(wide)).astype("<u4")
+                x = wide[place[:, None] + np.arange(-AROUND, AROUND + 1)[None, :]]
+                columns = [pa.array(key[ok]), pa.array(blocks[ok]), pa.array(block[ok]), part.column(0).take(pa.array(own[ok])), pa.array(at[ok]), as_binary(x)]
+                yield pa.RecordBatch.from_arrays(columns, schema=schema)
 
     return taken.mapInArrow(cut, TOKENS)
 
@@ -603,7 +646,18 @@ def short_tokens(tokens: np.ndarray) -> np.ndarray:
 
 
 def as_matrix(tokens: pa.Array) -> np.ndarray:
-    return np.frombuffer(b"".join(tokens.to_pylist()), "<u4").reshape(-1, WIDTH)
+    """The rows of a binary column without nulls."""
+    offsets, raw = tokens.buffers()[1:]
+    if not len(tokens):
+        return np.zeros((0, WIDTH), "<u4")
+    first = int(np.frombuffer(offsets, np.int32)[tokens.offset])
+    return np.frombuffer(raw, np.uint8)[first : first + 4 * WIDTH * len(tokens)].view("<u4").reshape(-1, WIDTH)
+
+
+def as_binary(x: np.ndarray) -> pa.Array:
+    """The rows of a matrix as a binary column."""
+    ends = np.arange(len(x) + 1, dtype=np.int64) * 4 * WIDTH
+    return pa.Array.from_buffers(pa.binary(), len(x), [None, pa.py_buffer(ends.astype(np.int32)), pa.py_buffer(np.ascontiguousarray(x, "<u4"))])
 
 
 def compared(rows: DataFrame, tasks: int, similarity: float, shortest: int) -> DataFrame:
@@ -669,11 +723,12 @@ def compared_in_blocks(rows: DataFrame, similarity: float, shortest: int) -> Dat
     def mask(batches):
         for batch in batches:
             z = np.zeros((batch.num_rows, WIDTH), "<u4")
-            for k, some in enumerate(batch.column("shared").to_pylist()):
-                z[k, [x["place"] for x in some]] = [x["token"] for x in some]
+            some = batch.column("shared")
+            row, pairs = np.repeat(np.arange(len(z)), some.value_lengths().to_numpy()), some.flatten()
+            z[row, pairs.field("place").to_numpy()] = pairs.field("token").to_numpy()
             low, high = extent(batch.column("at").to_numpy())
             sign = row_hashes(np.concatenate([z, low[:, None], high[:, None]], axis=1)).view(np.int64)
-            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "a", "at")), pa.array(sign), pa.array([r.tobytes() for r in z], pa.binary())], names=["key", "a", "at", "mask", "tokens"])
+            yield pa.RecordBatch.from_arrays([*(batch.column(c) for c in ("key", "a", "at")), pa.array(sign), as_binary(z)], names=["key", "a", "at", "mask", "tokens"])
 
     marked = stash(known.mapInArrow(mask, "key long, a long, at long, mask long, tokens binary"), "marked")
     classes = marked.groupBy("key", "mask").agg(F.min(F.struct("a", "at", "tokens")).alias("one"), F.max("a").alias("last"))
@@ -729,8 +784,8 @@ def matched(left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.ndarray
     at = order[lo] if len(hits) else lo
     several = hi - lo > 1
     if several.any():
-        shifts, times = np.unique((at - hits)[~several] if (~several).any() else at - hits, return_counts=True)
-        shift = int(shifts[times.argmax()])
+        shifts = (at - hits)[~several] if (~several).any() else at - hits
+        shift = int(np.bincount(shifts + len(left)).argmax()) - len(left)
         along = hits + shift
         inside = (along >= 0) & (along < len(right))
         good = np.zeros(len(hits), bool)

@@ -621,3 +621,30 @@ def test_verify_against_brute_force():
             other[at : at + rng.choice([0, 1, 1])] = [f"n{n}{k}" for k in range(rng.choice([0, 1, 3, 6]))]
         x, y = shingled(words), shingled([f"p{i}" for i in range(rng.randint(0, 4))] + other)
         assert bool(passages.verify(x, y, 0.8, 46)) == brute_similar(x, y), n
+
+
+def test_windows_of_many_texts_at_once():
+    """A slice of texts is answered in a few array steps, and gives each text's own windows."""
+    import pyarrow as pa
+    from terrajoin.llm import passages as P
+
+    rng = np.random.default_rng(4)
+    word = lambda n, m: " ".join(f"w{i}" for i in rng.integers(0, m, n))
+    texts = [None, "", "a b", word(49, 99), word(50, 99), *(word(int(n), 300) for n in rng.integers(40, 400, 60)), "x y z " * 90, word(3000, 5)]
+    want = []
+    for i, t in enumerate(texts):
+        tokens = P.shingle_hashes(t)
+        found = P.compact_windows(tokens, P.SPAN) if len(tokens) >= 46 else np.zeros((0, 3), np.int64)
+        found = found[(found[:, 1] >= P.CONTEXT) & (found[:, 1] + P.CONTEXT < len(tokens))]
+        if len(found):
+            key, sign = P.rolled(tokens, found[:, 1], P.CONTEXT, P.AROUND)
+            want += zip(key.view(np.int64).tolist(), sign.view(np.int64).tolist(), [i] * len(found), P.pack(found, len(tokens)).tolist(), strict=True)
+    calls, frame = [], type("Frame", (), {"mapInArrow": lambda self, run, ddl: run})()
+    plain, P.rolled = P.rolled, lambda *a: calls.append(1) or plain(*a)
+    try:
+        got = [r for b in P.windows_of(frame)(pa.table({"doc_id": pa.array(range(len(texts)), pa.int64()), "text": texts}).to_batches()) for r in zip(*(c.to_pylist() for c in b.columns), strict=True)]
+    finally:
+        P.rolled = plain
+    assert got == want and len(calls) == 1
+    x = rng.integers(1, 9, (7, P.WIDTH)).astype("<u4")
+    assert (P.as_matrix(P.as_binary(x)) == x).all() and (P.as_matrix(P.as_binary(x).slice(2, 3)) == x[2:5]).all()
