@@ -28,6 +28,7 @@ result. Other columns are ignored.
 from __future__ import annotations
 
 import bisect
+from collections.abc import Callable
 
 import numpy as np
 import pyarrow as pa
@@ -348,6 +349,13 @@ class Links:
             i = root[i]
         return i
 
+    def labels(self) -> np.ndarray:
+        """The root of every row."""
+        root = np.array(self.root, np.int64)
+        while not np.array_equal(up := root[root], root):
+            root = up
+        return root
+
     def join(self, i: int, j: int) -> bool:
         a, b = self.find(i), self.find(j)
         if a != b:
@@ -533,7 +541,7 @@ def compare_large(doc: np.ndarray, at: np.ndarray, x: np.ndarray, similarity: fl
         rows = [groups[h] for h in heads[k].tolist()]
         times = [len(x) for x in rows]
         links.place(np.concatenate(rows), np.repeat(lo, times), np.repeat(hi, times))
-    for a, b in near_pairs(r, np.array([links.find(int(k)) for k in heads])):
+    for a, b in near_pairs(r, lambda: links.labels()[heads]):
         for i, j in compare(links, at, x, heads[a], heads[b], similarity, shortest):
             # rows with a mask that aren't similar among themselves are all similar to what their head is similar to
             for head, other in ((i, j), (j, i)):
@@ -555,14 +563,15 @@ def similar_span(one: np.ndarray, two: np.ndarray, low: int, high: int, similari
     return (low + min(f[0] for f in found), low + max(f[1] for f in found)) if found else None
 
 
-def near_pairs(x: np.ndarray, label: np.ndarray, most: int = 1 << 16):
+def near_pairs(x: np.ndarray, label: Callable[[], np.ndarray], most: int = 1 << 20, piece: int = 1 << 11):
     """Pairs (two index arrays at a time) of masked rows with different labels that share ``COMMON`` tokens.
 
     With the tokens in one order, the rarest first, two rows that share so many share one of the first of each: all but
-    the last ``COMMON - 1``. Only rows that meet by such a token are compared.
+    the last ``COMMON - 1``. Only rows that meet by such a token are compared. Pairs are met once, row after row, those that
+    share most first; ``label`` is asked again for each piece, so that pairs which hang together by then are left out.
     """
     n = len(x)
-    if len(np.unique(label)) < 2:
+    if len(np.unique(label())) < 2:
         return
     values, number, times = np.unique(x, return_inverse=True, return_counts=True)
     rank = np.empty(len(values), np.int64)
@@ -581,31 +590,39 @@ def near_pairs(x: np.ndarray, label: np.ndarray, most: int = 1 << 16):
     bits[rows, ((ranks[rows, some].astype(np.uint64) * np.uint64(0x9E3779B97F4A7C15)) >> np.uint64(54)).astype(np.int64)] = True
     lost = size - bits.sum(axis=1)  # tokens that fall on one bit are counted as shared
     words = np.packbits(bits, axis=1).view(np.uint64)
-    left, right, waiting = [], [], 0
-    # pairs of rows at growing distance within the runs of a token
-    going = np.arange(len(token))
-    for step in range(1, len(token)):
-        going = going[going < len(token) - step]
-        going = going[token[going] == token[going + step]]
-        if not len(going):
-            break
-        i, j = row[going], row[going + step]
-        other = label[i] != label[j]
-        left.append(i[other])
-        right.append(j[other])
-        waiting += int(other.sum())
-        if waiting > most:
-            yield _sharing(left, right, words, lost, n)
-            left, right, waiting = [], [], 0
-    if waiting:
-        yield _sharing(left, right, words, lost, n)
-
-
-def _sharing(left: list, right: list, words: np.ndarray, lost: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray]:
-    pairs = np.unique(np.concatenate(left) * n + np.concatenate(right))
+    # each entry of a token meets the rows before it in the token's run
+    begin = np.flatnonzero(np.concatenate([[True], token[1:] != token[:-1]])) if len(token) else token
+    first = np.repeat(begin, np.diff(np.append(begin, len(token))))
+    turn = np.argsort(row, kind="stable")
+    met = np.cumsum((np.arange(len(row)) - first)[turn])
+    ends = np.append(np.flatnonzero(np.diff(row[turn])), len(turn) - 1) if len(turn) else turn  # the last entry of each row
+    at = 0
+    while at < len(turn):
+        least = met[at - 1] if at else 0
+        k = int(np.searchsorted(met[ends], least + most, "right")) - 1
+        to = int(ends[max(k, np.searchsorted(ends, at))]) + 1
+        i, j, shared = _sharing(row, first, turn[at:to], words, lost, label(), n)
+        for lo in range(0, len(i), piece):
+            now = label()
+            a, b = i[lo : lo + piece], j[lo : lo + piece]
+            other = now[a] != now[b]
+            if other.any():
+                yield a[other], b[other]
+        at = to
+
+
+def _sharing(row: np.ndarray, first: np.ndarray, entries: np.ndarray, words: np.ndarray, lost: np.ndarray, label: np.ndarray, n: int) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """The pairs of some entries and the rows before them that share ``COMMON`` tokens, and how many, most first."""
+    times = entries - first[entries]
+    i = row[np.repeat(first[entries], times) + np.arange(times.sum()) - np.repeat(np.cumsum(times) - times, times)]
+    j = np.repeat(row[entries], times)
+    other = label[i] != label[j]
+    pairs = np.unique(i[other] * n + j[other])
     i, j = pairs // n, pairs % n
-    shared = lost[i] + np.bitwise_count(words[i] & words[j]).sum(axis=1)
-    return i[shared >= COMMON], j[shared >= COMMON]
+    shared = np.concatenate([np.zeros(0, np.int64), *(lost[i[at : at + 65_536]] + np.bitwise_count(words[i[at : at + 65_536]] & words[j[at : at + 65_536]]).sum(axis=1) for at in range(0, len(i), 65_536))])
+    best = np.argsort(-shared, kind="stable")
+    best = best[shared[best] >= COMMON]
+    return i[best], j[best], shared[best]
 
 
 TOKENS = "key long, blocks int, own int, a long, at long, tokens binary"
@@ -905,6 +922,45 @@ def found_passages(docs: DataFrame, min_words: int, similarity: float) -> DataFr
     return stash(equal.unionByName(found), "found")
 
 
+#: Links that a task contracts at once.
+CONTRACTED = 1 << 18
+
+
+def roots_of(a: np.ndarray, b: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The ends of some links and the smallest end that each hangs together with."""
+    ends, at = np.unique(np.concatenate([a, b]), return_inverse=True)
+    i, j = at[: len(a)], at[len(a) :]
+    root = np.arange(len(ends))
+    while (apart := root[i] != root[j]).any():
+        i, j = i[apart], j[apart]
+        np.minimum.at(root, np.maximum(root[i], root[j]), np.minimum(root[i], root[j]))
+        while not np.array_equal(up := root[root], root):
+            root = up
+    return ends, ends[root]
+
+
+def classes_of(edges: DataFrame) -> DataFrame:
+    """(v, root) as components() has them. What hangs together within a task's links is contracted first. Links
+    are dealt by ranges of their smaller end, so a chain of many documents in order becomes a star for each task, and few
+    rounds are left where the chain itself would take one for each halving."""
+    spark = edges.sparkSession
+    tasks = min(int(spark.conf.get("spark.sql.shuffle.partitions")), max(spark.sparkContext.defaultParallelism, -(-edges.count() // CONTRACTED)))
+
+    def contract(batches):
+        waiting, rows = [], 0
+        for batch in _then_none(batches):
+            if batch is not None:
+                waiting.append(batch)
+                rows += batch.num_rows
+            if rows and (batch is None or rows >= CONTRACTED):
+                v, root = roots_of(*(np.concatenate([x.column(c).to_numpy() for x in waiting]) for c in (0, 1)))
+                other = v != root
+                yield pa.RecordBatch.from_arrays([pa.array(v[other]), pa.array(root[other])], names=["a", "b"])
+                waiting, rows = [], 0
+
+    return components(edges.select("a", "b").repartitionByRange(tasks, "a").coalesce(tasks).mapInArrow(contract, "a long, b long"), tasks=tasks)
+
+
 def passage_links(docs: DataFrame, id_col: str = "doc_id", text_col: str = "text", min_words: int = MIN_WORDS, similarity: float = SIMILARITY) -> DataFrame:
     """(a, b), a < b: links that make all documents hang together which share a passage, directly or by others."""
     found = found_passages(texts(docs, id_col, text_col).where("doc_id is not null"), min_words, similarity)
@@ -921,7 +977,7 @@ def repeated_passages(docs: DataFrame, id_col: str = "doc_id", text_col: str = "
     """
     found = found_passages(texts(docs, id_col, text_col).where("doc_id is not null"), min_words, similarity)
     edges = stash(found.where("b is not null").select("a", "b").distinct(), "passage-links")
-    roots = components(edges).select(F.col("v").alias("doc_id"), F.col("root").alias("class_id"))
+    roots = classes_of(edges).select(F.col("v").alias("doc_id"), F.col("root").alias("class_id"))
     ends = edges.select(F.col("a").alias("doc_id")).unionByName(edges.select(F.col("b").alias("doc_id"))).groupBy("doc_id").agg(F.count("*").alias("n_links"))
     # a place is one of a text's shingles, so a document's places are bounded by its length
     where = found.where("b is null").groupBy(F.col("a").alias("doc_id")).agg(F.collect_set(F.struct("start", "end")).alias("places"))

@@ -160,23 +160,25 @@ def fingerprint_edges(prints: DataFrame, reach: int = RADIUS, shard_rows: int =
     return dealt.groupBy("shard").applyInArrow(search, "a long, b long")
 
 
-def components(edges: DataFrame, max_rounds: int = 60) -> DataFrame:
+def components(edges: DataFrame, max_rounds: int = 60, tasks: int | None = None) -> DataFrame:
     """(v, root) for every vertex with an edge: alternating star contraction until no edge changes.
 
     Each round keeps at most one row for each edge and cuts the lineage with a written table; the number of rounds
-    grows with the logarithm of the longest path. The driver sees two numbers a round.
+    grows with the logarithm of the longest path. The driver sees two numbers a round. ``tasks`` bounds the tasks that write a
+    table, where the edges are too few for as many as a shuffle has.
     """
-    e = stash(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
+    put = lambda df, name: stash(df.coalesce(tasks) if tasks else df, name)
+    e = put(edges.where("a <> b").select(F.greatest("a", "b").alias("u"), F.least("a", "b").alias("v")).distinct(), "edges")
     last = None
     for _ in range(max_rounds):
         both = e.unionByName(e.select(F.col("v").alias("u"), F.col("u").alias("v")))
         # the minima are written out, so that both sides of the joins are plain exchanges and a hot vertex can be split
-        low = stash(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "minima")
+        low = put(both.groupBy("u").agg(F.least(F.min("v"), F.col("u")).alias("m")), "minima")
         big = both.join(low, "u").where("v > u and v <> m").select(F.col("v").alias("u"), F.col("m").alias("v"))
-        big = stash(big.distinct(), "edges")
-        low = stash(big.groupBy("u").agg(F.min("v").alias("m")), "minima")
+        big = put(big.distinct(), "edges")
+        low = put(big.groupBy("u").agg(F.min("v").alias("m")), "minima")
         small = big.join(low, "u").select(F.when(F.col("v") == F.col("m"), F.col("u")).otherwise(F.col("v")).alias("u"), F.col("m").alias("v"))
-        e = stash(small.where("u <> v").distinct(), "edges")
+        e = put(small.where("u <> v").distinct(), "edges")
         now = tuple(e.agg(F.count("*"), F.sum(F.xxhash64("u", "v").cast("decimal(38,0)"))).first())
         if now == last:
             return e.select(F.col("u").alias("v"), F.col("v").alias("root"))

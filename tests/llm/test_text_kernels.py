@@ -648,3 +648,31 @@ def test_windows_of_many_texts_at_once():
     assert got == want and len(calls) == 1
     x = rng.integers(1, 9, (7, P.WIDTH)).astype("<u4")
     assert (P.as_matrix(P.as_binary(x)) == x).all() and (P.as_matrix(P.as_binary(x).slice(2, 3)) == x[2:5]).all()
+
+
+def test_near_pairs_are_met_once_and_not_after_they_hang_together():
+    """A group of rows that share most of their tokens: each pair once, those that share most first, and none whose rows
+    were joined meanwhile."""
+    rng = np.random.default_rng(5)
+    base = np.arange(1, passages.WIDTH + 1)
+    x = np.stack([np.where(rng.random(passages.WIDTH) < 0.3, rng.integers(1000, 1400, passages.WIDTH), base) for _ in range(60)]).astype("<u4")
+    shared = {(i, j): len(set(x[i].tolist()) & set(x[j].tolist())) for i in range(60) for j in range(i)}
+    want = {(min(p), max(p)) for p, n in shared.items() if n >= passages.COMMON}
+    for most in (1 << 20, 50):
+        got = [(min(p), max(p)) for a, b in passages.near_pairs(x, lambda: np.arange(60), most, 7) for p in zip(a.tolist(), b.tolist(), strict=True)]
+        assert len(got) == len(set(got)) and set(got) == want
+    label, met = np.arange(60), 0
+    for a, b in passages.near_pairs(x, lambda: label.copy(), 1 << 20, 1):
+        met += len(a)
+        label[label == label[b[0]]] = label[a[0]]
+    assert met <= 59
+
+
+def test_roots_of_links():
+    rng = np.random.default_rng(3)
+    for a, b in ((np.arange(5000), np.arange(5000) + 1), (rng.integers(0, 400, 300), rng.integers(0, 400, 300)), (np.empty(0, np.int64), np.empty(0, np.int64))):
+        least = {int(v): int(v) for v in np.concatenate([a, b])}
+        for _ in range(len(a) if len(a) < 1000 else 1):
+            for i, j in zip(a.tolist(), b.tolist(), strict=True):
+                least[i] = least[j] = min(least[i], least[j])
+        assert dict(zip(*(x.tolist() for x in passages.roots_of(a, b)), strict=True)) == least
