@@ -1,8 +1,8 @@
 """The territory-overlap join: pairs of points whose cells share a place.
 
 ``full`` stores both diagrams, ``partial`` stores P's and streams Q's cells into the probe, ``lazy`` stores none: each
-Q cell finds the few sites of P that can be nearest somewhere in it, and is cut by their bisectors. ``brute`` cuts every
-cell by all sites and tests all pairs; it is the reference for small sets.
+Q cell finds the few sites of P that can be nearest somewhere in it, and is cut by their bisectors. ``brute`` holds
+all sites in every task, which deals out neither set by place; it is the reference for small sets.
 """
 
 from __future__ import annotations
@@ -333,13 +333,39 @@ def in_tiles(cells: DataFrame, tiles: Tiles) -> DataFrame:
 
 
 def brute_join(sites_p: DataFrame, sites_q: DataFrame, box: tuple, what: str = "pairs") -> DataFrame:
-    """Every cell cut by all sites of its set, every pair tested, in column expressions only. For small sets."""
-    cp, cq = C.brute_cells(sites_p, box), C.brute_cells(sites_q, box)
-    pairs = cp.select(F.col("id").alias("p_id"), F.col("poly").alias("a")).crossJoin(cq.select(F.col("id").alias("q_id"), F.col("poly").alias("b")))
-    pairs = pairs.where(C.meets("a", "b", DEPTH * (box[2] - box[0])))
-    if what == "pairs":
-        return pairs.select("p_id", "q_id")
-    return pairs.withColumn("poly", C.intersect("a", "b")).select("p_id", "q_id", C.flat("poly").alias("poly"), C.area("poly").alias("area"))
+    """Every task holds all sites of a set and makes its share of the cells among them, then all cells of P and its share of
+    Q's: no tiles, no index and nothing that depends on where the points lie. Memory and shuffle grow with both sets for
+    each task."""
+    spark = sites_p.sparkSession
+    tasks = min(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
+    tiny = DEPTH * (box[2] - box[0])
+
+    def dealt(rows: DataFrame, to_all: bool) -> DataFrame:
+        share = F.pmod(F.xxhash64("id"), F.lit(tasks)).cast("int")
+        return rows.withColumn("task", F.explode(F.sequence(F.lit(0), F.lit(tasks - 1)))) if to_all else rows.withColumn("task", share)
+
+    def cut(key, own, group):
+        sites, ids = points_of(group.combine_chunks().to_batches()[0]), group.column("id").to_numpy()
+        rows = np.flatnonzero(np.isin(ids, own.column("id").to_numpy())) if own.num_rows else np.zeros(0, np.int64)
+        if not len(rows):
+            return pa.table([pa.array([], pa.int64()), pa.array([], pa.list_(pa.float64()))], names=["id", "poly"])
+        poly, size = K.cells_by_blocks(sites, box, rows=rows)
+        ok = size > 2
+        return pa.table([pa.array(ids[rows[ok]]), lists(poly[ok], size[ok])], names=["id", "poly"])
+
+    def cells(sites: DataFrame) -> DataFrame:
+        sites = sites.select("id", "x", "y")
+        return materialise(dealt(sites.select("id"), False).groupBy("task").cogroup(dealt(sites, True).groupBy("task")).applyInArrow(cut, "id long, poly array<double>"))
+
+    def test(key, left, right):
+        if not left.num_rows or not right.num_rows:
+            return _result([], [], np.zeros((0, 12, 2)), np.zeros(0, np.int64), what)
+        (pp, ps), (qp, qs) = polygons(left.column("poly")), polygons(right.column("poly"))
+        i, j = K.meeting_by_blocks(pp, ps, qp, qs, tiny)
+        poly, size = K.intersect(pp[i], ps[i], qp[j], qs[j]) if what == "regions" else (None, None)
+        return _result(left.column("id").to_numpy()[i], right.column("id").to_numpy()[j], poly, size, what)
+
+    return dealt(cells(sites_p), True).groupBy("task").cogroup(dealt(cells(sites_q), False).groupBy("task")).applyInArrow(test, OUT[what])
 
 
 # --- the operator ----------------------------------------------------------------------------------------------

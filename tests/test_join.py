@@ -215,3 +215,16 @@ def test_join_on_a_line_with_many_rows_of_one_value(spark, bin_places):
     p, q = (spark.createDataFrame(x, "id long, v double") for x in (a, b))
     assert sorted(map(tuple, N.overlap_join_1d(p, q, 0, 100, bin_places).collect())) == want
     assert N.overlap_join_1d(p, q.limit(0), 0, 100, bin_places).count() == 0
+
+
+def test_brute_join_of_thousands(spark):
+    """All sites in every task: the column expressions that sorted all sites for each cell took minutes for so many."""
+    import time
+
+    rng = np.random.default_rng(12)
+    p, q = rng.random((1500, 2)) * 100, np.vstack([rng.random((1500, 2)) * 100, rng.normal(20, 0.1, (1000, 2))])
+    began = time.time()
+    got = pairs(overlap_join(point_set(spark, p), point_set(spark, q), "brute"))
+    assert time.time() - began < 60
+    assert got == pairs(overlap_join(point_set(spark, p), point_set(spark, q), "full"))
+    assert overlap_join(point_set(spark, p), point_set(spark, q), "brute", "regions").selectExpr("abs(sum(area) - 10000) < 1e-3").first()[0]
