@@ -334,8 +334,8 @@ def in_tiles(cells: DataFrame, tiles: Tiles) -> DataFrame:
 
 def brute_join(sites_p: DataFrame, sites_q: DataFrame, box: tuple, what: str = "pairs") -> DataFrame:
     """Every task holds all sites of a set and makes its share of the cells among them, then all cells of P and its share of
-    Q's: no tiles, no index and nothing that depends on where the points lie. Memory and shuffle grow with both sets for
-    each task."""
+    Q's. Tasks are dealt by id, without tiles; within a task, blocks of near points are cut among the sites around, at last
+    among all, and only cells whose boxes meet are tested. Memory and shuffle grow with both sets for each task."""
     spark = sites_p.sparkSession
     tasks = min(int(spark.conf.get("spark.sql.shuffle.partitions")), 2 * spark.sparkContext.defaultParallelism)
     tiny = DEPTH * (box[2] - box[0])
