@@ -14,7 +14,7 @@ from pyspark.sql import functions as F
 
 from ..functions import columns as C
 from ..functions import kernel as K
-from ..plans.diagram import MARGIN, diagram, lists, materialise, points_of, polygons, spread
+from ..plans.diagram import MARGIN, coarse_sample, diagram, lists, materialise, points_of, polygons, spread
 from ..plans.tiles import TILE_POINTS, Tiles, plan
 from ..points import PointSet, collapse_duplicates
 
@@ -189,11 +189,19 @@ def middles(cells: DataFrame) -> DataFrame:
 
 def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str = "pairs", margin: float = MARGIN, sites_q: DataFrame | None = None, most: int = 8 * TILE_POINTS) -> DataFrame:
     """Q cells probe P's sites. A Q cell goes to the tile of its middle; where the sites that could matter lie in the
-    widened tile, it is answered there, the few others fetch the sites of all tiles that their discs touch. Where Q is
+    widened tile, it is answered there, the others fetch sites from all tiles that their discs touch, which each give
+    only those that no other site of theirs keeps out. Discs go through the nearest site of the tile or of a coarse sample
+    of P, so that they stay small where the tile is empty. Where Q is
     crowded (told from ``sites_q``), a tile's probes are dealt to several tasks, each with the tile's sites of P."""
     tiny = DEPTH * (tiles.box[2] - tiles.box[0])
     box = tiles.box
     parts = crowded(sites_q, tiles, most) if sites_q is not None else {}
+    sample = coarse_sample(sites_p, box)
+
+    def nearest_of(at, sites):
+        if not len(sites):
+            return np.full((len(at), 2), np.nan)
+        return sites[np.concatenate([np.zeros(0, np.int64), *(((at[k : k + 256, None] - sites[None]) ** 2).sum(axis=2).argmin(axis=1) for k in range(0, len(at), 256))])]
 
     def probe(batches):
         for batch in batches:
@@ -232,22 +240,22 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
         poly, size = polygons(right.column("poly"))
         ids = right.column("id").to_numpy()
         sites = np.stack([left.column("x").to_numpy(), left.column("y").to_numpy()], axis=1)
-        if not len(sites):
-            return table([None] * len(ids), ids, np.zeros((len(ids), 12, 2)), np.zeros(len(ids), np.int64), right.column("poly").combine_chunks(), np.full((len(ids), 2), np.nan))
         middle = K.centroid(poly, size)
-        w = np.concatenate([((middle[at : at + 256, None] - sites[None]) ** 2).sum(axis=2).argmin(axis=1) for at in range(0, len(middle), 256)])
+        w, other = nearest_of(middle, sites), nearest_of(middle, sample)
+        gap = ((w - middle) ** 2).sum(axis=1)
+        w = np.where((np.isnan(gap) | (((other - middle) ** 2).sum(axis=1) < gap))[:, None], other, w)
         area = tiles.tile_box(int(key[0].as_py()), margin)
         v = np.arange(poly.shape[1])[None, :] < size[:, None]
-        r = np.hypot(poly[:, :, 0] - sites[w][:, None, 0], poly[:, :, 1] - sites[w][:, None, 1])
-        ok = np.ones(len(poly), bool)
+        r = np.hypot(poly[:, :, 0] - w[:, None, 0], poly[:, :, 1] - w[:, None, 1])
+        ok = np.full(len(poly), len(sites) > 0)
         for axis in (0, 1):
             if area[axis] > box[axis]:
                 ok &= np.where(v, poly[:, :, axis] - r, np.inf).min(axis=1) >= area[axis]
             if area[axis + 2] < box[axis + 2]:
                 ok &= np.where(v, poly[:, :, axis] + r, -np.inf).max(axis=1) <= area[axis + 2]
-        done = answers(poly[ok], size[ok], ids[ok], sites, left.column("id").to_numpy(), sites[w][ok])
+        done = answers(poly[ok], size[ok], ids[ok], sites, left.column("id").to_numpy(), w[ok])
         late = ~ok
-        rest = table([None] * int(late.sum()), ids[late], np.zeros((int(late.sum()), 12, 2)), np.zeros(int(late.sum()), np.int64), lists(poly[late], size[late]), sites[w][late])
+        rest = table([None] * int(late.sum()), ids[late], np.zeros((int(late.sum()), 12, 2)), np.zeros(int(late.sum()), np.int64), lists(poly[late], size[late]), w[late])
         return pa.concat_tables([*(d.cast(rest.schema) for d in done), rest])
 
     near = spread(sites_p, tiles, margin).select("tile", "id", "x", "y").mapInArrow(deal, "part long, tile long, id long, x double, y double")
@@ -283,9 +291,7 @@ def lazy_join(sites_p: DataFrame, cells_q: DataFrame, tiles: Tiles, what: str =
         w = np.stack([left.column("wx").to_numpy(), left.column("wy").to_numpy()], axis=1)
         sites, names_ = [], []
         for k in range(len(poly)):
-            t = poly[k, : size[k]]
-            r = np.hypot(*(t - w[k]).T) * (1 + 1e-12)
-            hit = (np.hypot(xy[:, None, 0] - t[None, :, 0], xy[:, None, 1] - t[None, :, 1]) <= r[None, :]).any(axis=1)
+            (hit,) = conditional_filter(poly[k : k + 1], size[k : k + 1], xy, w[k : k + 1])
             sites.append(xy[hit].ravel().tolist())
             names_.append(ids[hit].tolist())
         return pa.table([left.column("q_id"), left.column("t"), pa.array(sites, fetched.field("sites").type), pa.array(names_, fetched.field("ids").type)], schema=fetched)
